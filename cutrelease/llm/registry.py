@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from . import op5_decontamination as op5
+from . import op6_super_minhash as op6
 from .op1_token_counts import op1_token_counts
 from .op4_quality_forest import op4_quality_forest
 from .op10_secret_ledger import op10_secret_ledger
@@ -11,6 +12,7 @@ QUERIES = {
     "op1_token_counts": op1_token_counts,
     "op4_quality_forest": op4_quality_forest,
     "op5_decontamination": op5.op5_decontamination,
+    "op6_super_minhash": op6.op6_super_minhash,
     "op10_secret_ledger": op10_secret_ledger,
 }
-ORACLES: dict[str, str] = {"op5_decontamination": op5.SQL}
+ORACLES: dict[str, str] = {"op5_decontamination": op5.SQL, "op6_super_minhash": op6.SQL}
