@@ -73,3 +73,98 @@ def checkpointed(df: DataFrame) -> DataFrame:
 
 def text_or_empty(column: str = "text"):
     return F.coalesce(F.col(column), F.lit(""))
+
+
+def map_groups(df: DataFrame, key: str, schema: str, work: Callable[[pa.RecordBatch], list[tuple]]) -> DataFrame:
+    """`work` sees the rows of each key of two rows or more together, and gives tuples of `schema`.
+
+    Rows are dealt out by the key and sorted, so that groups pass as runs of Arrow batches: one Python call a batch
+    instead of one data frame a group. The caller bounds the rows of a key."""
+    out_schema = df.sparkSession.createDataFrame([], schema).schema
+    columns = [key, *(c for c in df.columns if c != key)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import numpy as np
+        from pyspark.sql.pandas.types import to_arrow_schema
+
+        target = to_arrow_schema(out_schema)
+        held: list[pa.RecordBatch] = []
+
+        def closed(parts: list[pa.RecordBatch]) -> list[tuple]:
+            rows = sum(p.num_rows for p in parts)
+            return work(parts[0] if len(parts) == 1 else pa.Table.from_batches(parts).combine_chunks().to_batches()[0]) if rows > 1 else []
+
+        def packed(got: list[tuple]) -> pa.RecordBatch:
+            cells = list(zip(*got, strict=True)) if got else [[]] * len(target)
+            return pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(cells, target, strict=True)], schema=target)
+
+        last = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            keys = batch.column(0).to_numpy(zero_copy_only=False)
+            cuts = [0, *(np.flatnonzero(keys[1:] != keys[:-1]) + 1).tolist(), len(keys)]
+            got: list[tuple] = []
+            for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+                if held and keys[a] != last:
+                    got += closed(held)
+                    held = []
+                if b < len(keys):
+                    if held:
+                        got += closed([*held, batch.slice(a, b - a)])
+                        held = []
+                    elif b - a > 1:
+                        got += work(batch.slice(a, b - a))
+                else:
+                    held.append(batch.slice(a, b - a))
+                    last = keys[a]
+            yield packed(got)
+        if held:
+            yield packed(closed(held))
+
+    return df.select(*columns).repartition(key).sortWithinPartitions(key).mapInArrow(run, out_schema)
+
+
+#: A filter of so many bits is broadcast whatever the number of its members; it only spares work and never decides.
+FILTER_BITS = 1 << 25
+
+
+class MemberFilter:
+    """Fixed-size filter of 64-bit names, made on the executors: false for names that are surely no member."""
+
+    def __init__(self, words):
+        self.words = words
+
+    @staticmethod
+    def places(names):
+        from .hashing import mix
+
+        return [(mix(names, 40 + k) % FILTER_BITS).astype("int64") for k in range(3)]
+
+    @classmethod
+    def of(cls, names: DataFrame) -> MemberFilter:
+        """Of the only column of a frame."""
+        import numpy as np
+
+        spots = np.zeros(FILTER_BITS // 64, dtype=np.uint64)
+
+        def places(batches):
+            for batch in batches:
+                at = np.concatenate(cls.places(batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64)))
+                word, bit = at >> 6, np.uint64(1) << (at & 63).astype(np.uint64)
+                unique, inverse = np.unique(word, return_inverse=True)
+                bits = np.zeros(len(unique), dtype=np.uint64)
+                np.bitwise_or.at(bits, inverse, bit)
+                yield pa.RecordBatch.from_arrays([pa.array(unique), pa.array(bits.view(np.int64))], names=["word", "bits"])
+
+        rows = names.mapInArrow(places, "word long, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits")).toArrow()
+        spots[rows.column("word").to_numpy()] = rows.column("bits").to_numpy().view(np.uint64)
+        return cls(spots)
+
+    def may_hold(self, names):
+        import numpy as np
+
+        found = np.ones(len(names), dtype=bool)
+        for at in self.places(names):
+            found &= (self.words[at >> 6] >> (at & 63).astype(np.uint64)) & np.uint64(1) > 0
+        return found

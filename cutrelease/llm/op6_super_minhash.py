@@ -137,29 +137,31 @@ def look_alike(briefs: np.ndarray, least_share: float) -> np.ndarray:
     return same >= least_share * briefs.shape[1]
 
 
-def exact_links(sets: list[np.ndarray], percent: int) -> np.ndarray:
-    """Matrix of pairs with 100 * intersection >= percent * union."""
+def similar(sets: list[np.ndarray], numerator: int, denominator: int) -> np.ndarray:
+    """Matrix of pairs whose intersection is numerator/denominator of their union or more."""
     n = len(sets)
     sizes = np.array([len(s) for s in sets], dtype=np.int64)
+    if n == 2:
+        shared = len(np.intersect1d(*sets, assume_unique=True))
+        fits = denominator * shared >= numerator * (int(sizes.sum()) - shared)
+        return np.array([[False, fits], [fits, False]])
     every = np.concatenate(sets)
     owner = np.repeat(np.arange(n), sizes)
     order = np.argsort(every, kind="stable")
     every, owner = every[order], owner[order]
-    new = np.concatenate(([True], every[1:] != every[:-1]))
-    column = np.cumsum(new) - 1
-    shared = np.bincount(column)[column] > 1
-    column, owner = column[shared], owner[shared]
+    column = np.cumsum(np.concatenate(([True], every[1:] != every[:-1]))) - 1
+    often = np.bincount(column)[column] > 1
+    column, owner = column[often], owner[often]
     both = np.zeros((n, n), dtype=np.int64)
     if len(column):
         column = np.cumsum(np.concatenate(([True], column[1:] != column[:-1]))) - 1
-        step = max(256, (1 << 22) // n)
+        step = max(64, (1 << 20) // n)
         for low in range(0, int(column[-1]) + 1, step):
             a, b = np.searchsorted(column, [low, low + step])
-            grid = np.zeros((n, step), dtype=np.float32)
+            grid = np.zeros((n, min(step, int(column[-1]) + 1 - low)), dtype=np.float32)
             grid[owner[a:b], column[a:b] - low] = 1
             both += (grid @ grid.T).astype(np.int64)
-    union = sizes[:, None] + sizes[None, :] - both
-    linked = 100 * both >= percent * union
+    linked = denominator * both >= numerator * (sizes[:, None] + sizes[None, :] - both)
     np.fill_diagonal(linked, False)
     return linked
 
@@ -213,7 +215,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80) -> Dat
         got = []
         if len(pdf) > 1:
             sets = [np.frombuffer(b, dtype=np.uint64) for b in pdf["elements"]]
-            got = forest_of(exact_links(sets, percent), pdf["doc_id"].to_numpy())
+            got = forest_of(similar(sets, percent, 100), pdf["doc_id"].to_numpy())
         return pd.DataFrame(got, columns=["a", "b"], dtype="int64")
 
     links = met.select("part", "doc_id", "class_id", "elements").groupBy("part").applyInPandas(verified, "a long, b long")

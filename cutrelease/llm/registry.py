@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from . import op5_decontamination as op5
 from . import op6_super_minhash as op6
+from . import op7_piece_codec as op7
+from . import op8_line_dedup as op8
 from .op1_token_counts import op1_token_counts
 from .op4_quality_forest import op4_quality_forest
 from .op10_secret_ledger import op10_secret_ledger
@@ -13,6 +15,8 @@ QUERIES = {
     "op4_quality_forest": op4_quality_forest,
     "op5_decontamination": op5.op5_decontamination,
     "op6_super_minhash": op6.op6_super_minhash,
+    "op7_piece_codec": op7.op7_piece_codec,
+    "op8_line_dedup": op8.op8_line_dedup,
     "op10_secret_ledger": op10_secret_ledger,
 }
 ORACLES: dict[str, str] = {"op5_decontamination": op5.SQL, "op6_super_minhash": op6.SQL}
