@@ -17,13 +17,12 @@ nothing, has a null component and is kept. Repeated rows of one doc_id are one n
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import hashing as H
-from .base import checkpointed, map_texts, read_table
+from .base import MemberFilter, checkpointed, map_groups, map_texts, read_table
 from .graph import components
 
 REGISTERS, BAND_ROWS = 64, 4
@@ -94,8 +93,7 @@ def profiles(docs: DataFrame, size: int) -> DataFrame:
             signature = signatures(sets)
             keys = band_keys(signature)
             short = (H.mix(signature.view(np.uint64), 5) >> np.uint64(56)).astype(np.uint8)
-            with np.errstate(over="ignore"):
-                names = [[int(H.signed(H.mix(s, salt).sum(keepdims=True))[0]) if len(s) else 0 for s in sets] for salt in (6, 7)]
+            names = set_names(sets)
             return {"doc_id": batch.column("doc_id"), "n_shingles": [len(s) for s in sets], "set_a": names[0], "set_b": names[1], "brief": [row.tobytes() for row in short], "bands": list(H.signed(keys))}
 
         return work
@@ -177,48 +175,32 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80) -> Dat
     keys = held.select("doc_id", "class_id", "n_shingles", F.explode("bands").alias("key"))
     often = keys.groupBy("key").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
     members = keys.join(often, "key").join(held.select("class_id", "brief"), "class_id")
-    least_share = (percent / 100 - SLACK) if percent / 100 > SLACK else 0.0
+    least_share = max(0.0, percent / 100 - SLACK)
     dealt = in_blocks(members, "key", "class_id", F.ceil(F.col("members") / SIGNATURE_BLOCK))
 
-    def alike(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.drop_duplicates("doc_id") if pdf["class_id"].nunique() == pdf["doc_id"].nunique() else pdf
-        briefs = np.frombuffer(b"".join(pdf["brief"]), dtype=np.uint8).reshape(len(pdf), -1)
-        got = forest_of(look_alike(briefs, least_share), pdf["class_id"].to_numpy())
-        return pd.DataFrame(got, columns=["a", "b"], dtype="int64")
+    def alike(batch: pa.RecordBatch) -> list[tuple]:
+        names = batch.column("class_id").to_numpy()
+        briefs = np.frombuffer(b"".join(batch.column("brief").to_pylist()), dtype=np.uint8).reshape(len(names), -1)
+        if len(names) == 2:
+            return [(int(names[0]), int(names[1]))] if (briefs[0] == briefs[1]).mean() >= least_share else []
+        return forest_of(look_alike(briefs, least_share), names)
 
-    close = dealt.select("part", "doc_id", "class_id", "brief").groupBy("part").applyInPandas(alike, "a long, b long")
+    close = map_groups(dealt.select("part", "class_id", "brief"), "part", "a long, b long", alike)
     coarse = components(close)
     # full sets of the members of coarse groups
-    chosen = held.select("doc_id", "class_id", "n_shingles").join(coarse.withColumnRenamed("node", "class_id"), "class_id", "left")
-    roots = coarse.select(F.col("component").alias("class_id")).distinct().withColumn("component_0", F.col("class_id"))
-    chosen = chosen.join(roots, "class_id", "left").withColumn("group", F.coalesce("component", "component_0")).where("group is not null")
+    groups = coarse.select(F.col("node").alias("class_id"), F.col("component").alias("group"))
+    groups = groups.unionByName(coarse.select(F.col("component").alias("class_id"), F.col("component").alias("group")).distinct())
+    chosen = held.select("doc_id", "class_id", "set_a", "set_b", "n_shingles").join(groups, "class_id")
     sizes = chosen.groupBy("group").agg(F.count(F.lit(1)).alias("members"), F.sum("n_shingles").alias("shingles"))
-    chosen = checkpointed(chosen.select("doc_id", "class_id", "group").join(sizes, "group"))
-    texts = docs.select("doc_id", "text").join(chosen, "doc_id")
-
-    def sets_of(batches):
-        for batch in batches:
-            got = [shingle_set(t, shingle) for t in batch.column("text").to_pylist()]
-            with np.errstate(over="ignore"):
-                names = [_class_name(s) for s in got]
-            yield pa.RecordBatch.from_arrays([batch.column(c) for c in ("doc_id", "class_id", "group", "members", "shingles", "set_a", "set_b", "n_shingles")] + [pa.array([s.tobytes() for s in got], pa.binary()), pa.array([n[0] for n in names], pa.int64()), pa.array([n[1] for n in names], pa.int64())], names=["doc_id", "class_id", "group", "members", "shingles", "set_a", "set_b", "n_shingles", "elements", "own_a", "own_b"])
-
-    named_sets = held.select("class_id", "set_a", "set_b", "n_shingles")
-    with_sets = texts.join(named_sets, "class_id").mapInArrow(sets_of, "doc_id long, class_id long, group long, members long, shingles long, set_a long, set_b long, n_shingles long, elements binary, own_a long, own_b long")
-    # of repeated rows of a doc_id the one with the class's own set counts
-    with_sets = with_sets.where("own_a = set_a and own_b = set_b").select("doc_id", "class_id", "group", "members", "shingles", "elements")
+    chosen = checkpointed(chosen.join(sizes, "group").drop("n_shingles"))
     blocks = F.greatest(F.ceil(F.col("members") / SET_BLOCK), F.ceil(F.col("shingles") / SET_BLOCK_SHINGLES))
-    met = in_blocks(with_sets, "group", "class_id", blocks)
+    met = in_blocks(chosen.join(full_sets(docs, chosen.select("doc_id"), shingle), ["doc_id", "set_a", "set_b"]), "group", "class_id", blocks)
 
-    def verified(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.drop_duplicates("class_id")
-        got = []
-        if len(pdf) > 1:
-            sets = [np.frombuffer(b, dtype=np.uint64) for b in pdf["elements"]]
-            got = forest_of(similar(sets, percent, 100), pdf["doc_id"].to_numpy())
-        return pd.DataFrame(got, columns=["a", "b"], dtype="int64")
+    def verified(batch: pa.RecordBatch) -> list[tuple]:
+        sets = [np.frombuffer(b, dtype=np.uint64) for b in batch.column("elements").to_pylist()]
+        return forest_of(similar(sets, percent, 100), batch.column("doc_id").to_numpy())
 
-    links = met.select("part", "doc_id", "class_id", "elements").groupBy("part").applyInPandas(verified, "a long, b long")
+    links = map_groups(met.select("part", "doc_id", "elements"), "part", "a long, b long", verified)
     final = components(links)
     known = seen.select("doc_id", "n_shingles", "set_a", "set_b").join(classes, ["set_a", "set_b", "n_shingles"], "left")
     known = known.join(final.withColumnRenamed("node", "holder"), "holder", "left")
@@ -226,8 +208,28 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80) -> Dat
     return known.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), component).alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
-def _class_name(s: np.ndarray) -> list[int]:
-    return [int(H.signed(H.mix(s, salt).sum(keepdims=True))[0]) if len(s) else 0 for salt in (6, 7)]
+def set_names(sets: list[np.ndarray]) -> list[list[int]]:
+    """128 bits that name each set, as two columns."""
+    with np.errstate(over="ignore"):
+        return [[int(H.signed(H.mix(s, salt).sum(keepdims=True))[0]) if len(s) else 0 for s in sets] for salt in (6, 7)]
+
+
+def full_sets(docs: DataFrame, ids: DataFrame, size: int) -> DataFrame:
+    """doc_id, set name and all shingles of the documents named; the filter lets a few others pass."""
+    wanted = docs.sparkSession.sparkContext.broadcast(MemberFilter.of(ids))
+
+    def make():
+        def work(batch: pa.RecordBatch) -> dict:
+            batch = batch.filter(pa.array(wanted.value.may_hold(batch.column("doc_id").to_numpy(zero_copy_only=False).view(np.uint64))))
+            sets = [shingle_set(t, size) for t in batch.column("text").to_pylist()]
+            names = set_names(sets)
+            return {"doc_id": batch.column("doc_id"), "set_a": names[0], "set_b": names[1], "elements": [s.tobytes() for s in sets]}
+
+        return work
+
+    found = map_texts(docs.where("doc_id is not null"), ["doc_id", "text"], "doc_id long, set_a long, set_b long, elements binary", make)
+    # a doc_id comes twice where rows repeat
+    return found.groupBy("doc_id", "set_a", "set_b").agg(F.first("elements").alias("elements"))
 
 
 def op6_super_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
