@@ -25,7 +25,7 @@ from . import hashing as H
 from .base import MemberFilter, checkpointed, map_groups, map_texts, read_table
 from .graph import components
 
-REGISTERS, BAND_ROWS = 64, 4
+REGISTERS, BAND_ROWS = 96, 4
 BANDS = REGISTERS // BAND_ROWS
 #: Estimates of similarity may lie so far below the true one: over five deviations of REGISTERS draws at 0.85.
 SLACK = 0.25

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import corpus_pipeline
+
 from . import op5_decontamination as op5
 from . import op6_super_minhash as op6
 from . import op7_piece_codec as op7
@@ -23,6 +25,7 @@ QUERIES = {
     "op7_piece_codec": op7.op7_piece_codec,
     "op8_line_dedup": op8.op8_line_dedup,
     "op9_pseudo_likelihood": op9_pseudo_likelihood,
+    "pipeline": corpus_pipeline.run,
     "op10_secret_ledger": op10_secret_ledger,
 }
 ORACLES: dict[str, str] = {"op5_decontamination": op5.SQL, "op6_super_minhash": op6.SQL}
