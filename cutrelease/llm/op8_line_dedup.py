@@ -4,8 +4,8 @@ A line is the set of its words (runs of other than \\x20 and \\x09-\\x0D, A-Z lo
 one, by doc_id and then by position, has a Jaccard similarity of 0.8 or more, whether that one goes too or not; so the
 result does not depend on the order of work. Lines of equal sets are one class, held by its first line. For the others
 each class orders its words by rarity, counted over all documents, and classes meet that share a word of their
-prefixes, if lengths and the words that can still follow allow the similarity. A 64-bit parity sketch bounds the
-symmetric difference from below, which drops most of the rest. What remains joins classes into coarse groups, in which
+prefixes, if lengths and the words that can still follow allow the similarity. A parity sketch of about a bit a
+word bounds the symmetric difference from below, which drops most of the rest. What remains joins classes into coarse groups, in which
 full word sets decide, in blocks, as products of 0/1 matrices. No pair is a row: a task gives each class's earliest
 similar line, and links that connect what it has compared.
 
@@ -32,6 +32,7 @@ BUCKETS = 1 << 17
 #: Postings of a word that meet at once; longer lists are cut in blocks that meet in pairs.
 POSTINGS = 512
 SET_BLOCK, SET_BLOCK_WORDS = 384, 1 << 20
+MOST_WIDTH = 32
 LAST_ID = (1 << 63) - 1
 
 
@@ -77,10 +78,25 @@ class Lines:
             names = [np.add.reduceat(s, self.starts) if len(line) else s for s in salted]
         self.name_a, self.name_b = H.mix(names[0] ^ self.sizes.astype(np.uint64), 23), names[1]
 
-    def sketches(self) -> np.ndarray:
-        if not len(self.words):
-            return np.zeros(0, dtype=np.uint64)
-        return np.bitwise_xor.reduceat(np.uint64(1) << (H.mix(self.words, 24) & np.uint64(63)), self.starts)
+    def sketches(self, some: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(words of 64 bits, number of them for each line) of parity sketches: each word of a line flips one bit."""
+        sizes = self.sizes[some]
+        widths = sketch_width(sizes)
+        places = np.repeat(self.starts[some], sizes) + (np.arange(sizes.sum()) - np.repeat(np.cumsum(sizes) - sizes, sizes))
+        bit = (H.mix(self.words[places], 24) % np.repeat((widths * 64).astype(np.uint64), sizes)).astype(np.int64)
+        out = np.zeros(int(widths.sum()), dtype=np.uint64)
+        at = np.repeat(np.cumsum(widths) - widths, sizes) + (bit >> 6)
+        np.bitwise_xor.at(out, at, np.uint64(1) << (bit & 63).astype(np.uint64))
+        return out, widths
+
+
+def sketch_width(sizes: np.ndarray) -> np.ndarray:
+    """64-bit words of a sketch: the power of two that holds a bit a word, at most MOST_WIDTH."""
+    return np.minimum(1 << np.ceil(np.log2(np.maximum(np.asarray(sizes), 64) / 64)).astype(np.int64), MOST_WIDTH)
+
+
+def as_lists(values: np.ndarray, lengths: np.ndarray) -> pa.Array:
+    return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(lengths))).astype(np.int32)), pa.array(H.signed(values)))
 
 
 def bucket(hashes: np.ndarray) -> np.ndarray:
@@ -131,12 +147,11 @@ def line_classes(docs: DataFrame, rarity) -> DataFrame:
             sizes = lines.sizes[order]
             taken = np.where(sizes > 3, prefix_length(sizes), 0)
             places = np.repeat(lines.starts[order], taken) + (np.arange(taken.sum()) - np.repeat(np.cumsum(taken) - taken, taken))
-            prefixes = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(taken))).astype(np.int32)), pa.array(H.signed(lines.words[places])))
-            return {"name_a": H.signed(lines.name_a[order]), "name_b": H.signed(lines.name_b[order]), "doc_id": ids[order], "line": lines.number_of[lines.lines][order], "n": sizes, "sketch": H.signed(lines.sketches()[order]), "prefix": prefixes}
+            return {"name_a": H.signed(lines.name_a[order]), "name_b": H.signed(lines.name_b[order]), "doc_id": ids[order], "line": lines.number_of[lines.lines][order], "n": sizes, "sketch": as_lists(*lines.sketches(order)), "prefix": as_lists(lines.words[places], taken)}
 
         return work
 
-    rows = map_texts(docs, ["doc_id", "text"], "name_a long, name_b long, doc_id long, line long, n int, sketch long, prefix array<long>", make)
+    rows = map_texts(docs, ["doc_id", "text"], "name_a long, name_b long, doc_id long, line long, n int, sketch array<long>, prefix array<long>", make)
     return rows.groupBy("name_a", "name_b").agg(F.min(F.struct("doc_id", "line")).alias("first"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.first("prefix").alias("prefix"))
 
 
@@ -154,87 +169,117 @@ def spread(pairs_a: np.ndarray, pairs_b: np.ndarray, count: int) -> np.ndarray:
         label = now
 
 
-def plausible(n_a, n_b, at_a, at_b, sketch_a, sketch_b):
-    """Length, position and sketch bounds of pairs that share the word at these places of their prefixes."""
-    least = needed(n_a + n_b)
-    able = (NUMERATOR * np.maximum(n_a, n_b) <= DENOMINATOR * np.minimum(n_a, n_b)) & (1 + np.minimum(n_a - at_a, n_b - at_b) - 1 >= least - np.minimum(at_a, at_b))
-    return able & (np.bitwise_count(sketch_a ^ sketch_b) <= n_a + n_b - 2 * least)
+class Postings:
+    """Rows of lists: name of a class, its words, the place of the list's word in its prefix, its sketch."""
+
+    def __init__(self, batch: pa.RecordBatch):
+        self.name = batch.column("name").to_numpy()
+        n_at = batch.column("n_at").to_numpy()
+        self.n, self.at = n_at // 4096, n_at % 4096
+        lists = batch.column("sketch")
+        self.bits = lists.flatten().to_numpy().view(np.uint64)
+        self.first = lists.offsets.to_numpy()[:-1].astype(np.int64) - lists.offsets[0].as_py()
+        self.width = np.diff(lists.offsets.to_numpy()).astype(np.int64)
+
+    def able(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """Length and position bounds."""
+        n_a, n_b, at_a, at_b = self.n[a], self.n[b], self.at[a], self.at[b]
+        fits = NUMERATOR * np.maximum(n_a, n_b) <= DENOMINATOR * np.minimum(n_a, n_b)
+        return fits & (np.minimum(n_a - at_a, n_b - at_b) + np.minimum(at_a, at_b) >= needed(n_a + n_b))
+
+    def differ(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """Bits in which the sketches differ, at most the words in which the lines do. The wider of two is folded."""
+        out = np.zeros(len(a), dtype=np.int64)
+        kinds = self.width[a] * 64 + self.width[b]
+        for kind in np.unique(kinds):
+            some = np.flatnonzero(kinds == kind)
+            for low in range(0, len(some), 1 << 16):
+                part = some[low : low + (1 << 16)]
+                x, y = (self.bits[self.first[i[part]][:, None] + np.arange(w)] for i, w in ((a, kind // 64), (b, kind % 64)))
+                width = min(x.shape[1], y.shape[1])
+                x, y = (np.bitwise_xor.reduce(z.reshape(len(part), -1, width), axis=1) for z in (x, y))
+                out[part] = np.bitwise_count(x ^ y).sum(1)
+        return out
+
+    def linked(self, a: np.ndarray, b: np.ndarray) -> list[tuple[int, int]]:
+        """Links between names that connect the pairs of rows that the bounds leave."""
+        n = self.n[a] + self.n[b]
+        good = self.differ(a, b) <= n - 2 * needed(n)
+        a, b = a[good], b[good]
+        if not len(a):
+            return []
+        label = spread(a, b, len(self.name))
+        some = np.flatnonzero(self.name[label] != self.name)
+        return list(set(zip(self.name[label[some]].tolist(), self.name[some].tolist(), strict=True)))
 
 
 def meet(batch: pa.RecordBatch) -> list[tuple]:
-    """Links among postings of one word or of two blocks of them."""
-    n, at = batch.column("n").to_numpy().astype(np.int64), batch.column("at").to_numpy().astype(np.int64)
-    sketch, name = batch.column("sketch").to_numpy().view(np.uint64), batch.column("name").to_numpy()
-    a, b = np.nonzero(np.triu(plausible(n[:, None], n[None, :], at[:, None], at[None, :], sketch[:, None], sketch[None, :]), 1))
-    label = spread(a, b, len(n)) if len(a) else np.arange(len(n))
-    return [(x, y) for x, y in zip(name[label].tolist(), name.tolist(), strict=True) if x != y]
+    """Links among postings of two blocks of one word's list."""
+    rows = Postings(batch)
+    lines = np.arange(len(rows.name))
+    a, b = (np.repeat(lines, len(lines)), np.tile(lines, len(lines)))
+    some = np.flatnonzero(a < b)
+    some = some[rows.able(a[some], b[some])]
+    return rows.linked(a[some], b[some])
 
 
 def candidate_links(classes: DataFrame) -> DataFrame:
-    """Links between classes that the bounds leave, as few as connect each list of postings.
+    """a, b: links between classes that the bounds leave, as few as connect each list of postings; and, with a = -1,
+    the postings of long lists as they are (b is the class).
 
     Lists pass as runs of sorted rows; all short lists of an Arrow batch are compared at once, by their distance."""
     postings = classes.select(F.posexplode("prefix").alias("at", "word"), F.col("name_a").alias("name"), "n", "sketch")
-    dealt = postings.select("word", "name", (F.col("n") * 4096 + F.least("at", F.lit(4095))).alias("n_at"), "sketch")
+    dealt = postings.select("word", "name", (F.col("n").cast("long") * 4096 + F.least("at", F.lit(4095))).alias("n_at"), "sketch")
 
     def run(batches):
         held, long_word = None, None
         for batch in batches:
-            table = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
-            if long_word is not None and len(table[0]) and table[0][0] == long_word:
-                more = int(np.searchsorted(table[0], long_word, side="right"))
-                yield long_rows([c[:more] for c in table])
-                table = [c[more:] for c in table]
             if held is not None:
-                table = [np.concatenate((h, c)) for h, c in zip(held, table, strict=True)]
-            if not len(table[0]):
+                batch = pa.Table.from_batches([held, batch]).combine_chunks().to_batches()[0]
+                held = None
+            if not batch.num_rows:
                 continue
-            word = table[0]
+            word = batch.column("word").to_numpy()
+            start = int(np.searchsorted(word, long_word, side="right")) if long_word is not None and word[0] == long_word else 0
+            yield passed(batch.slice(0, start))
             last = int(np.searchsorted(word, word[-1]))
-            if len(word) - last > 4 * POSTINGS:  # a long list needs no more company
-                yield long_rows([c[last:] for c in table])
-                held, long_word = None, word[-1]
-            else:
-                held = [c[last:] for c in table]
-            yield compared([c[:last] for c in table])
-        if held is not None and len(held[0]):
-            yield compared(held)
-
-    def long_rows(table):
-        word, name, n_at, sketch = table
-        return out(np.full(len(word), -1), name, word, n_at, sketch)
-
-    def out(a, b, word, n_at, sketch):
-        return pa.RecordBatch.from_arrays([pa.array(x.astype(np.int64)) for x in (a, b, word, n_at, sketch)], names=["a", "b", "word", "n_at", "sketch"])
-
-    def compared(table):
-        word, name, n_at, sketch = table
-        n, at, bits = n_at // 4096, n_at % 4096, sketch.view(np.uint64)
-        new = np.concatenate(([True], word[1:] != word[:-1])) if len(word) else np.zeros(0, bool)
-        size = np.diff(np.concatenate((np.flatnonzero(new), [len(word)])))
+            if last >= start and len(word) - last > 4 * POSTINGS:  # a long list needs no more company
+                yield passed(batch.slice(last))
+                long_word = word[-1]
+            elif last >= start:
+                held = batch.slice(last)
+            yield from compared(batch.slice(start, max(0, last - start)))
+        if held is not None:
+            yield from compared(held)
+
+    def passed(rows):
+        return pa.RecordBatch.from_arrays([pa.array(np.full(rows.num_rows, -1)), rows.column("name"), rows.column("word"), rows.column("n_at"), rows.column("sketch")], names=["a", "b", "word", "n_at", "sketch"])
+
+    def compared(batch):
+        if not batch.num_rows:
+            return
+        word = batch.column("word").to_numpy()
+        starts = np.flatnonzero(np.concatenate(([True], word[1:] != word[:-1])))
+        size = np.diff(np.concatenate((starts, [len(word)])))
         size = np.repeat(size, size)
-        short = size <= POSTINGS
-        rows = np.flatnonzero(short & (size > 1))
-        found_a, found_b = [], []
-        distance = 1
-        while len(rows):
-            rows = rows[rows + distance < len(word)]
-            rows = rows[word[rows] == word[rows + distance]]
-            other = rows + distance
-            fits = plausible(n[rows], n[other], at[rows], at[other], bits[rows], bits[other])
-            found_a.append(rows[fits])
-            found_b.append(other[fits])
+        rows = Postings(batch)
+        left, found_a, found_b, distance = np.flatnonzero((size <= POSTINGS) & (size > 1)), [], [], 1
+        while len(left):
+            left = left[left + distance < len(word)]
+            left = left[word[left] == word[left + distance]]
+            fits = left[rows.able(left, left + distance)]
+            found_a.append(fits)
+            found_b.append(fits + distance)
             distance += 1
-        a, b = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (found_a, found_b))
-        label = spread(a, b, len(word)) if len(a) else np.arange(len(word))
-        linked = np.flatnonzero((label != np.arange(len(word))) & (name[label] != name))
-        pairs = np.unique(np.stack((name[label[linked]], name[linked]), 1), axis=0) if len(linked) else np.zeros((0, 2), np.int64)
-        rest = np.flatnonzero(~short)
-        zeros = np.zeros(len(pairs), np.int64)
-        return out(*(np.concatenate(x) for x in ((pairs[:, 0], np.full(len(rest), -1)), (pairs[:, 1], name[rest]), (zeros - 1, word[rest]), (zeros, n_at[rest]), (zeros, sketch[rest]))))
+        if found_a:
+            links = rows.linked(np.concatenate(found_a), np.concatenate(found_b))
+            n = len(links)
+            a, b = (pa.array([x[k] for x in links], pa.int64()) for k in (0, 1))
+            yield pa.RecordBatch.from_arrays([a, b, pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.list_(pa.int64()))], names=["a", "b", "word", "n_at", "sketch"])
+        if (size > POSTINGS).any():
+            yield passed(batch.filter(pa.array(size > POSTINGS)))
 
-    met = dealt.repartition("word").sortWithinPartitions("word").mapInArrow(run, "a long, b long, word long, n_at long, sketch long")
-    return met
+    return dealt.repartition("word").sortWithinPartitions("word").mapInArrow(run, "a long, b long, word long, n_at long, sketch array<long>")
 
 
 def removals(docs: DataFrame) -> DataFrame:
@@ -246,11 +291,11 @@ def removals(docs: DataFrame) -> DataFrame:
     classes = checkpointed(line_classes(docs, rarity))
     met = checkpointed(candidate_links(classes))
     # words with long lists: their postings meet in blocks
-    long = met.where("a = -1 and n_at > 0").select("word", F.col("b").alias("name"), F.floor(F.col("n_at") / 4096).cast("long").alias("n"), (F.col("n_at") % 4096).alias("at"), "sketch")
+    long = met.where("n_at is not null").select("word", F.col("b").alias("name"), "n_at", "sketch")
     lengths = long.groupBy("word").agg(F.count(F.lit(1)).alias("postings"))
     parts = in_blocks(long.join(lengths, "word"), "word", "name", F.ceil(F.col("postings") / POSTINGS))
-    in_long = map_groups(parts.select("part", "name", "n", "at", "sketch"), "part", "a long, b long", meet)
-    groups = components(met.where("n_at = 0").select("a", "b").unionByName(in_long))
+    in_long = map_groups(parts.select("part", "name", "n_at", "sketch"), "part", "a long, b long", meet)
+    groups = components(met.where("n_at is null").select("a", "b").unionByName(in_long))
     roots = groups.select(F.col("component").alias("name_a"), F.col("component").alias("group")).distinct()
     members = groups.select(F.col("node").alias("name_a"), F.col("component").alias("group")).unionByName(roots)
     members = classes.select("name_a", "name_b", "first", "n").join(members, "name_a")
