@@ -75,8 +75,8 @@ def text_or_empty(column: str = "text"):
     return F.coalesce(F.col(column), F.lit(""))
 
 
-def map_groups(df: DataFrame, key: str, schema: str, work: Callable[[pa.RecordBatch], list[tuple]]) -> DataFrame:
-    """`work` sees the rows of each key of two rows or more together, and gives tuples of `schema`.
+def map_groups(df: DataFrame, key: str, schema: str, work: Callable[[pa.RecordBatch], list[tuple]], least: int = 2) -> DataFrame:
+    """`work` sees the rows of each key of `least` rows or more together, and gives tuples of `schema`.
 
     Rows are dealt out by the key and sorted, so that groups pass as runs of Arrow batches: one Python call a batch
     instead of one data frame a group. The caller bounds the rows of a key."""
@@ -92,7 +92,7 @@ def map_groups(df: DataFrame, key: str, schema: str, work: Callable[[pa.RecordBa
 
         def closed(parts: list[pa.RecordBatch]) -> list[tuple]:
             rows = sum(p.num_rows for p in parts)
-            return work(parts[0] if len(parts) == 1 else pa.Table.from_batches(parts).combine_chunks().to_batches()[0]) if rows > 1 else []
+            return work(parts[0] if len(parts) == 1 else pa.Table.from_batches(parts).combine_chunks().to_batches()[0]) if rows >= least else []
 
         def packed(got: list[tuple]) -> pa.RecordBatch:
             cells = list(zip(*got, strict=True)) if got else [[]] * len(target)
@@ -113,7 +113,7 @@ def map_groups(df: DataFrame, key: str, schema: str, work: Callable[[pa.RecordBa
                     if held:
                         got += closed([*held, batch.slice(a, b - a)])
                         held = []
-                    elif b - a > 1:
+                    elif b - a >= least:
                         got += work(batch.slice(a, b - a))
                 else:
                     held.append(batch.slice(a, b - a))

@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from . import hashing as H
 from .base import MemberFilter, checkpointed, map_groups, map_texts, read_table
 
-MIN_WORDS, GRAM, SPAN = 50, 8, 25
+MIN_WORDS, GRAM, SPAN = 50, 15, 36
 #: Words that a passage has left at least from its first retained position.
 SURE = MIN_WORDS - SPAN + 1
 #: Neighbours of other documents that a suffix is compared with on each side.
@@ -104,17 +104,19 @@ def beginnings(docs: DataFrame) -> DataFrame:
     return map_texts(docs, ["text"], "first long, name long", make)
 
 
-CONTEXT = "first long, right binary, left binary, doc_id long, at int, n_right int, n_left int"
-KEY = ("first", "right", "left", "doc_id", "at")
+CONTEXT = "first long, right binary, left binary, doc_id long, n_right int, n_left int, at binary"
+KEY = ("first", "right", "left", "doc_id")
+FOUND = "doc_id long, at binary, back int, ahead int, partner long"
 
 
 def contexts(docs: DataFrame, holders, repeated) -> DataFrame:
-    """Retained suffixes of holders that may begin like another's, with the words on both sides."""
+    """Retained suffixes of holders that may begin like another's, with the words on both sides; those of a document
+    that have the same words on both sides are one row with all their positions."""
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
             batch = batch.filter(pa.array(holders.value.may_hold(batch.column("doc_id").to_numpy(zero_copy_only=False).view(np.uint64))))
-            rows: dict[str, list] = {c: [] for c in ("first", "right", "left", "doc_id", "at", "n_right", "n_left")}
+            rows: dict[str, list] = {c: [] for c in ("first", "right", "left", "doc_id", "n_right", "n_left", "at")}
             for doc_id, words in zip(batch.column("doc_id").to_pylist(), sequences(batch.column("text").to_pylist()), strict=True):
                 at = retained(words)
                 if not len(at):
@@ -125,15 +127,14 @@ def contexts(docs: DataFrame, holders, repeated) -> DataFrame:
                 if not len(at):
                     continue
                 short = np.concatenate((np.zeros(SPAN, np.uint32), words.astype(np.uint32), np.zeros(MIN_WORDS, np.uint32)))
-                right = short[(at + SPAN)[:, None] + np.arange(MIN_WORDS)]
-                left = short[(at + SPAN)[:, None] - 1 - np.arange(SPAN)]
-                rows["first"] += H.signed(first).tolist()
-                rows["right"] += [r.tobytes() for r in right]
-                rows["left"] += [r.tobytes() for r in left]
-                rows["doc_id"] += [doc_id] * len(at)
-                rows["at"] += at.tolist()
-                rows["n_right"] += np.minimum(len(words) - at, MIN_WORDS).tolist()
-                rows["n_left"] += np.minimum(at, SPAN).tolist()
+                n_right, n_left = np.minimum(len(words) - at, MIN_WORDS), np.minimum(at, SPAN)
+                seen: dict[tuple, list[int]] = {}
+                for k, p in enumerate(at.tolist()):
+                    key = (int(H.signed(first[k : k + 1])[0]), short[p + SPAN : p + SPAN + MIN_WORDS].tobytes(), short[p : p + SPAN][::-1].tobytes(), int(n_right[k]), int(n_left[k]))
+                    seen.setdefault(key, []).append(p)
+                for (f, right, left, more, less), places in seen.items():
+                    for name, value in zip(rows, (f, right, left, doc_id, more, less, np.array(places, dtype=np.int32).tobytes()), strict=True):
+                        rows[name].append(value)
             return rows
 
         return work
@@ -141,18 +142,18 @@ def contexts(docs: DataFrame, holders, repeated) -> DataFrame:
     return map_texts(docs.where("doc_id is not null"), ["doc_id", "text"], CONTEXT, make)
 
 
-def compare(batch: pa.RecordBatch) -> tuple[np.ndarray, ...]:
-    """(doc, start, end, partner) of matches among the nearest neighbours of other documents in sorted rows."""
+def compare(batch: pa.RecordBatch) -> pa.RecordBatch:
+    """Matches of sorted rows with their nearest neighbours of other documents: one row for each that has any, with the
+    longest reach on both sides."""
     n = batch.num_rows
-    doc, at = batch.column("doc_id").to_numpy(), batch.column("at").to_numpy().astype(np.int64)
-    first = batch.column("first").to_numpy()
+    doc, first = batch.column("doc_id").to_numpy(), batch.column("first").to_numpy()
     n_right, n_left = (batch.column(c).to_numpy().astype(np.int64) for c in ("n_right", "n_left"))
     right = np.frombuffer(b"".join(batch.column("right").to_pylist()), dtype=np.uint32).reshape(n, MIN_WORDS)
     left = np.frombuffer(b"".join(batch.column("left").to_pylist()), dtype=np.uint32).reshape(n, SPAN)
     # the next row of another document is where the next run of rows of one document begins
     run = np.cumsum(np.concatenate(([0], doc[1:] != doc[:-1])))
     begins = np.concatenate((np.flatnonzero(np.concatenate(([True], doc[1:] != doc[:-1]))), np.full(NEIGHBOURS, n)))
-    out = []
+    reach_back, reach_ahead, partner = np.full(n, -1), np.full(n, -1), np.full(n, np.iinfo(np.int64).max)
     for distance in range(1, NEIGHBOURS + 1):
         other = begins[run + distance]
         i = np.flatnonzero(other < n)
@@ -164,8 +165,12 @@ def compare(batch: pa.RecordBatch) -> tuple[np.ndarray, ...]:
         back = extent(left[i] == left[j], np.minimum(n_left[i], n_left[j]))
         good = ahead + back >= MIN_WORDS
         i, j, ahead, back = i[good], j[good], ahead[good], back[good]
-        out += [(doc[i], at[i] - back, at[i] + ahead, doc[j]), (doc[j], at[j] - back, at[j] + ahead, doc[i])]
-    return tuple(np.concatenate(x) for x in zip(*out, strict=True)) if out else tuple(np.zeros(0, np.int64) for _ in range(4))
+        for x, y in ((i, j), (j, i)):
+            np.maximum.at(reach_back, x, back)
+            np.maximum.at(reach_ahead, x, ahead)
+            np.minimum.at(partner, x, doc[y])
+    some = np.flatnonzero(reach_back >= 0)
+    return pa.RecordBatch.from_arrays([pa.array(doc[some]), batch.column("at").take(pa.array(some)), pa.array(reach_back[some].astype(np.int32)), pa.array(reach_ahead[some].astype(np.int32)), pa.array(partner[some])], names=["doc_id", "at", "back", "ahead", "partner"])
 
 
 def extent(same: np.ndarray, most: np.ndarray) -> np.ndarray:
@@ -175,56 +180,58 @@ def extent(same: np.ndarray, most: np.ndarray) -> np.ndarray:
 
 
 def matches(found: DataFrame) -> DataFrame:
-    """Spans of the sorted suffixes: doc_id, start, end, partner."""
+    """Matches of the sorted suffixes, as FOUND."""
     ordered = found.repartitionByRange(*KEY).sortWithinPartitions(*KEY)
-    names = [f.name for f in found.schema.fields]
+    extra = ("first", "right", "left", "n_right", "n_left")
+    kinds = {"first": pa.int64(), "right": pa.binary(), "left": pa.binary(), "n_right": pa.int32(), "n_left": pa.int32()}
 
     def run(batches):
-        held = None
-        first_rows = None
+        held = first_rows = None
         for batch in batches:
             if not batch.num_rows:
                 continue
             now = batch if held is None else pa.Table.from_batches([held, batch]).combine_chunks().to_batches()[0]
             if first_rows is None:
                 first_rows = now.slice(0, NEIGHBOURS)
-            yield spans(compare(now))
+            got = compare(now)
+            yield pa.RecordBatch.from_arrays([*got.columns, *(pa.nulls(got.num_rows, kinds[c]) for c in extra)], names=[*got.schema.names, *extra])
             held = tail(now)
         if held is not None:
             yield edges(first_rows)
             yield edges(held)
 
     def tail(batch):
-        """The last rows, with NEIGHBOURS runs of documents, or at most NEIGHBOURS * 256 rows of them."""
+        """The last rows: NEIGHBOURS runs of documents, at most 64 rows."""
         doc = batch.column("doc_id").to_numpy()
         begins = np.flatnonzero(np.concatenate(([True], doc[1:] != doc[:-1])))
-        return batch.slice(max(int(begins[-min(NEIGHBOURS, len(begins))]), batch.num_rows - 256 * NEIGHBOURS))
-
-    def spans(columns):
-        n = len(columns[0])
-        return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns] + [pa.nulls(n, t) for t in (pa.int64(), pa.binary(), pa.binary(), pa.int32(), pa.int32(), pa.int32())], names=["doc_id", "start", "end", "partner", "first", "right", "left", "at", "n_right", "n_left"])
+        return batch.slice(max(int(begins[-min(NEIGHBOURS, len(begins))]), batch.num_rows - 64))
 
     def edges(batch):
         n = batch.num_rows
-        by = dict(zip(names, batch.columns, strict=True))
-        return pa.RecordBatch.from_arrays([by["doc_id"]] + [pa.nulls(n, pa.int64())] * 3 + [by[c] for c in ("first", "right", "left", "at", "n_right", "n_left")], names=["doc_id", "start", "end", "partner", "first", "right", "left", "at", "n_right", "n_left"])
+        by = {c: batch.column(c) for c in batch.schema.names}
+        return pa.RecordBatch.from_arrays([by["doc_id"], by["at"], pa.nulls(n, pa.int32()), pa.nulls(n, pa.int32()), pa.nulls(n, pa.int64()), *(by[c] for c in extra)], names=["doc_id", "at", "back", "ahead", "partner", *extra])
 
-    both = checkpointed(ordered.mapInArrow(run, "doc_id long, start long, end long, partner long, first long, right binary, left binary, at int, n_right int, n_left int"))
+    both = checkpointed(ordered.mapInArrow(run, FOUND + ", first long, right binary, left binary, n_right int, n_left int"))
     # rows at the ends of partitions: those of one beginning meet, a few for each partition
-    ends = both.where("first is not null").select("first", "right", "left", "doc_id", "at", "n_right", "n_left").distinct()
+    ends = both.where("first is not null").select("first", "right", "left", "doc_id", "n_right", "n_left", "at").distinct()
 
     def meet(batch: pa.RecordBatch) -> list[tuple]:
         batch = batch.take(pa.compute.sort_indices(batch, sort_keys=[(c, "ascending") for c in KEY]))
-        return list(zip(*(c.tolist() for c in compare(batch)), strict=True))
+        return [tuple(r.values()) for r in compare(batch).to_pylist()]
 
-    met = map_groups(ends, "first", "doc_id long, start long, end long, partner long", meet)
-    return both.where("first is null").select("doc_id", "start", "end", "partner").unionByName(met)
+    met = map_groups(ends, "first", FOUND, meet)
+    return both.where("first is null").select("doc_id", "at", "back", "ahead", "partner").unionByName(met)
 
 
 def merged(batch: pa.RecordBatch) -> list[tuple]:
     """One document's spans, overlapping ones joined."""
-    order = np.lexsort((batch.column("end").to_numpy(), batch.column("start").to_numpy()))
-    start, end = batch.column("start").to_numpy()[order], batch.column("end").to_numpy()[order]
+    places = [np.frombuffer(b, dtype=np.int32).astype(np.int64) for b in batch.column("at").to_pylist()]
+    sizes = [len(p) for p in places]
+    at = np.concatenate(places)
+    start = at - np.repeat(batch.column("back").to_numpy(), sizes)
+    end = at + np.repeat(batch.column("ahead").to_numpy(), sizes)
+    order = np.argsort(start, kind="stable")
+    start, end = start[order], end[order]
     reach = np.maximum.accumulate(end)
     new = np.concatenate(([True], start[1:] > reach[:-1]))
     starts, ends = start[new], reach[np.concatenate((np.flatnonzero(new)[1:] - 1, [len(start) - 1]))]
@@ -239,10 +246,7 @@ def repeated_passages(docs: DataFrame) -> DataFrame:
     often = beginnings(docs).groupBy("first").agg(F.min("name").alias("low"), F.max("name").alias("high")).where("low < high")
     holders, repeated = sc.broadcast(MemberFilter.of(classes.select("holder"))), sc.broadcast(MemberFilter.of(often.select("first")))
     found = checkpointed(contexts(docs, holders, repeated))
-    spans = matches(found).distinct()
-    # a document of one span passes through a group of two rows
-    twice = spans.unionByName(spans.dropDuplicates(["doc_id"]))
-    partial = map_groups(twice, "doc_id", "doc_id long, spans string, n_repeated long, partner long", merged)
+    partial = map_groups(matches(found), "doc_id", "doc_id long, spans string, n_repeated long, partner long", merged, least=1)
     whole = named.join(classes, ["name_a", "name_b"]).where("holder < last")
     whole = whole.select("doc_id", "n_words", F.concat(F.lit("0:"), F.col("n_words").cast("string")).alias("spans"), F.col("n_words").alias("n_repeated"), F.when(F.col("doc_id") == F.col("holder"), F.col("last")).otherwise(F.col("holder")).alias("partner"))
     others = partial.join(whole.select("doc_id"), "doc_id", "left_anti").join(named.select("doc_id", "n_words").dropDuplicates(["doc_id"]), "doc_id")
