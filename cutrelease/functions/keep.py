@@ -8,6 +8,7 @@ from fractions import Fraction
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def keep_counts(counts: list[int], nums: list[int], dens: list[int]) -> list[int]:
@@ -51,12 +52,12 @@ def class_counts_kept(by_class: list[dict[int, int]], dropped: list[int]) -> dic
     return kept
 
 
-@F.pandas_udf("array<long>")
+@F.pandas_udf(T.ArrayType(T.LongType()))
 def keep_counts_udf(n: pd.Series, num: pd.Series, den: pd.Series) -> pd.Series:
     return pd.Series([keep_counts(list(map(int, a)), list(map(int, b)), list(map(int, c))) for a, b, c in zip(n, num, den, strict=True)])
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def largest_class_kept_udf(by_class: pd.Series, dropped: pd.Series) -> pd.Series:
     """by_class: for each value an array of struct<cls, n>."""
     return pd.Series([max(class_counts_kept([{int(x["cls"]): int(x["n"]) for x in v} for v in rows], list(map(int, d))).values(), default=0) for rows, d in zip(by_class, dropped, strict=True)])

@@ -28,7 +28,7 @@ def _major_class() -> Column:
     every = F.flatten(F.col("hist.by_class"))
     labels = F.array_sort(F.array_distinct(F.transform(every, lambda x: x["cls"])))
     zero = F.lit(0).cast("long")
-    totals = F.transform(labels, lambda c: F.struct((-F.aggregate(F.filter(every, lambda x: x["cls"].eqNullSafe(c)), zero, lambda a, x: a + x["n"])).alias("n"), c.alias("cls")))
+    totals = F.transform(labels, lambda c: F.named_struct(F.lit("n"), -F.aggregate(F.filter(every, lambda x: x["cls"].eqNullSafe(c)), zero, lambda a, x: a + x["n"]), F.lit("cls"), c))
     return F.array_min(totals)["cls"]
 
 
@@ -77,8 +77,9 @@ def first_by_order(rows: DataFrame, by: list[str], order: list[Column], quota: C
     sizes = dealt.groupBy(*by, *part).agg(F.count(F.lit(1)).alias("__size"))
     before = Window.partitionBy(*by).orderBy(F.col("__o1"), F.col("__o2").desc_nulls_last(), F.col("__part").desc()).rowsBetween(Window.unboundedPreceding, -1)
     sizes = sizes.withColumn("__before", F.coalesce(F.sum("__size").over(before), F.lit(0)))
-    condition = reduce(lambda a, b: a & b, (dealt[c].eqNullSafe(sizes[c]) for c in [*by, *part]))
-    ranked = dealt.join(sizes, condition).select(*(dealt[c] for c in dealt.columns), sizes["__before"])
+    sizes = sizes.select(*(F.col(c).alias(f"__s_{c}") for c in [*by, *part]), "__before")
+    condition = reduce(lambda a, b: a & b, (F.col(c).eqNullSafe(F.col(f"__s_{c}")) for c in [*by, *part]))
+    ranked = dealt.join(sizes, condition)
     inside = F.row_number().over(Window.partitionBy(*by, *part).orderBy(F.col("__o3").desc()))
     return ranked.withColumn("__rank", F.col("__before") + inside).where(F.col("__rank") <= quota).select(*rows.columns)
 
