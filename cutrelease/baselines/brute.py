@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.columns import violates
-from ..functions.keep import keep_counts_udf, largest_class_kept_udf
+from ..functions.keep import keep_counts_udf, largest_class_kept
 from ..search.local import LocalTable, cut_cost
 from ..search.measures import Task
 from ..spec import BLANK_ALL, BLANK_VIOLATORS, DISCERN, DROP_ALL, DROP_MINIMUM, LOSS, NONE, Cut, Thresholds, iter_cuts, loss_scale, loss_weights, space_size
@@ -65,7 +65,7 @@ def cut_costs(cells: DataFrame, trees: tuple[Taxonomy, ...], thresholds: Thresho
 
         largest = F.when(stays == 0, zero).otherwise(_largest_class())
         if scheme == DROP_MINIMUM:
-            largest = F.when(F.col("gone") > 0, largest_class_kept_udf(F.col("hist.by_class"), F.zip_with("hist", "kept", lambda h, x: h["n"] - x))).otherwise(largest)
+            largest = F.when(F.col("gone") > 0, largest_class_kept(F.col("hist"), F.col("kept"))).otherwise(largest)
         cost = stays - largest + F.col("gone")
     total = blocks.withColumn("cost", cost).groupBy("cut_id").agg(F.sum("cost").cast("decimal(38,0)").alias("total"), F.max("bad").alias("bad"))
     return (total.where("not bad") if scheme == NONE else total).select("cut_id", "total")

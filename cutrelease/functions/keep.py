@@ -6,7 +6,7 @@ from collections.abc import Iterator
 from fractions import Fraction
 
 import pandas as pd
-from pyspark.sql import SparkSession
+from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -58,9 +58,20 @@ def keep_counts_udf(n: pd.Series, num: pd.Series, den: pd.Series) -> pd.Series:
 
 
 @F.pandas_udf(T.LongType())
-def largest_class_kept_udf(by_class: pd.Series, dropped: pd.Series) -> pd.Series:
-    """by_class: for each value an array of struct<cls, n>."""
-    return pd.Series([max(class_counts_kept([{int(x["cls"]): int(x["n"]) for x in v} for v in rows], list(map(int, d))).values(), default=0) for rows, d in zip(by_class, dropped, strict=True)])
+def _largest_class_kept(value: pd.Series, cls: pd.Series, n: pd.Series, dropped: pd.Series) -> pd.Series:
+    out = []
+    for values, classes, counts, gone in zip(value, cls, n, dropped, strict=True):
+        by_class: list[dict[int, int]] = [{} for _ in gone]
+        for v, c, k in zip(values, classes, counts, strict=True):
+            by_class[int(v)][int(c)] = int(k)
+        out.append(max(class_counts_kept(by_class, list(map(int, gone))).values(), default=0))
+    return pd.Series(out)
+
+
+def largest_class_kept(hist: Column, left: Column) -> Column:
+    """Rows of the largest class of what stays; hist is an array of struct<n, by_class>, left what stays of each."""
+    flat = F.flatten(F.transform(hist, lambda h, i: F.transform(h["by_class"], lambda x: F.named_struct(F.lit("v"), i.cast("long"), F.lit("c"), F.coalesce(x["cls"], F.lit(-1)).cast("long"), F.lit("n"), x["n"]))))
+    return _largest_class_kept(flat["v"], flat["c"], flat["n"], F.zip_with(hist, left, lambda h, x: h["n"] - x))
 
 
 class CutChildren:
@@ -85,8 +96,7 @@ class EnumerateCuts:
 
 
 def register(spark: SparkSession) -> None:
-    """keep_counts, largest_class_kept, cut_children and enumerate_cuts for SQL."""
+    """keep_counts, cut_children and enumerate_cuts for SQL."""
     spark.udf.register("keep_counts", keep_counts_udf)
-    spark.udf.register("largest_class_kept", largest_class_kept_udf)
     spark.udtf.register("cut_children", F.udtf(CutChildren, returnType="node int"))
     spark.udtf.register("enumerate_cuts", F.udtf(EnumerateCuts, returnType="cut_id long, nodes array<int>"))

@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.columns import by_leaf, least_removals, violates
-from ..functions.keep import keep_counts_udf, largest_class_kept_udf
+from ..functions.keep import keep_counts_udf, largest_class_kept
 from ..spec import BLANK_ALL, BLANK_VIOLATORS, CLASSIFY, DISCERN, DROP_ALL, DROP_MINIMUM, LEGAL, LOSS, NONE, Cut, Thresholds, loss_scale, loss_weights
 from ..taxonomy import Taxonomy
 from .cells import labelled
@@ -96,7 +96,7 @@ def block_costs(cells: DataFrame, trees: tuple[Taxonomy, ...], cut: Cut, thresho
         gen, supp = stays * stays, F.col("n_suppressed").cast("decimal(19,0)") * F.lit(rows).cast("decimal(19,0)")
     else:
         if scheme == DROP_MINIMUM:
-            largest = F.when(F.col("n_suppressed") > 0, largest_class_kept_udf(F.col("hist.by_class"), F.zip_with("hist", "left", lambda h, x: h["n"] - x))).otherwise(_largest_class())
+            largest = F.when(F.col("n_suppressed") > 0, largest_class_kept(F.col("hist"), F.col("left"))).otherwise(_largest_class())
         else:
             largest = F.when(F.col("stays") == 0, _zero()).otherwise(_largest_class())
         gen, supp = F.col("stays") - largest, F.col("n_suppressed")

@@ -205,7 +205,7 @@ union all select {TWO}, 2, b from cust union all select cast(b as varchar), 3, b
         "amplify_counts_line5": "select cast(variant as bigint) variant, p_brand sa, count(*) n from lineitem join part on l_partkey = p_partkey, (select unnest(range(0, 3)) variant) group by all",
         "fpgrowth_cust": RANKED + ", p as (select * from r where place <= kept_n), i as (select 'balance=' || balance || '|nation=' || nation pair from p union all select 'balance=' || balance || '|sa=' || sa from p union all select 'nation=' || nation || '|sa=' || sa from p) select pair, count(*) n from i group by 1 having count(*) >= ceil(0.03 * (select count(*) from p))",
         "stream_cells_evt": "select strftime(time_bucket(interval 7 days, ts, timestamp '1970-01-01'), '%Y-%m-%d') \"day\", event_type sa, count(*) cnt from (select distinct on (event_id) * from events) group by all",
-        "backends_cust": all_cuts("loss", "drop_minimum", 3) + "\nselect x backend, (select min(cost) from totals) cost from (values ('local'), ('parallel'), ('wave')) t(x)",
+        "backends_cust": all_cuts("discern", "none", 3) + "\nselect x backend, (select min(cost) from totals) cost from (values ('local'), ('parallel'), ('wave')) t(x)",
     }
     schemes = {"loss": tuple(LEFT), "discern": ("none", "drop_all", "drop_minimum"), "classify": ("none", "drop_all", "drop_minimum")}
     for scheme in LEFT:

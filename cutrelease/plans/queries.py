@@ -246,11 +246,11 @@ def backends_cust(spark, sf_dir):
     work = W.cust(spark, sf_dir)
     cells = work.cells().cache()
     table = LocalTable.of_cells(cells)
-    task = table.task(work.trees, THIRD, DROP_MINIMUM, LOSS)
+    task = table.task(work.trees, THIRD, NONE, DISCERN)
     rows = [
         ("local", search_local(table, work.trees, task).cost),
         ("parallel", search_parallel(spark, table, work.trees, task, tasks=24).cost),
-        ("wave", search_waves(cells, work.trees, THIRD, DROP_MINIMUM, LOSS).cost),
+        ("wave", search_waves(cells, work.trees, THIRD, NONE, DISCERN).cost),
     ]
     cells.unpersist()
     return spark.createDataFrame(rows, "backend string, cost long")
@@ -344,7 +344,7 @@ def stream_cells_evt(spark, sf_dir):
 
 def stream_release_evt(spark, sf_dir):
     """Cells of weekly windows through a real stream."""
-    return stream_cells(spark, f"{sf_dir}/events.parquet", "cutrelease_cells", length="7 days", late="30 days")
+    return stream_cells(spark, sf_dir, "cutrelease_cells", length="7 days", late="30 days")
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

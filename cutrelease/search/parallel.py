@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.cells import labelled, leaf_names, occurrences
+from ..operators.cells import leaf_names, occurrences
 from ..spec import Cut, CutNode, Thresholds, loss_scale, loss_weights, space_size
 from ..taxonomy import Taxonomy
 from .local import LocalTable, Search, SearchResult, Stopped, search_local
@@ -17,6 +17,8 @@ from .measures import NEVER, Task, block_bounds, block_costs
 
 #: Cells that may be collected and broadcast.
 LOCAL_CELLS = 400_000
+#: Groups of blocks a node in a wave, so many cells each at most.
+PART_CELLS = 200_000
 #: Space above which subtrees are searched in parallel.
 PARALLEL_SPACE = 2_000_000
 
@@ -107,11 +109,11 @@ def search_parallel(spark, table: LocalTable, trees: tuple[Taxonomy, ...], task:
     return SearchResult(best[0] if best else None, best[1] if best else None, examined, pruned, space_size(trees), at_best, time.monotonic() - began, finished, trace, top, touched, task.scale)
 
 
-def node_values(cells: DataFrame, trees: tuple[Taxonomy, ...], nodes: list[CutNode], thresholds: Thresholds, scheme: str, metric: str, rows: int, classes: list, parts: int = 64) -> list[tuple[int, int]]:
+def node_values(cells: DataFrame, trees: tuple[Taxonomy, ...], nodes: list[CutNode], thresholds: Thresholds, scheme: str, metric: str, rows: int, classes: list, parts: int = 8) -> list[tuple[int, int]]:
     """(cost, bound) of enumeration nodes in one job, NEVER where not allowed.
 
     Each cell meets each node once, as a number; counts by block, part and value are made before the shuffle. Blocks go
-    to tasks by their hash, and a task gives sums for each node, so nothing holds a node's blocks together."""
+    to tasks by their hash, in `parts` groups a node, and a task gives sums for each node, so nothing holds a node's blocks together."""
     names = leaf_names(cells)
     numbers = cells.withColumn("node", F.explode(F.array(*(F.lit(i) for i in range(len(nodes))))))
 
@@ -160,6 +162,7 @@ def search_waves(cells: DataFrame, trees: tuple[Taxonomy, ...], thresholds: Thre
     counts = occurrences(cells, trees)
     rows = int(cells.agg(F.sum("cnt")).first()[0] or 0)
     classes = sorted((r[0] for r in cells.select("cls").distinct().collect()), key=lambda v: (v is None, v))
+    parts = max(8, -(-cells.count() // PART_CELLS))
     stack = [CutNode.root(trees)]
     best: tuple[int, Cut] | None = None
     examined = pruned = at_best = 0
@@ -169,7 +172,7 @@ def search_waves(cells: DataFrame, trees: tuple[Taxonomy, ...], thresholds: Thre
             finished = False
             break
         wave = [stack.pop() for _ in range(min(width, len(stack)))]
-        values = node_values(cells, trees, wave, thresholds, scheme, metric, rows, classes)
+        values = node_values(cells, trees, wave, thresholds, scheme, metric, rows, classes, parts)
         more = []
         for node, (cost, bound) in zip(wave, values, strict=True):
             examined += 1
@@ -186,4 +189,3 @@ def search_waves(cells: DataFrame, trees: tuple[Taxonomy, ...], thresholds: Thre
     return SearchResult(best[0] if best else None, best[1] if best else None, examined, pruned, space_size(trees), at_best, time.monotonic() - began, finished, trace, [best] if best else [], 0, loss_scale(trees))
 
 
-__all__ = ["frontier", "labelled", "node_values", "search", "search_parallel", "search_waves"]

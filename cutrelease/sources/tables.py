@@ -35,8 +35,8 @@ def write_cells(cells: DataFrame, path: str, tree: Taxonomy, attribute: int) ->
     cells.withColumn("top", F.element_at(F.array(*(F.lit(x) for x in top)), F.col(f"leaf_{attribute + 1}") + 1)).write.mode("overwrite").partitionBy("top").parquet(path)
 
 
-def event_stream(spark: SparkSession, folder: str, files_per_trigger: int = 1) -> DataFrame:
+def event_stream(spark: SparkSession, folder: str, files: str = "events*.parquet", files_per_trigger: int = 1) -> DataFrame:
     """`events` files of a folder as a stream, with a zoned event time that watermarks accept."""
     schema = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
-    rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(folder)
+    rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).option("pathGlobFilter", files).parquet(folder)
     return rows.withColumn("ts", F.col("ts").cast("timestamp"))
