@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.columns import violates
-from ..functions.keep import keep_counts_udf, largest_class_kept
+from ..functions.columns import largest_class_kept, violates
+from ..functions.keep import keep_counts_udf
 from ..search.local import LocalTable, cut_cost
 from ..search.measures import Task
 from ..spec import BLANK_ALL, BLANK_VIOLATORS, DISCERN, DROP_ALL, DROP_MINIMUM, LOSS, NONE, Cut, Thresholds, iter_cuts, loss_scale, loss_weights, space_size

@@ -43,3 +43,31 @@ def kept_total(hist: Column) -> Column:
         return F.aggregate(hist, zero, lambda a, h: a + F.least(h["n"], div(x * h["num"], h["den"])))
 
     return F.array_max(F.filter(F.sequence(zero, total), lambda x: capped(x) >= x))
+
+
+def major_class(hist: Column) -> Column:
+    """The class of most rows, the smallest label of several; `hist` is an array of struct<by_class array<struct<cls, n>>>."""
+    every = F.flatten(hist["by_class"])
+    zero = F.lit(0).cast("long")
+    labels = F.array_distinct(F.transform(every, lambda x: x["cls"]))
+    totals = F.transform(labels, lambda c: F.named_struct(F.lit("n"), -F.aggregate(F.filter(every, lambda x: x["cls"].eqNullSafe(c)), zero, lambda a, x: a + x["n"]), F.lit("cls"), c))
+    return F.array_min(totals)["cls"]
+
+
+def largest_class_kept(hist: Column, left: Column) -> Column:
+    """Rows of the largest class of what stays. Of each value's dropped rows those of minority classes go first, by
+    label; `left` is what stays of each value."""
+    zero = F.lit(0).cast("long")
+    major = major_class(hist)
+    labels = F.array_distinct(F.transform(F.flatten(hist["by_class"]), lambda x: x["cls"]))
+    values = F.zip_with(hist, left, lambda h, x: F.named_struct(F.lit("by_class"), h["by_class"], F.lit("gone"), h["n"] - x))
+
+    def before(v: Column, c: Column) -> Column:
+        first = F.filter(v["by_class"], lambda x: ~x["cls"].eqNullSafe(major) & (c.eqNullSafe(major) | (x["cls"] < c)))
+        return F.aggregate(first, zero, lambda a, x: a + x["n"])
+
+    def stays(v: Column, c: Column) -> Column:
+        own = F.aggregate(F.filter(v["by_class"], lambda x: x["cls"].eqNullSafe(c)), zero, lambda a, x: a + x["n"])
+        return own - F.least(own, F.greatest(v["gone"] - before(v, c), zero))
+
+    return F.array_max(F.transform(labels, lambda c: F.aggregate(values, zero, lambda a, v: a + stays(v, c))))

@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.columns import by_leaf, violates
+from ..functions.columns import by_leaf, major_class, violates
 from ..spec import BLANK_ALL, BLANK_VIOLATORS, DROP_ALL, NONE, Cut, ReleaseSpec, Thresholds
 from ..taxonomy import Taxonomy
 from .blocks import blocks, keys, suppressed
@@ -20,18 +20,10 @@ SALTS = 64
 def decisions(cells: DataFrame, trees: tuple[Taxonomy, ...], cut: Cut, thresholds: Thresholds, scheme: str) -> DataFrame:
     """g_1.., sa, n_i, n_left for the values of violating blocks. Clean blocks need no decision."""
     done = suppressed(blocks(cells, trees, cut, thresholds), scheme).where("violated")
-    major = _major_class()
+    major = major_class(F.col("hist"))
     return done.select(*keys(trees), major.alias("major"), F.inline(F.arrays_zip(F.col("hist.sa").alias("sa"), F.col("hist.n").alias("n_i"), F.col("left").alias("n_left"), F.col("hist.by_class").alias("by_class"))))
 
 
-def _major_class() -> Column:
-    every = F.flatten(F.col("hist.by_class"))
-    labels = F.array_sort(F.array_distinct(F.transform(every, lambda x: x["cls"])))
-    zero = F.lit(0).cast("long")
-    totals = F.transform(labels, lambda c: F.named_struct(F.lit("n"), -F.aggregate(F.filter(every, lambda x: x["cls"].eqNullSafe(c)), zero, lambda a, x: a + x["n"]), F.lit("cls"), c))
-    return F.array_min(totals)["cls"]
-
-
 def release(df: DataFrame, spec: ReleaseSpec, cut: Cut, cells: DataFrame, thresholds: Thresholds, scheme: str, salts: int = SALTS) -> DataFrame:
     """id, labels, sa (null where blanked), sa_blanked, cls of the rows that stay.
 
