@@ -134,3 +134,28 @@ def op10_secret_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
     ledger = BlobLedger(spark, shared_folder(spark, "ledger"))
     ledger.update(docs)
     return ledger.findings(docs).select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans")
+
+
+def _kind_sql(number: int, pattern: str, also: str = "true") -> str:
+    quoted = pattern.replace("'", "''")
+    return f"select doc_id, {number} k, regexp_extract_all(t, '{quoted}') m, string_split_regex(t, '{quoted}') p, '{quoted}' pat from d where {also}"
+
+
+_PATTERNS = [ASSIGN.pattern, "AKIA[A-Z0-9]{16,}", LONG_HEX.pattern, PRIVATE_KEY.pattern, SIGNED_TOKEN.pattern, URL_LOGIN.pattern, PREFIXED.pattern]
+_KIND_NAMES = "[" + ", ".join(f"'{k}'" for k in KINDS) + "]"
+SQL = f"""
+with d as (select doc_id, coalesce(text, '') t from documents), f as (
+{" union all ".join(_kind_sql(i, p) for i, p in enumerate(_PATTERNS))}
+), e as (
+  select doc_id, k, m[i] s, list_sum(list_transform(p[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(m[1:i - 1], lambda x: length(x))), 0) a
+  from (select *, unnest(range(1, len(m) + 1)) i from f where len(m) > 0)
+), g as (
+  select doc_id, k, a, ({_KIND_NAMES})[k + 1] || ':' || cast(a as bigint) || ':' || cast(a + length(s) as bigint) w
+  from e where k <> 0 or length(regexp_extract(s, '{ASSIGN.pattern.replace("'", "''")}', 2)) >= 6
+), h as (
+  select doc_id, sum(case when k = 0 then 1 else 0 end) n0, sum(case when k = 1 then 1 else 0 end) n1, sum(case when k = 2 then 1 else 0 end) n2,
+    string_agg(case when k < 3 then w end, ',' order by a, k) base, string_agg(w, ',' order by a, k) spans from g group by doc_id
+)
+select d.doc_id, cast(coalesce(n0, 0) as bigint) n_assign, cast(coalesce(n1, 0) as bigint) n_access, cast(coalesce(n2, 0) as bigint) n_hex,
+  sha256(coalesce(base, '')) base_sha256, coalesce(spans, '') spans from d left join h using (doc_id)
+"""

@@ -169,12 +169,19 @@ class LanguageNetwork:
 
 
 def crops(docs: DataFrame) -> DataFrame:
-    """lang and crops of a bounded number of rows a language, those of the smallest hash of their doc_id."""
+    """lang and crops of a bounded number of rows a language, those of the smallest hash of their doc_id.
+
+    Counts by language come first, so that of a frequent one only a share of a few times the bound is ranked."""
     learn = F.crc32(F.col("doc_id").cast("string")) % 5 != 0
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & learn)
     span = F.greatest(F.length("text") - CROP_CHARS, F.lit(1))
     pieces = [F.substring("text", (F.pmod(F.xxhash64("doc_id", F.lit(k)), span) + 1).cast("int"), F.lit(CROP_CHARS)) for k in range(CROPS)]
-    rows = rows.select("lang", F.xxhash64("doc_id").alias("__order"), F.array(*pieces).alias("crops"))
+    counts = rows.groupBy(F.col("lang").alias("__lang")).agg(F.count(F.lit(1)).alias("__n"))
+    order = F.xxhash64("doc_id")
+    # the place of the hash in its range, from 0 to 1, is below four times the share that the bound is of the rows
+    early = (order.cast("double") / 2.0**64 + 0.5) * F.col("__n") <= 4.0 * ROWS_A_LANGUAGE
+    rows = rows.join(counts, F.col("lang") == F.col("__lang")).where(early)
+    rows = rows.select("lang", order.alias("__order"), F.array(*pieces).alias("crops"))
     place = F.row_number().over(Window.partitionBy("lang").orderBy("__order", "crops"))
     return rows.withColumn("__place", place).where(F.col("__place") <= ROWS_A_LANGUAGE).select("lang", "crops")
 

@@ -44,7 +44,7 @@ def signatures(sets: list[np.ndarray], registers: int = REGISTERS) -> np.ndarray
     least = np.full((len(sets), m), np.inf)
     open_ids = [i for i, s in enumerate(sets) if len(s)]
     order = None
-    sizes = np.array([len(sets[i]) for i in open_ids])
+    sizes = np.array([len(sets[i]) for i in open_ids], dtype=np.int64)
     elements = np.concatenate([sets[i] for i in open_ids]) if open_ids else np.zeros(0, np.uint64)
     owner = np.repeat(np.array(open_ids, dtype=np.int64), sizes)
     flat = least.reshape(-1)
