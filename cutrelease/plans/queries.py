@@ -262,7 +262,8 @@ def full_domain_cust(spark, sf_dir):
     for parts in (2, 3, 4):
         for metric in (LOSS, DISCERN):
             got = full_domain_search(table, work.trees, table.task(work.trees, Thresholds.uniform(parts), NONE, metric))
-            rows.append((parts, metric, got["cost"], got["n_allowed"]))
+            if got["cost"] is not None:
+                rows.append((parts, metric, got["cost"], got["n_allowed"]))
     return spark.createDataFrame(rows, "parts long, metric string, cost long, n_allowed long")
 
 
