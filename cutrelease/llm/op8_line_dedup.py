@@ -32,6 +32,8 @@ BUCKETS = 1 << 17
 #: Postings of a word that meet at once; longer lists are cut in blocks that meet in pairs.
 POSTINGS = 512
 SET_BLOCK, SET_BLOCK_WORDS = 384, 1 << 20
+#: Postings that a task compares in one go, unless a longer list asks for more.
+TOGETHER = 60_000
 MOST_WIDTH = 32
 LAST_ID = (1 << 63) - 1
 
@@ -96,7 +98,12 @@ def sketch_width(sizes: np.ndarray) -> np.ndarray:
 
 
 def as_lists(values: np.ndarray, lengths: np.ndarray) -> pa.Array:
-    return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(lengths))).astype(np.int32)), pa.array(H.signed(values)))
+    return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(lengths))).astype(np.int32)), pa.array(values))
+
+
+def brief(words: np.ndarray) -> np.ndarray:
+    """32 bits of a word's hash, to join on: words that share them only make more candidates."""
+    return (H.mix(words, 26) >> np.uint64(32)).astype(np.uint32).view(np.int32)
 
 
 def bucket(hashes: np.ndarray) -> np.ndarray:
@@ -104,16 +111,14 @@ def bucket(hashes: np.ndarray) -> np.ndarray:
 
 
 def bucket_counts(docs: DataFrame) -> np.ndarray:
-    """Lines that have a word of each bucket, over all documents (an upper bound: words of a bucket add up)."""
+    """Occurrences of the words of each bucket, over all documents."""
 
     def count(batches):
         total = np.zeros(BUCKETS, dtype=np.int64)
         for batch in batches:
             texts = batch.column(0).to_pylist()
             for i in range(0, len(texts), 512):
-                lines = Lines(texts[i : i + 512])
-                lines.ordered()
-                total += np.bincount(bucket(lines.words), minlength=BUCKETS)
+                total += np.bincount(bucket(H.words(b"\n".join(map(H.encode, texts[i : i + 512])))[0]), minlength=BUCKETS)
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(total[some])], names=["bucket", "n"])
 
@@ -147,11 +152,12 @@ def line_classes(docs: DataFrame, rarity) -> DataFrame:
             sizes = lines.sizes[order]
             taken = np.where(sizes > 3, prefix_length(sizes), 0)
             places = np.repeat(lines.starts[order], taken) + (np.arange(taken.sum()) - np.repeat(np.cumsum(taken) - taken, taken))
-            return {"name_a": H.signed(lines.name_a[order]), "name_b": H.signed(lines.name_b[order]), "doc_id": ids[order], "line": lines.number_of[lines.lines][order], "n": sizes, "sketch": as_lists(*lines.sketches(order)), "prefix": as_lists(lines.words[places], taken)}
+            bits, widths = lines.sketches(order)
+            return {"name_a": H.signed(lines.name_a[order]), "name_b": H.signed(lines.name_b[order]), "doc_id": ids[order], "line": lines.number_of[lines.lines][order], "n": sizes, "sketch": as_lists(H.signed(bits), widths), "prefix": as_lists(brief(lines.words[places]), taken)}
 
         return work
 
-    rows = map_texts(docs, ["doc_id", "text"], "name_a long, name_b long, doc_id long, line long, n int, sketch array<long>, prefix array<long>", make)
+    rows = map_texts(docs, ["doc_id", "text"], "name_a long, name_b long, doc_id long, line long, n int, sketch array<long>, prefix array<int>", make)
     return rows.groupBy("name_a", "name_b").agg(F.min(F.struct("doc_id", "line")).alias("first"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.first("prefix").alias("prefix"))
 
 
@@ -233,12 +239,10 @@ def candidate_links(classes: DataFrame) -> DataFrame:
 
     def run(batches):
         held, long_word = None, None
-        for batch in batches:
+        for batch in gathered(batches):
             if held is not None:
                 batch = pa.Table.from_batches([held, batch]).combine_chunks().to_batches()[0]
                 held = None
-            if not batch.num_rows:
-                continue
             word = batch.column("word").to_numpy()
             start = int(np.searchsorted(word, long_word, side="right")) if long_word is not None and word[0] == long_word else 0
             yield passed(batch.slice(0, start))
@@ -252,6 +256,17 @@ def candidate_links(classes: DataFrame) -> DataFrame:
         if held is not None:
             yield from compared(held)
 
+    def gathered(batches):
+        some, rows = [], 0
+        for batch in batches:
+            some.append(batch)
+            rows += batch.num_rows
+            if rows >= TOGETHER:
+                yield pa.Table.from_batches(some).combine_chunks().to_batches()[0]
+                some, rows = [], 0
+        if rows:
+            yield pa.Table.from_batches(some).combine_chunks().to_batches()[0]
+
     def passed(rows):
         return pa.RecordBatch.from_arrays([pa.array(np.full(rows.num_rows, -1)), rows.column("name"), rows.column("word"), rows.column("n_at"), rows.column("sketch")], names=["a", "b", "word", "n_at", "sketch"])
 
@@ -275,11 +290,11 @@ def candidate_links(classes: DataFrame) -> DataFrame:
             links = rows.linked(np.concatenate(found_a), np.concatenate(found_b))
             n = len(links)
             a, b = (pa.array([x[k] for x in links], pa.int64()) for k in (0, 1))
-            yield pa.RecordBatch.from_arrays([a, b, pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.list_(pa.int64()))], names=["a", "b", "word", "n_at", "sketch"])
+            yield pa.RecordBatch.from_arrays([a, b, pa.nulls(n, pa.int32()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.list_(pa.int64()))], names=["a", "b", "word", "n_at", "sketch"])
         if (size > POSTINGS).any():
             yield passed(batch.filter(pa.array(size > POSTINGS)))
 
-    return dealt.repartition("word").sortWithinPartitions("word").mapInArrow(run, "a long, b long, word long, n_at long, sketch array<long>")
+    return dealt.repartition("word").sortWithinPartitions("word").mapInArrow(run, "a long, b long, word int, n_at long, sketch array<long>")
 
 
 def removals(docs: DataFrame) -> DataFrame:
@@ -301,7 +316,7 @@ def removals(docs: DataFrame) -> DataFrame:
     members = classes.select("name_a", "name_b", "first", "n").join(members, "name_a")
     sizes = members.groupBy("group").agg(F.count(F.lit(1)).alias("members"), F.sum("n").alias("words"))
     members = checkpointed(members.join(sizes, "group"))
-    sets = word_sets(docs, members.select("name_a")).groupBy("name_a", "name_b").agg(F.first("words").alias("set"))
+    sets = word_sets(docs, members).groupBy("name_a", "name_b").agg(F.first("words").alias("set"))
     blocks = F.greatest(F.ceil(F.col("members") / SET_BLOCK), F.ceil(F.col("words") / SET_BLOCK_WORDS))
     met_sets = in_blocks(members.join(sets, ["name_a", "name_b"]), "group", "name_a", blocks)
     earliest = map_groups(met_sets.select("part", "name_a", "name_b", "first.doc_id", "first.line", "set"), "part", "name_a long, name_b long, doc_id long, line long", earliest_similar)
@@ -325,12 +340,17 @@ def earliest_similar(batch: pa.RecordBatch) -> list[tuple]:
     return [(*keys[order[k]], *places[order[first[k]]]) for k in got if first[k] < k]
 
 
-def word_sets(docs: DataFrame, names: DataFrame) -> DataFrame:
-    """Full word sets of the lines of the named classes; the filter lets a few others pass."""
-    wanted = docs.sparkSession.sparkContext.broadcast(MemberFilter.of(names))
+def word_sets(docs: DataFrame, members: DataFrame) -> DataFrame:
+    """Full word sets of the members' lines, from the documents that hold the first ones; the filters let a few others
+    pass."""
+    sc = docs.sparkSession.sparkContext
+    holders = sc.broadcast(MemberFilter.of(members.select("first.doc_id")))
+    wanted = sc.broadcast(MemberFilter.of(members.select("name_a")))
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
+            ids = batch.column("doc_id").fill_null(LAST_ID).to_numpy(zero_copy_only=False)
+            batch = batch.filter(pa.array(holders.value.may_hold(ids.view(np.uint64))))
             lines = Lines(batch.column("text").to_pylist())
             lines.ordered()
             some = np.flatnonzero(wanted.value.may_hold(lines.name_a))
@@ -341,7 +361,7 @@ def word_sets(docs: DataFrame, names: DataFrame) -> DataFrame:
 
         return work
 
-    return map_texts(docs, ["text"], "name_a long, name_b long, words binary", make)
+    return map_texts(docs, ["doc_id", "text"], "name_a long, name_b long, words binary", make)
 
 
 def line_names(docs: DataFrame) -> DataFrame:
