@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.columns import by_leaf, largest_class_kept, least_removals, violates
 from ..functions.keep import keep_counts_udf
-from ..spec import BLANK_ALL, BLANK_VIOLATORS, CLASSIFY, DISCERN, DROP_ALL, DROP_MINIMUM, LEGAL, LOSS, NONE, Cut, Thresholds, loss_scale, loss_weights
+from ..spec import BLANK_ALL, BLANK_VIOLATORS, DISCERN, DROP_ALL, DROP_MINIMUM, LEGAL, LOSS, NONE, Cut, Thresholds, loss_scale, loss_weights
 from ..taxonomy import Taxonomy
 from .cells import labelled
 
