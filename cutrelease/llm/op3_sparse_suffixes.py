@@ -1,19 +1,19 @@
-"""Passages that repeat across documents, by sparse suffix arrays.
+"""Passages that repeat across documents, by windows at sparse suffixes.
 
 Texts are word sequences (runs of other than \\x20 and \\x09-\\x0D, A-Z lower-cased). A position is retained if its
 GRAM words hash lowest among SPAN neighbouring positions, which the words alone decide: two documents that share
-MIN_WORDS words or more retain the same place among the first SPAN of them. Suffixes from retained positions are
-sorted by their words across the cluster, by ranges of a key that ends in the position itself, so that no passage,
-however frequent, has to lie in one partition. A suffix's longest match is with a neighbour; matches with the nearest
-neighbours of other documents are extended left and right, and those of MIN_WORDS words in all become spans of both
-documents. The ends of partitions are compared in a second, small step.
+MIN_WORDS words or more retain the same place among the first SPAN of them. A window of MIN_WORDS words is a candidate
+if the suffix from its retained position begins, as far as any shared passage goes on from there, like one of another
+text. Candidates are matched by a 64-bit hash of the whole window, so all of them meet whatever stands around them; the
+windows held by two documents or more are the spans. A window brings one row a batch to the exchange that finds those,
+with its two least documents; frequent windows are dealt to PARTS keys when their places are looked up.
 
-Documents of the same words are one class with one holder; where a class has several, its whole text repeats. A suffix
-is sorted only if its first words, as many as any shared passage has from there on, occur in another class.
+Documents of the same words are one class with one holder; where a class has several, its whole text repeats.
 
 The result has a row for each document with a repeated passage and none for the others: doc_id, n_words, spans
-(start:end in words, end exclusive, merged), n_repeated, partner (the least doc_id found to share a span). Shorter
-texts, null texts and null doc_ids have none. A passage repeated only within one document is none.
+(start:end in words, end exclusive, merged), n_repeated, partner (the least other doc_id that shares a span; of a class
+of several, its least or last doc_id). Shorter texts, null texts and null doc_ids have none. A passage repeated only
+within one document is none.
 """
 
 from __future__ import annotations
@@ -29,8 +29,6 @@ from .base import MemberFilter, checkpointed, map_groups, map_texts, read_table
 MIN_WORDS, GRAM, SPAN = 50, 15, 36
 #: Words that a passage has left at least from its first retained position.
 SURE = MIN_WORDS - SPAN + 1
-#: Neighbours of other documents that a suffix is compared with on each side.
-NEIGHBOURS = 4
 
 
 def sliding(values: np.ndarray, width: int, best) -> np.ndarray:
@@ -104,137 +102,102 @@ def beginnings(docs: DataFrame) -> DataFrame:
     return map_texts(docs, ["text"], "first long, name long", make)
 
 
-CONTEXT = "first long, right binary, left binary, doc_id long, n_right int, n_left int, at binary"
-KEY = ("first", "right", "left", "doc_id")
-FOUND = "doc_id long, at binary, back int, ahead int, partner long"
+WINDOW = "window long, doc_id long, start int"
+SHARED = "window long, low long, second long, n long"
+#: A window of more occurrences than this is dealt to PARTS keys, so that no task joins all of its rows.
+OFTEN, PARTS = 512, 64
 
 
-def contexts(docs: DataFrame, holders, repeated) -> DataFrame:
-    """Retained suffixes of holders that may begin like another's, with the words on both sides; those of a document
-    that have the same words on both sides are one row with all their positions."""
+def candidates(sequences_: list[np.ndarray], repeated: MemberFilter) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(hash, text, start) of the windows of MIN_WORDS words whose retained position may begin like another text's."""
+    long = [k for k, w in enumerate(sequences_) if len(w) >= MIN_WORDS]
+    if not long:
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+    flat = np.concatenate([sequences_[k] for k in long])
+    sizes = np.array([len(sequences_[k]) for k in long])
+    owner = np.repeat(np.arange(len(long)), sizes)
+    first = H.sequence(flat, SURE)
+    grams = H.mix(H.sequence(flat, GRAM), 51)
+    lowest = sliding(grams, SPAN, np.minimum)
+    edge = np.zeros(SPAN - 1, dtype=np.uint64)
+    chosen = np.flatnonzero(sliding(np.concatenate((edge, lowest, edge)), SPAN, np.maximum) == grams)
+    some = np.full(len(grams), np.iinfo(np.uint64).max, dtype=np.uint64)
+    chosen = chosen[repeated.may_hold(first[chosen])]
+    some[chosen] = grams[chosen]
+    start = np.flatnonzero((sliding(some, SPAN, np.minimum) == lowest) & (owner[: len(lowest)] == owner[MIN_WORDS - 1 :]))
+    place = start - (np.cumsum(sizes) - sizes)[owner[start]]
+    return H.sequence(flat, MIN_WORDS)[start], np.array(long)[owner[start]], place
+
+
+def held_twice(window: np.ndarray, doc: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(window, least doc, next doc, occurrences) of each window; without a next doc the least stands for it."""
+    order = np.lexsort((doc, window))
+    window, doc, n = window[order], doc[order], n[order]
+    new = np.concatenate(([True], window[1:] != window[:-1]))
+    at = np.flatnonzero(new)
+    other = np.flatnonzero(doc != np.repeat(doc[at], np.diff(np.concatenate((at, [len(doc)])))))
+    group = np.cumsum(new)[other] - 1
+    second = doc[at].copy()
+    once = np.concatenate(([True], group[1:] != group[:-1])) if len(group) else np.zeros(0, bool)
+    second[group[once]] = doc[other[once]]
+    return window[at], doc[at], second, np.add.reduceat(n, at)
+
+
+def windows(docs: DataFrame, holders, repeated, shared=None, hot=None) -> DataFrame:
+    """Candidate windows of holders. Without `shared`, as SHARED, what a batch holds of each; with it, as WINDOW and the
+    key `part`, all places of those that may be shared."""
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
             batch = batch.filter(pa.array(holders.value.may_hold(batch.column("doc_id").to_numpy(zero_copy_only=False).view(np.uint64))))
-            rows: dict[str, list] = {c: [] for c in ("first", "right", "left", "doc_id", "n_right", "n_left", "at")}
-            for doc_id, words in zip(batch.column("doc_id").to_pylist(), sequences(batch.column("text").to_pylist()), strict=True):
-                at = retained(words)
-                if not len(at):
-                    continue
-                first = H.sequence(words, SURE)[at]
-                some = repeated.value.may_hold(first)
-                at, first = at[some], first[some]
-                if not len(at):
-                    continue
-                short = np.concatenate((np.zeros(SPAN, np.uint32), words.astype(np.uint32), np.zeros(MIN_WORDS, np.uint32)))
-                n_right, n_left = np.minimum(len(words) - at, MIN_WORDS), np.minimum(at, SPAN)
-                seen: dict[tuple, list[int]] = {}
-                for k, p in enumerate(at.tolist()):
-                    key = (int(H.signed(first[k : k + 1])[0]), short[p + SPAN : p + SPAN + MIN_WORDS].tobytes(), short[p : p + SPAN][::-1].tobytes(), int(n_right[k]), int(n_left[k]))
-                    seen.setdefault(key, []).append(p)
-                for (f, right, left, more, less), places in seen.items():
-                    for name, value in zip(rows, (f, right, left, doc_id, more, less, np.array(places, dtype=np.int32).tobytes()), strict=True):
-                        rows[name].append(value)
-            return rows
+            window, text, start = candidates(sequences(batch.column("text").to_pylist()), repeated.value)
+            doc = batch.column("doc_id").to_numpy(zero_copy_only=False)[text]
+            if shared is None:
+                if not len(window):
+                    return dict.fromkeys(("window", "low", "second", "n"), np.zeros(0, np.int64))
+                return dict(zip(("window", "low", "second", "n"), held_twice(H.signed(window), doc, np.ones(len(doc), np.int64)), strict=True))
+            some = shared.value.may_hold(window)
+            window, doc, start = H.signed(window[some]), doc[some], start[some]
+            part = np.where(np.isin(window, hot.value), H.mix(doc.view(np.uint64), 54) % np.uint64(PARTS), np.uint64(0))
+            return {"window": window, "doc_id": doc, "start": start.astype(np.int32), "part": part.astype(np.int32)}
 
         return work
 
-    return map_texts(docs.where("doc_id is not null"), ["doc_id", "text"], CONTEXT, make)
-
-
-def compare(batch: pa.RecordBatch) -> pa.RecordBatch:
-    """Matches of sorted rows with their nearest neighbours of other documents: one row for each that has any, with the
-    longest reach on both sides."""
-    n = batch.num_rows
-    doc, first = batch.column("doc_id").to_numpy(), batch.column("first").to_numpy()
-    n_right, n_left = (batch.column(c).to_numpy().astype(np.int64) for c in ("n_right", "n_left"))
-    right = np.frombuffer(b"".join(batch.column("right").to_pylist()), dtype=np.uint32).reshape(n, MIN_WORDS)
-    left = np.frombuffer(b"".join(batch.column("left").to_pylist()), dtype=np.uint32).reshape(n, SPAN)
-    # the next row of another document is where the next run of rows of one document begins
-    run = np.cumsum(np.concatenate(([0], doc[1:] != doc[:-1])))
-    begins = np.concatenate((np.flatnonzero(np.concatenate(([True], doc[1:] != doc[:-1]))), np.full(NEIGHBOURS, n)))
-    reach_back, reach_ahead, partner = np.full(n, -1), np.full(n, -1), np.full(n, np.iinfo(np.int64).max)
-    for distance in range(1, NEIGHBOURS + 1):
-        other = begins[run + distance]
-        i = np.flatnonzero(other < n)
-        i = i[(first[i] == first[other[i]]) & (doc[i] != doc[other[i]])]
-        j = other[i]
-        if not len(i):
-            continue
-        ahead = extent(right[i] == right[j], np.minimum(n_right[i], n_right[j]))
-        back = extent(left[i] == left[j], np.minimum(n_left[i], n_left[j]))
-        good = ahead + back >= MIN_WORDS
-        i, j, ahead, back = i[good], j[good], ahead[good], back[good]
-        for x, y in ((i, j), (j, i)):
-            np.maximum.at(reach_back, x, back)
-            np.maximum.at(reach_ahead, x, ahead)
-            np.minimum.at(partner, x, doc[y])
-    some = np.flatnonzero(reach_back >= 0)
-    return pa.RecordBatch.from_arrays([pa.array(doc[some]), batch.column("at").take(pa.array(some)), pa.array(reach_back[some].astype(np.int32)), pa.array(reach_ahead[some].astype(np.int32)), pa.array(partner[some])], names=["doc_id", "at", "back", "ahead", "partner"])
-
-
-def extent(same: np.ndarray, most: np.ndarray) -> np.ndarray:
-    """Equal words from the start, up to the words there are."""
-    unequal = ~same
-    return np.minimum(np.where(unequal.any(1), unequal.argmax(1), same.shape[1]), most)
-
-
-def matches(found: DataFrame) -> DataFrame:
-    """Matches of the sorted suffixes, as FOUND."""
-    ordered = found.repartitionByRange(*KEY).sortWithinPartitions(*KEY)
-    extra = ("first", "right", "left", "n_right", "n_left")
-    kinds = {"first": pa.int64(), "right": pa.binary(), "left": pa.binary(), "n_right": pa.int32(), "n_left": pa.int32()}
-
-    def run(batches):
-        held = first_rows = None
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            now = batch if held is None else pa.Table.from_batches([held, batch]).combine_chunks().to_batches()[0]
-            if first_rows is None:
-                first_rows = now.slice(0, NEIGHBOURS)
-            got = compare(now)
-            yield pa.RecordBatch.from_arrays([*got.columns, *(pa.nulls(got.num_rows, kinds[c]) for c in extra)], names=[*got.schema.names, *extra])
-            held = tail(now)
-        if held is not None:
-            yield edges(first_rows)
-            yield edges(held)
+    return map_texts(docs.where("doc_id is not null"), ["doc_id", "text"], SHARED if shared is None else WINDOW + ", part int", make)
 
-    def tail(batch):
-        """The last rows: NEIGHBOURS runs of documents, at most 64 rows."""
-        doc = batch.column("doc_id").to_numpy()
-        begins = np.flatnonzero(np.concatenate(([True], doc[1:] != doc[:-1])))
-        return batch.slice(max(int(begins[-min(NEIGHBOURS, len(begins))]), batch.num_rows - 64))
 
-    def edges(batch):
-        n = batch.num_rows
-        by = {c: batch.column(c) for c in batch.schema.names}
-        return pa.RecordBatch.from_arrays([by["doc_id"], by["at"], pa.nulls(n, pa.int32()), pa.nulls(n, pa.int32()), pa.nulls(n, pa.int64()), *(by[c] for c in extra)], names=["doc_id", "at", "back", "ahead", "partner", *extra])
+def shared_windows(partial: DataFrame) -> DataFrame:
+    """Windows of two documents or more, with the two least: a row a batch and window comes in, whatever the documents."""
 
-    both = checkpointed(ordered.mapInArrow(run, FOUND + ", first long, right binary, left binary, n_right int, n_left int"))
-    # rows at the ends of partitions: those of one beginning meet, a few for each partition
-    ends = both.where("first is not null").select("first", "right", "left", "doc_id", "n_right", "n_left", "at").distinct()
+    def run(batches):
+        held = None
+
+        def rows(window, low, second, n, last):
+            """Of all windows but the last, which may go on in the next batch; of all at the end."""
+            nonlocal held
+            keep = np.concatenate((low, second))
+            w, a, b, total = held_twice(np.concatenate((window, window)), keep, np.concatenate((n, np.zeros(len(n), np.int64))))
+            if not last:
+                held = (w[-1:], a[-1:], b[-1:], total[-1:])
+                w, a, b, total = w[:-1], a[:-1], b[:-1], total[:-1]
+            some = a != b
+            return pa.RecordBatch.from_arrays([pa.array(x[some]) for x in (w, a, b, total)], names=["window", "low", "second", "n"])
 
-    def meet(batch: pa.RecordBatch) -> list[tuple]:
-        batch = batch.take(pa.compute.sort_indices(batch, sort_keys=[(c, "ascending") for c in KEY]))
-        return [tuple(r.values()) for r in compare(batch).to_pylist()]
+        for batch in batches:
+            if batch.num_rows:
+                new = [c.to_numpy() for c in batch.columns]
+                yield rows(*(new if held is None else [np.concatenate(x) for x in zip(held, new, strict=True)]), False)
+        if held is not None:
+            yield rows(*held, True)
 
-    met = map_groups(ends, "first", FOUND, meet)
-    return both.where("first is null").select("doc_id", "at", "back", "ahead", "partner").unionByName(met)
+    return partial.repartition("window").sortWithinPartitions("window").mapInArrow(run, SHARED)
 
 
 def merged(batch: pa.RecordBatch) -> list[tuple]:
     """One document's spans, overlapping ones joined."""
-    places = [np.frombuffer(b, dtype=np.int32).astype(np.int64) for b in batch.column("at").to_pylist()]
-    sizes = [len(p) for p in places]
-    at = np.concatenate(places)
-    start = at - np.repeat(batch.column("back").to_numpy(), sizes)
-    end = at + np.repeat(batch.column("ahead").to_numpy(), sizes)
-    order = np.argsort(start, kind="stable")
-    start, end = start[order], end[order]
-    reach = np.maximum.accumulate(end)
-    new = np.concatenate(([True], start[1:] > reach[:-1]))
-    starts, ends = start[new], reach[np.concatenate((np.flatnonzero(new)[1:] - 1, [len(start) - 1]))]
+    start = np.sort(batch.column("start").to_numpy().astype(np.int64))
+    new = np.concatenate(([True], start[1:] > start[:-1] + MIN_WORDS))
+    starts, ends = start[new], start[np.concatenate((np.flatnonzero(new)[1:] - 1, [len(start) - 1]))] + MIN_WORDS
     text = ",".join(f"{a}:{b}" for a, b in zip(starts.tolist(), ends.tolist(), strict=True))
     return [(batch.column("doc_id")[0].as_py(), text, int((ends - starts).sum()), int(batch.column("partner").to_numpy().min()))]
 
@@ -245,8 +208,13 @@ def repeated_passages(docs: DataFrame) -> DataFrame:
     classes = named.groupBy("name_a", "name_b").agg(F.min("doc_id").alias("holder"), F.max("doc_id").alias("last"))
     often = beginnings(docs).groupBy("first").agg(F.min("name").alias("low"), F.max("name").alias("high")).where("low < high")
     holders, repeated = sc.broadcast(MemberFilter.of(classes.select("holder"))), sc.broadcast(MemberFilter.of(often.select("first")))
-    found = checkpointed(contexts(docs, holders, repeated))
-    partial = map_groups(matches(found), "doc_id", "doc_id long, spans string, n_repeated long, partner long", merged, least=1)
+    shared = checkpointed(shared_windows(windows(docs, holders, repeated)))
+    hot = np.array([r[0] for r in shared.where(F.col("n") > OFTEN).select("window").collect()], dtype=np.int64)
+    places = windows(docs, holders, repeated, sc.broadcast(MemberFilter.of(shared.select("window"))), sc.broadcast(hot))
+    parts = F.when(F.col("n") > OFTEN, F.sequence(F.lit(0), F.lit(PARTS - 1))).otherwise(F.array(F.lit(0)))
+    found = places.join(shared.select("window", "low", "second", F.explode(parts).alias("part")), ["window", "part"])
+    found = found.select("doc_id", "start", F.when(F.col("doc_id") == F.col("low"), F.col("second")).otherwise(F.col("low")).alias("partner"))
+    partial = map_groups(found, "doc_id", "doc_id long, spans string, n_repeated long, partner long", merged, least=1)
     whole = named.join(classes, ["name_a", "name_b"]).where("holder < last")
     whole = whole.select("doc_id", "n_words", F.concat(F.lit("0:"), F.col("n_words").cast("string")).alias("spans"), F.col("n_words").alias("n_repeated"), F.when(F.col("doc_id") == F.col("holder"), F.col("last")).otherwise(F.col("holder")).alias("partner"))
     others = partial.join(whole.select("doc_id"), "doc_id", "left_anti").join(named.select("doc_id", "n_words").dropDuplicates(["doc_id"]), "doc_id")

@@ -168,6 +168,20 @@ def test_repeated_passages(spark, edge, nothing, small, plain):
     assert op3.repeated_passages(nothing).count() == 0
 
 
+def test_passages_that_hold_a_frequent_line(spark):
+    """Pairs share some words and a line of 45 words that many others hold too; their tails differ from all others."""
+    dice = random.Random(4)
+    fresh = lambda n: [f"f{dice.randrange(10**9)}" for _ in range(n)]
+    line = fresh(45)
+    rows = [(i, " ".join(fresh(60) + line + fresh(60))) for i in range(300)]
+    for k in range(40):
+        own = fresh(8)
+        rows += [(1000 + 2 * k + j, " ".join(fresh(60) + own + line + fresh(60))) for j in (0, 1)]
+    found = op3.repeated_passages(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {r["doc_id"]: r["spans"] for r in found} == spans(rows, 50)
+    assert {r["doc_id"]: r["partner"] for r in found} == {1000 + k: 1000 + (k ^ 1) for k in range(80)}
+
+
 def test_passages_over_many_partitions(spark):
     """A passage in many documents, at partition ends too, and one that only repeats within its own document."""
     dice = random.Random(9)
