@@ -182,6 +182,17 @@ def test_passages_that_hold_a_frequent_line(spark):
     assert {r["doc_id"]: r["partner"] for r in found} == {1000 + k: 1000 + (k ^ 1) for k in range(80)}
 
 
+def test_passages_held_once_here_and_often_there(spark):
+    dice = random.Random(5)
+    fresh = lambda n: [f"g{dice.randrange(10**9)}" for _ in range(n)]
+    rows = []
+    for k in range(40):
+        passage = fresh(60)
+        rows += [(2 * k, " ".join(fresh(40) + passage + fresh(40))), (2 * k + 1, " ".join(x for n in (30, 70, 90) for x in fresh(n) + passage) + " end")]
+    rows += [(500, " ".join(x for n in range(200) for x in [f"h{n}", *passage]))]
+    assert {r["doc_id"]: r["spans"] for r in op3.repeated_passages(spark.createDataFrame(rows, "doc_id long, text string")).collect()} == spans(rows, 50)
+
+
 def test_passages_over_many_partitions(spark):
     """A passage in many documents, at partition ends too, and one that only repeats within its own document."""
     dice = random.Random(9)
