@@ -1,11 +1,15 @@
 """Language-model scoring by masked pseudo-likelihood.
 
 Tokens are words (runs of other than \\x20 and \\x09-\\x0D, A-Z lower-cased). The vocabulary is made from the counts of
-all words of all documents: the most frequent have an id each, the others share SHARED ids by hash. A window network
-sees the two words on either side of a masked one: position-wise embeddings are summed, squashed, and give the token's
-class and then the token within its class. All documents train it, each with every MASK_EVERY-th token masked: a task
-takes stochastic steps over its rows from one common start, and the weights are averaged by the tokens that each saw. A document's score is the
-sum of the log-probabilities of all its tokens, each given both sides.
+all words of all documents: frequent ones have an id each, in as many classes as the words of LEAST occurrences ask for
+up to MOST_CLASSES; the others share SHARED ids by hash, and the log-probability of such a word is that of its id and
+the word's own share of the id's occurrences in the corpus (an unseen word counts as one of one occurrence). A window
+network sees the two words on either side of a masked one: position-wise embeddings are summed, squashed, and give the
+token's class and then the token within its class. All documents train it, each with every MASK_EVERY-th token masked: a
+task takes stochastic steps over its rows from one common start, and the weights are averaged by the tokens that each
+saw. A document's score is the sum of the log-probabilities of all its tokens, each given both sides.
+
+Counts of the KNOWN most frequent words go to all tasks; those of the rest are joined to the documents that hold them.
 
 Null and empty texts have no tokens, a sum of 0 and a null mean. Rows repeat as in the input.
 """
@@ -20,17 +24,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import hashing as H
-from .base import map_texts, read_table
+from .base import MemberFilter, checkpointed, map_texts, read_table
 
-CLASSES, SHARED = 32, 256
-VOCABULARY = CLASSES * CLASSES
-OWN = VOCABULARY - SHARED - 1
-#: The token outside a text.
-EDGE = VOCABULARY - 1
+#: Classes, and as many members in each: from the first to MOST_CLASSES by the count of words of LEAST occurrences.
+CLASSES, MOST_CLASSES, LEAST, SHARED = 32, 128, 5, 256
+KNOWN = 1 << 18
 DIMENSIONS, SIDE = 16, 2
 BATCH, RATE, SEED, MASK_EVERY = 8192, 0.6, 9, 4
-#: Averaged weights that reach the driver: so many parts at most.
-PARTS = 16
+#: The weights are averaged in so many parts.
+PARTS = 64
 
 
 def word_counts(docs: DataFrame) -> DataFrame:
@@ -48,33 +50,64 @@ def word_counts(docs: DataFrame) -> DataFrame:
 
 
 class Vocabulary:
-    """Word hashes with ids of their own; ids are dealt to classes in turn, so classes weigh alike."""
+    """Word hashes with ids of their own; ids are dealt to classes in turn, so classes weigh alike. `known` are counts of
+    frequent words, `totals` the occurrences under each shared id, `rest` a frame of the other words that occur twice or
+    more (not sent to tasks)."""
 
-    def __init__(self, words: list[int]):
+    def __init__(self, words: list[int], classes: int = CLASSES, known: tuple = ((), ()), totals=(0,) * SHARED, rest: DataFrame | None = None):
         hashes = np.array(words, dtype=np.int64).view(np.uint64)
         self.order = np.argsort(hashes)
         self.hashes = hashes[self.order]
+        self.classes, self.edge = classes, classes * classes - 1
+        self.own = self.edge - SHARED
+        hashes = np.array(known[0], dtype=np.int64).view(np.uint64)
+        order = np.argsort(hashes)
+        self.known, self.log_counts = hashes[order], np.log(np.array(known[1], dtype=np.float64)[order])
+        self.log_totals = np.log(np.maximum(np.array(totals, dtype=np.float64), 1))
+        self.rest = rest
+
+    def __getstate__(self):
+        return self.__dict__ | {"rest": None}
+
+    @staticmethod
+    def shared(words: np.ndarray) -> np.ndarray:
+        return (H.mix(words, 31) % np.uint64(SHARED)).astype(np.int64)
 
     def ids(self, words: np.ndarray) -> np.ndarray:
-        shared = OWN + (H.mix(words, 31) % np.uint64(SHARED)).astype(np.int64)
+        shared = self.own + self.shared(words)
         if not len(self.hashes):
             return shared
         at = np.minimum(np.searchsorted(self.hashes, words), len(self.hashes) - 1)
         return np.where(self.hashes[at] == words, self.order[at], shared)
 
+    def shares(self, words: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Log of each word's share of its id, and whether its count is not known here, so that it counts as 1 yet."""
+        out, unknown = np.zeros(len(words)), np.zeros(len(words), dtype=bool)
+        some = np.flatnonzero(ids >= self.own)
+        out[some] = -self.log_totals[ids[some] - self.own]
+        if not len(self.known):
+            unknown[some] = True
+            return out, unknown
+        at = np.minimum(np.searchsorted(self.known, words[some]), len(self.known) - 1)
+        here = self.known[at] == words[some]
+        out[some[here]] += self.log_counts[at[here]]
+        unknown[some[~here]] = True
+        return out, unknown
+
 
 class WindowNetwork:
     NAMES = ("inner", "classes", "members", "class_bias", "member_bias", "hidden_bias")
 
-    def __init__(self, seed: int = SEED):
+    def __init__(self, seed: int = SEED, n: int = CLASSES):
+        self.n = n
         dice = np.random.default_rng(seed)
         d = DIMENSIONS
-        self.inner = (dice.standard_normal((2 * SIDE, VOCABULARY, d)) * 0.1).astype(np.float32)
+        self.inner = (dice.standard_normal((2 * SIDE, n * n, d)) * 0.1).astype(np.float32)
         self.hidden_bias = np.zeros(d, dtype=np.float32)
-        self.classes = (dice.standard_normal((d, CLASSES)) * 0.1).astype(np.float32)
-        self.members = (dice.standard_normal((CLASSES, d, CLASSES)) * 0.1).astype(np.float32)
-        self.class_bias = np.zeros(CLASSES, dtype=np.float32)
-        self.member_bias = np.zeros((CLASSES, CLASSES), dtype=np.float32)
+        self.classes = (dice.standard_normal((d, n)) * 0.1).astype(np.float32)
+        self.members = (dice.standard_normal((n, d, n)) * 0.1).astype(np.float32)
+        self.class_bias = np.zeros(n, dtype=np.float32)
+        self.member_bias = np.zeros((n, n), dtype=np.float32)
 
     def vector(self) -> np.ndarray:
         return np.concatenate([getattr(self, n).ravel() for n in self.NAMES])
@@ -88,9 +121,22 @@ class WindowNetwork:
         return self
 
     @staticmethod
-    def _log_softmax(z: np.ndarray) -> np.ndarray:
-        z = z - z.max(1, keepdims=True)
-        return z - np.log(np.exp(z).sum(1, keepdims=True))
+    def _log_softmax(z: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """In place, with the probabilities."""
+        z -= z.max(1, keepdims=True)
+        p = np.exp(z)
+        total = p.sum(1, keepdims=True)
+        z -= np.log(total)
+        p /= total
+        return z, p
+
+    @staticmethod
+    def _log_chosen(z: np.ndarray, chosen: np.ndarray) -> np.ndarray:
+        """The chosen entries of the log-softmax alone; z is overwritten."""
+        z -= z.max(1, keepdims=True)
+        out = z[np.arange(len(z)), chosen]
+        np.exp(z, out=z)
+        return out - np.log(z.sum(1))
 
     def step(self, around: np.ndarray, target: np.ndarray, rate: float = 0.0) -> np.ndarray:
         """Log-probability of each target given the tokens around it; with a rate, also one step up its slope."""
@@ -98,30 +144,39 @@ class WindowNetwork:
         for k in range(1, 2 * SIDE):
             hidden += self.inner[k][around[k]]
         np.tanh(hidden, out=hidden)
-        group, member = target % CLASSES, target // CLASSES
+        group, member = target % self.n, target // self.n
         lines = np.arange(len(target))
-        log_class = self._log_softmax(hidden @ self.classes + self.class_bias)
-        out = log_class[lines, group].astype(np.float64)
-        order = np.argsort(group, kind="stable")
-        cuts = np.searchsorted(group[order], np.arange(CLASSES + 1))
+        z = hidden @ self.classes
+        z += self.class_bias
         if rate:
-            d_class = -np.exp(log_class)
+            log_class, d_class = self._log_softmax(z)
+            out = log_class[lines, group].astype(np.float64)
+            np.negative(d_class, out=d_class)
             d_class[lines, group] += 1
             d_hidden = d_class @ self.classes.T
-        for c in range(CLASSES):
-            rows = order[cuts[c] : cuts[c + 1]]
+        else:
+            out = self._log_chosen(z, group).astype(np.float64)
+        order = np.argsort(group, kind="stable")
+        cuts = np.searchsorted(group[order], np.arange(self.n + 1)).tolist()
+        sorted_hidden, sorted_member = hidden[order], member[order]
+        for c in range(self.n):
+            rows, part, chosen = (x[cuts[c] : cuts[c + 1]] for x in (order, sorted_hidden, sorted_member))
             if not len(rows):
                 continue
-            part = hidden[rows]
-            log_member = self._log_softmax(part @ self.members[c] + self.member_bias[c])
-            out[rows] += log_member[np.arange(len(rows)), member[rows]]
-            if rate:
-                d = -np.exp(log_member)
-                d[np.arange(len(rows)), member[rows]] += 1
-                d_hidden[rows] += d @ self.members[c].T
-                share = rate / max(64, len(rows))
-                self.members[c] += share * (part.T @ d)
-                self.member_bias[c] += share * d.sum(0)
+            z = part @ self.members[c]
+            z += self.member_bias[c]
+            if not rate:
+                out[rows] += self._log_chosen(z, chosen)
+                continue
+            log_member, d = self._log_softmax(z)
+            at = np.arange(len(rows))
+            out[rows] += log_member[at, chosen]
+            np.negative(d, out=d)
+            d[at, chosen] += 1
+            d_hidden[rows] += d @ self.members[c].T
+            share = rate / max(64, len(rows))
+            self.members[c] += share * (part.T @ d)
+            self.member_bias[c] += share * d.sum(0)
         if rate:
             share = rate / len(target)
             self.classes += share * (hidden.T @ d_class)
@@ -138,25 +193,33 @@ class WindowNetwork:
         return out
 
 
-def windows(texts: list[str | None], vocabulary: Vocabulary):
-    """(tokens around, token, text) of every token of the texts; texts are set apart by edge tokens."""
-    raws = [H.encode(t) for t in texts]
-    per_text = [H.words(r)[0] for r in raws]
-    sizes = np.array([len(w) for w in per_text], dtype=np.int64)
-    ids = vocabulary.ids(np.concatenate(per_text)) if len(per_text) else np.zeros(0, np.int64)
-    owner = np.repeat(np.arange(len(sizes)), sizes)
-    flat = np.full(len(ids) + SIDE * (len(sizes) + 1), EDGE, dtype=np.int64)
+def tokens(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+    """(word, text) of every token."""
+    per_text = [H.words(H.encode(t))[0] for t in texts]
+    owner = np.repeat(np.arange(len(per_text)), [len(w) for w in per_text])
+    return np.concatenate(per_text) if len(per_text) else np.zeros(0, np.uint64), owner
+
+
+def surroundings(ids: np.ndarray, owner: np.ndarray, n_texts: int, edge: int) -> list[np.ndarray]:
+    """Tokens around every token; texts are set apart by edge tokens."""
+    flat = np.full(len(ids) + SIDE * (n_texts + 1), edge, dtype=np.int64)
     at = np.arange(len(ids)) + SIDE * (owner + 1)
     flat[at] = ids
-    return [flat[at + k] for k in (*range(-SIDE, 0), *range(1, SIDE + 1))], ids, owner
+    return [flat[at + k] for k in (*range(-SIDE, 0), *range(1, SIDE + 1))]
+
+
+def windows(texts: list[str | None], vocabulary: Vocabulary):
+    """(tokens around, token, text) of every token of the texts."""
+    words, owner = tokens(texts)
+    ids = vocabulary.ids(words)
+    return surroundings(ids, owner, len(texts), vocabulary.edge), ids, owner
 
 
-def train(docs: DataFrame, vocabulary, start) -> WindowNetwork:
+def train(docs: DataFrame, vocabulary, start, classes: int = CLASSES) -> WindowNetwork:
     """One pass over all documents: local steps, then the average weighted by tokens."""
-    start_network = WindowNetwork()
 
     def local(batches):
-        network, seen = WindowNetwork().load(start.value), 0
+        network, seen = WindowNetwork(n=classes).load(start.value), 0
         for batch in batches:
             texts = batch.column(0).to_pylist()
             for i in range(0, len(texts), 512):
@@ -168,55 +231,100 @@ def train(docs: DataFrame, vocabulary, start) -> WindowNetwork:
                     network.step([a[j : j + BATCH] for a in around], ids[j : j + BATCH], rate)
                     seen += len(ids[j : j + BATCH])
         if seen:
-            yield packed(network.vector().astype(np.float64) * seen, seen)
+            yield packed(list(enumerate(np.array_split(network.vector(), PARTS))), [seen] * PARTS)
 
-    def packed(total, seen):
-        return pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary()), pa.array([seen], pa.int64())], names=["total", "seen"])
+    def packed(parts, seen):
+        return pa.RecordBatch.from_arrays([pa.array([k for k, _ in parts], pa.int32()), pa.array([v.tobytes() for _, v in parts], pa.binary()), pa.array(seen, pa.int64())], names=["part", "weights", "seen"])
 
-    def summed(batches):
-        total, seen = None, 0
+    def averaged(batches):
+        total, seen = {}, {}
         for batch in batches:
-            for raw, n in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                vector = np.frombuffer(raw, dtype=np.float64)
-                total, seen = (vector.copy(), n) if total is None else (total + vector, seen + n)
-        if total is not None:
-            yield packed(total, seen)
-
-    schema = "total binary, seen long"
-    rows = docs.select("text").mapInArrow(local, schema).repartition(PARTS).mapInArrow(summed, schema).collect()
+            for k, raw, n in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                total[k] = total.get(k, 0) + np.frombuffer(raw, dtype=np.float32).astype(np.float64) * n
+                seen[k] = seen.get(k, 0) + n
+        if total:
+            yield packed([(k, (v / seen[k]).astype(np.float32)) for k, v in total.items()], [seen[k] for k in total])
+
+    schema = "part int, weights binary, seen long"
+    rows = docs.select("text").mapInArrow(local, schema).repartition("part").mapInArrow(averaged, schema).collect()
     if not rows:
-        return start_network
-    total = sum(np.frombuffer(r[0], dtype=np.float64) for r in sorted(rows, key=lambda r: (r[1], bytes(r[0]))))
-    return start_network.load(total / sum(r[1] for r in rows))
+        return WindowNetwork(n=classes).load(start.value)
+    return WindowNetwork(n=classes).load(np.concatenate([np.frombuffer(r["weights"], dtype=np.float32) for r in sorted(rows, key=lambda r: r["part"])]))
+
+
+def vocabulary_of(counts: DataFrame) -> Vocabulary:
+    sizes = sorted(((r["n"], r["words"]) for r in counts.groupBy("n").agg(F.count(F.lit(1)).alias("words")).collect()), reverse=True)
+    asked = sum(words for n, words in sizes if n >= LEAST) + SHARED + 1
+    classes = min(max(CLASSES, int(np.ceil(np.sqrt(asked)))), MOST_CLASSES)
+    held = np.cumsum([words for _, words in sizes]) <= KNOWN
+    least = min((n for (n, _), some in zip(sizes, held, strict=True) if some), default=1 << 62)
+    table = counts.where(F.col("n") >= least).toArrow()
+    word, n = (table.column(c).to_numpy() for c in ("word", "n"))
+    own = word[np.lexsort((word, -n))][: classes * classes - 1 - SHARED]
+    outside = ~np.isin(word, own)
+
+    def sums(batches):
+        for batch in batches:
+            got = np.bincount(Vocabulary.shared(batch.column("word").to_numpy().view(np.uint64)), batch.column("n").to_numpy(), SHARED)
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(SHARED, dtype=np.int32)), pa.array(got.astype(np.int64))], names=["id", "n"])
+
+    rare = counts.where(F.col("n") < least)
+    totals = np.bincount(Vocabulary.shared(word[outside].view(np.uint64)), n[outside], SHARED)
+    for r in rare.mapInArrow(sums, "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).collect():
+        totals[r["id"]] += r["n"]
+    return Vocabulary(own, classes, (word[outside], n[outside]), totals, rare.where("n > 1"))
 
 
 def fit(docs: DataFrame) -> tuple[Vocabulary, WindowNetwork]:
     sc = docs.sparkSession.sparkContext
-    most = word_counts(docs).orderBy(F.desc("n"), "word").limit(OWN).collect()
-    vocabulary = Vocabulary([r[0] for r in most])
-    start = WindowNetwork()
-    return vocabulary, train(docs, sc.broadcast(vocabulary), sc.broadcast(start.vector()))
+    vocabulary = vocabulary_of(checkpointed(word_counts(docs)))
+    start = WindowNetwork(n=vocabulary.classes)
+    return vocabulary, train(docs, sc.broadcast(vocabulary), sc.broadcast(start.vector()), vocabulary.classes)
 
 
 def score_documents(docs: DataFrame, vocabulary: Vocabulary, network: WindowNetwork) -> DataFrame:
     """doc_id, n_tokens, log_likelihood (natural, summed), mean_log_likelihood of every whole text."""
-    shared = docs.sparkSession.sparkContext.broadcast((vocabulary, network))
+    sc = docs.sparkSession.sparkContext
+    rare = MemberFilter.of(vocabulary.rest.select("word")) if vocabulary.rest is not None else None
+    shared = sc.broadcast((vocabulary, network, rare))
 
     def make():
-        words, scorer = shared.value
+        from pyspark import TaskContext
+
+        words_of, scorer, filter_ = shared.value
+        row = TaskContext.get().partitionId() << 40
 
         def work(batch: pa.RecordBatch) -> dict:
-            texts = batch.column("text").to_pylist()
-            around, ids, owner = windows(texts, words)
-            logs = [scorer.step([a[j : j + 4 * BATCH] for a in around], ids[j : j + 4 * BATCH]) for j in range(0, len(ids), 4 * BATCH)]
-            total = np.bincount(owner, np.concatenate(logs) if logs else None, len(texts)) if len(ids) else np.zeros(len(texts))
-            counts = np.bincount(owner, minlength=len(texts))
-            mean = [t / n if n else None for t, n in zip(total.tolist(), counts.tolist(), strict=True)]
-            return {"doc_id": batch.column("doc_id"), "n_tokens": counts, "log_likelihood": total, "mean_log_likelihood": mean}
+            nonlocal row
+            n_texts = batch.num_rows
+            words, owner = tokens(batch.column("text").to_pylist())
+            ids = words_of.ids(words)
+            around = surroundings(ids, owner, n_texts, words_of.edge)
+            logs, unknown = words_of.shares(words, ids)
+            for j in range(0, len(ids), 4 * BATCH):
+                logs[j : j + 4 * BATCH] += scorer.step([a[j : j + 4 * BATCH] for a in around], ids[j : j + 4 * BATCH])
+            total, counts = np.bincount(owner, logs, n_texts), np.bincount(owner, minlength=n_texts)
+            at = np.flatnonzero(unknown)
+            at = at[filter_.may_hold(words[at])] if filter_ is not None else at[:0]
+            rows = np.concatenate((np.arange(n_texts), owner[at])) + row
+            row += n_texts
+            none = pa.nulls(len(at))
+            joined = lambda values, kind: pa.concat_arrays([pa.array(values, kind), none.cast(kind)])
+            word = pa.concat_arrays([pa.nulls(n_texts, pa.int64()), pa.array(H.signed(words[at]))])
+            doc_id = batch.column("doc_id").cast(pa.int64())
+            return {"row": rows, "word": word, "doc_id": pa.concat_arrays([doc_id, none.cast(pa.int64())]), "n_tokens": joined(counts, pa.int64()), "log_likelihood": joined(total, pa.float64())}
 
         return work
 
-    return map_texts(docs, ["doc_id", "text"], "doc_id long, n_tokens long, log_likelihood double, mean_log_likelihood double", make)
+    both = map_texts(docs, ["doc_id", "text"], "row long, word long, doc_id long, n_tokens long, log_likelihood double", make)
+    if rare is not None:
+        both = checkpointed(both)
+        more = both.where("word is not null").select("row", "word").join(vocabulary.rest, "word").groupBy("row").agg(F.sum(F.log("n")).alias("more"))
+        out = both.where("word is null").join(more, "row", "left").withColumn("log_likelihood", F.col("log_likelihood") + F.coalesce("more", F.lit(0.0)))
+    else:
+        out = both
+    mean = F.when(F.col("n_tokens") > 0, F.col("log_likelihood") / F.col("n_tokens"))
+    return out.select("doc_id", "n_tokens", "log_likelihood", mean.alias("mean_log_likelihood"))
 
 
 def saved(network: WindowNetwork) -> bytes:

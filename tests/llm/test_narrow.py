@@ -6,6 +6,7 @@ from collections import Counter
 
 import numpy as np
 from cutrelease import _tokenizer_assets
+import pytest
 import sentencepiece
 from tokenizers import Tokenizer
 
@@ -166,6 +167,31 @@ def test_scores_know_word_order(spark, edge, nothing, plain):
     assert op9.score_documents(nothing, vocabulary, network).count() == 0 and op9.fit(nothing)[1] is not None
 
 
+@pytest.mark.parametrize("known", [1 << 20, 0])
+def test_words_outside_the_vocabulary_score_as_themselves(spark, monkeypatch, known):
+    """Two words of one shared id differ by the log of their counts, also when their counts have to be joined."""
+    pairs = {}
+    for k in range(2000):
+        word = f"rare{k}"
+        pairs.setdefault(int(op9.Vocabulary.shared(op9.tokens([word])[0])[0]), []).append(word)
+    often, once, never = next(p for p in pairs.values() if len(p) > 2)[:3]
+    common = " ".join(f"c{k}" for k in range(800))
+    rows = [(k, f"{common} c1 c2") for k in range(9)] + [(10 + k, often) for k in range(8)] + [(20, once)]
+    monkeypatch.setattr(op9, "KNOWN", known)
+    monkeypatch.setattr(op9, "MOST_CLASSES", 32)
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    vocabulary, network = op9.fit(docs)
+    more = spark.createDataFrame([(30, never), (31, f"{often} {often}")], docs.schema)
+    got = {r["doc_id"]: r["log_likelihood"] for r in op9.score_documents(docs.union(more), vocabulary, network).collect()}
+    assert len(got) == 20 and got[10] - got[20] == pytest.approx(np.log(8)) and got[30] == pytest.approx(got[20])
+
+
+def test_the_vocabulary_follows_the_counts(spark):
+    docs = spark.createDataFrame([(k, " ".join(f"w{j}" for j in range(4000))) for k in range(5)], "doc_id long, text string")
+    vocabulary, _ = op9.fit(docs)
+    assert (vocabulary.ids(op9.tokens([docs.first()["text"]])[0]) < vocabulary.own).all()
+
+
 def base_spans(text):
     out = []
     for k, (pattern, ok) in enumerate((
