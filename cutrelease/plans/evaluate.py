@@ -134,10 +134,19 @@ def classification_error(train: DataFrame, test: DataFrame, labels: list[str], d
     return 1 - MulticlassClassificationEvaluator(labelCol="label", metricName="accuracy").evaluate(got)
 
 
-def classification(spark: SparkSession, work: W.Workload, split_at: int, parts=(2, 3, 4), time_limit: float = 60) -> DataFrame:
-    """setting, error: of raw data, and of releases under the best CLASSIFY cut with DROP_MINIMUM."""
+def two_thirds(ids: DataFrame) -> int:
+    """The id at which the last third of the rows begins, in the order of their only column."""
+    n = ids.count()
+    after = ids.sort(ids.columns[0]).offset(2 * n // 3).limit(1).collect()
+    return after[0][0] if after else 0
+
+
+def classification(spark: SparkSession, work: W.Workload, split_at: int | None = None, parts=(2, 3, 4), time_limit: float = 60) -> DataFrame:
+    """setting, error: of raw data, and of releases under the best CLASSIFY cut with DROP_MINIMUM. Trees learn from rows
+    of ids below `split_at` (the first two thirds of the rows if not given) and are tested on the others."""
     names = [t.attr for t in work.trees]
     raw = C.generalize(work.rows, work.spec, tuple(tuple(sorted(t.leaf_nodes)) for t in work.trees))
+    split_at = two_thirds(raw.select("id")) if split_at is None else split_at
     rows = [("raw", classification_error(raw.where(F.col("id") < split_at), raw.where(F.col("id") >= split_at), names))]
     cells = work.cells()
     table = LocalTable.of_cells(cells)

@@ -397,7 +397,7 @@ def _queries() -> dict[str, Callable]:
     out["cost_by_parts_cust"] = lambda s, d: V.cost_by_parts(s, W.cust(s, d), "cust")
     out["cost_by_frequency_ord"] = lambda s, d: V.cost_by_frequency(s, W.ord_(s, d, "items", 2), "ord", (2, 3), 8)
     out["against_annealing_line5"] = lambda s, d: V.against_annealing(s, W.line5(s, d), "line5", 5, 2, 40, 10)
-    out["classification_cust"] = lambda s, d: V.classification(s, W.cust(s, d), 1000 if "0.01" in d else 100)
+    out["classification_cust"] = lambda s, d: V.classification(s, W.cust(s, d))
     return out
 
 

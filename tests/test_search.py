@@ -190,3 +190,15 @@ def test_thresholds():
         Thresholds.custom({"a": (3, 2)})
     scaled = Thresholds.from_counts({"a": 1, "b": 1, "c": 4}, (1, 4))
     assert scaled.of("a") == (1, 4) and scaled.of("c") == (1, 2) and scaled.mean(["a", "b", "c"]) == Fraction(1, 3)
+
+
+def test_classification_learns_from_two_thirds_at_every_size(spark, monkeypatch):
+    from cutrelease.plans import evaluate
+    from cutrelease.plans.queries import QUERIES
+
+    sizes = []
+    monkeypatch.setattr(evaluate, "classification_error", lambda train, test, names: sizes.append((train.count(), test.count())) or 0.0)
+    for n, folder in ((1500, "sf0.01"), (15000, "sf0.1")):
+        sizes.clear()
+        assert QUERIES["classification_cust"](spark, f"/root/testdata/{folder}").count() == 4
+        assert sizes[0] == (2 * n // 3, n - 2 * n // 3) and all(test == n - 2 * n // 3 for _, test in sizes)
