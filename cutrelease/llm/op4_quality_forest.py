@@ -19,9 +19,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .base import map_texts, read_table
+from .base import MemberFilter, checkpointed, map_texts, read_table
 
-#: At most so many labelled rows grow the forest and set its threshold, those of the smallest hash of their doc_id.
+#: At most so many labelled rows grow the forest (its threshold is set on all), those of the smallest hash of their doc_id.
 LABELLED_ROWS = 4000
 TREES, TREE_ROWS, SEED = 96, 1024, 20
 #: Share of good labelled rows that the threshold may reject.
@@ -188,7 +188,32 @@ def fit_forest(docs: DataFrame, labels: DataFrame, rows: int = LABELLED_ROWS) ->
     if not got:
         return None
     rates, good = np.array([r[1] for r in got]), np.array([known[r[0]] > 0 for r in got])
-    return Forest.grow(rates[good] if good.any() else rates, rates).calibrate(rates, good)
+    return calibrated(Forest.grow(rates[good] if good.any() else rates, rates), docs, labels)
+
+
+def calibrated(forest: Forest, docs: DataFrame, labels: DataFrame, spared: float = SPARED) -> Forest:
+    """The threshold of Forest.calibrate from the scores of all labelled documents; the driver sees the good ones that
+    may be lost."""
+    sc = docs.sparkSession.sparkContext
+    known = labels.where("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.min("quality").alias("quality"))
+    some = sc.broadcast(MemberFilter.of(known.select("doc_id")))
+
+    def labelled(batches):
+        for batch in batches:
+            yield batch.filter(pa.array(some.value.may_hold(batch.column("doc_id").to_numpy(zero_copy_only=False).view(np.uint64))))
+
+    texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    scores = rule_statistics(texts.mapInArrow(labelled, texts.schema), sc.broadcast(forest)).where("not base_failed").select("doc_id", "score")
+    scores = checkpointed(scores.join(known, "doc_id").select("score", (F.col("quality") > 0).alias("good")))
+    fine, poor = scores.where("good"), scores.where("not good")
+    n = fine.count()
+    if not n or poor.isEmpty():
+        return forest
+    lost = n - min(n, int(np.ceil((1 - spared) * n)))
+    floor = fine.orderBy(F.desc("score")).limit(lost + 1).agg(F.min("score")).first()[0]
+    beyond = poor.where(F.col("score") > F.lit(floor)).agg(F.min("score")).first()[0]
+    forest.threshold = float((floor + beyond) / 2) if beyond is not None else np.inf
+    return forest
 
 
 def judge_quality(docs: DataFrame, labels: DataFrame) -> DataFrame:

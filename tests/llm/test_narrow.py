@@ -192,6 +192,18 @@ def test_the_vocabulary_follows_the_counts(spark):
     assert (vocabulary.ids(op9.tokens([docs.first()["text"]])[0]) < vocabulary.own).all()
 
 
+def test_the_threshold_rests_on_all_labels(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    labels = spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
+    forest = op4.fit_forest(docs, labels, 60)
+    quality = {r["doc_id"]: r["quality"] for r in labels.collect()}
+    rows = [r for r in op4.rule_statistics(docs).where("not base_failed").collect() if r["doc_id"] in quality]
+    assert len(rows) > 60
+    found = forest.threshold
+    forest.calibrate(np.array([r["rates"] for r in rows]), np.array([quality[r["doc_id"]] > 0 for r in rows]))
+    assert found == forest.threshold
+
+
 def base_spans(text):
     out = []
     for k, (pattern, ok) in enumerate((
