@@ -5,7 +5,7 @@ all words of all documents: frequent ones have an id each, in as many classes as
 up to MOST_CLASSES; the others share SHARED ids by hash, and the log-probability of such a word is that of its id and
 the word's own share of the id's occurrences in the corpus (an unseen word counts as one of one occurrence). A window
 network sees the two words on either side of a masked one: position-wise embeddings are summed, squashed, and give the
-token's class and then the token within its class. All documents train it, each with every MASK_EVERY-th token masked: a
+token's class and then the token within its class. All documents train it, each token masked once: a
 task takes stochastic steps over its rows from one common start, and the weights are averaged by the tokens that each
 saw. A document's score is the sum of the log-probabilities of all its tokens, each given both sides.
 
@@ -30,7 +30,7 @@ from .base import MemberFilter, checkpointed, map_texts, read_table
 CLASSES, MOST_CLASSES, LEAST, SHARED = 32, 128, 5, 256
 KNOWN = 1 << 18
 DIMENSIONS, SIDE = 16, 2
-BATCH, RATE, SEED, MASK_EVERY = 8192, 0.6, 9, 4
+BATCH, RATE, SEED = 8192, 0.6, 9
 #: The weights are averaged in so many parts.
 PARTS = 64
 
@@ -223,9 +223,7 @@ def train(docs: DataFrame, vocabulary, start, classes: int = CLASSES) -> WindowN
         for batch in batches:
             texts = batch.column(0).to_pylist()
             for i in range(0, len(texts), 512):
-                around, ids, owner = windows(texts[i : i + 512], vocabulary.value)
-                masked = (np.arange(len(ids)) + owner) % MASK_EVERY == 0
-                around, ids = [a[masked] for a in around], ids[masked]
+                around, ids, _ = windows(texts[i : i + 512], vocabulary.value)
                 for j in range(0, len(ids), BATCH):
                     rate = RATE / (1 + seen / 200_000)
                     network.step([a[j : j + BATCH] for a in around], ids[j : j + BATCH], rate)

@@ -167,6 +167,11 @@ def test_scores_know_word_order(spark, edge, nothing, plain):
     assert op9.score_documents(nothing, vocabulary, network).count() == 0 and op9.fit(nothing)[1] is not None
 
 
+def test_every_token_is_a_target(spark):
+    docs = spark.createDataFrame([(1, "a b c d " * 50_000)], "doc_id long, text string")
+    assert op9.score_documents(docs, *op9.fit(docs)).first()["mean_log_likelihood"] > -1
+
+
 @pytest.mark.parametrize("known", [1 << 20, 0])
 def test_words_outside_the_vocabulary_score_as_themselves(spark, monkeypatch, known):
     """Two words of one shared id differ by the log of their counts, also when their counts have to be joined."""
