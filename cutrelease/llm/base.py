@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -60,17 +61,41 @@ def _array(values, kind: pa.DataType) -> pa.Array:
     return pa.array(values, type=kind)
 
 
+def shared_base(spark: SparkSession) -> str:
+    """The folder that the cluster's machines share. Where none is set, a local session (tests) gets one of its own and
+    a cluster an error: a folder of one machine would be lost with it, and the others could not read it."""
+    sc = spark.sparkContext
+    named = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
+    if named is None:
+        if not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
+        import tempfile
+
+        named = tempfile.mkdtemp(prefix="shared-")
+        sc.setCheckpointDir(named)
+    return named
+
+
+def shared_folder(spark: SparkSession, name: str) -> str:
+    """A new folder below the one that the cluster shares."""
+    return f"{shared_base(spark)}/{name}-{uuid.uuid4().hex}"
+
+
 def checkpointed(df: DataFrame) -> DataFrame:
-    """Cut the lineage through the folder that all executors share. Where the session names none (tests), one is set."""
+    """Cut the lineage through the folder that all executors share."""
     sc = df.sparkSession.sparkContext
     if sc.getCheckpointDir() is None:
-        import tempfile
-
-        named = df.sparkSession.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="checkpoint-"))
+        sc.setCheckpointDir(shared_base(df.sparkSession))
     return df.checkpoint(eager=True)
 
 
+def written(df: DataFrame, name: str) -> DataFrame:
+    """The frame as a new table in the shared folder: columns that a reader leaves out are not read."""
+    folder = shared_folder(df.sparkSession, name)
+    df.write.parquet(folder)
+    return df.sparkSession.read.schema(df.schema).parquet(folder)
+
+
 def text_or_empty(column: str = "text"):
     return F.coalesce(F.col(column), F.lit(""))
 
@@ -125,6 +150,20 @@ def map_groups(df: DataFrame, key: str, schema: str, work: Callable[[pa.RecordBa
     return df.select(*columns).repartition(key).sortWithinPartitions(key).mapInArrow(run, out_schema)
 
 
+#: Keys with a greater share of the rows than one in so many are hot: there can't be more of them than that.
+HOT_KEYS = 4096
+
+
+def join_hot(rows: DataFrame, right: DataFrame, keys: list[str], weight, total: int) -> DataFrame:
+    """Inner join of `rows` with one `right` row a key, whose `weight` is the key's number of rows of `total`.
+
+    The right rows of hot keys, HOT_KEYS at most, are broadcast, so that no task gets all rows of a hot key."""
+    hot = weight * HOT_KEYS > total
+    some = F.broadcast(right.where(hot))
+    apart = rows.join(some.select(*keys), keys, "left_anti")
+    return rows.join(some, keys).unionByName(apart.join(right.where(~hot), keys))
+
+
 #: A filter of so many bits is broadcast whatever the number of its members; it only spares work and never decides.
 FILTER_BITS = 1 << 25
 

@@ -7,7 +7,6 @@ import numpy as np
 _DICE = np.random.default_rng(7_0001)
 _BYTE = _DICE.integers(1, 1 << 63, 256, dtype=np.uint64) | np.uint64(1)
 _STEP = np.uint64(0x9E3779B97F4A7C15)
-_POWERS = np.cumprod(np.full(4096, _STEP, dtype=np.uint64))
 M1, M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
 LOWER = np.arange(256, dtype=np.uint8)
@@ -15,6 +14,10 @@ LOWER[65:91] += 32
 #: \x20 and \x09-\x0D separate words.
 SPACE = np.zeros(256, dtype=bool)
 SPACE[[32, 9, 10, 11, 12, 13]] = True
+#: A byte's share of its word's hash; that of a byte between words is never added in.
+_LETTERS = _BYTE[LOWER] * ~SPACE
+#: Texts are hashed in pieces of so many bytes, which the nearest caches hold.
+PIECE = 1 << 15
 
 
 def mix(h: np.ndarray, salt: int = 0) -> np.ndarray:
@@ -26,33 +29,52 @@ def mix(h: np.ndarray, salt: int = 0) -> np.ndarray:
         return h ^ (h >> np.uint64(31))
 
 
-def powers(n: int) -> np.ndarray:
-    global _POWERS
-    if n > len(_POWERS):
-        _POWERS = np.cumprod(np.full(2 * n, _STEP, dtype=np.uint64))
-    return _POWERS
+def _powers(of: int, n: int) -> np.ndarray:
+    return np.cumprod(np.full(n, np.uint64(of), dtype=np.uint64))
 
 
-def words(raw: bytes, lower: bool = True, space: np.ndarray = SPACE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(hash, start, end) of the words of a text's bytes."""
+_RISING = _powers(int(_STEP), 2 * PIECE)
+#: _STEP is odd, so it has an inverse: a word's sum is brought to one place by it, wherever it stands in its piece.
+_FALLING = _powers(pow(int(_STEP), -1, 1 << 64), 2 * PIECE)
+
+
+def words(raw: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(hash, start, end) of the words of a text's bytes, A-Z lower-cased.
+
+    Sums of letters times powers run along a piece of text; a word's own is the difference between its ends."""
+    global _RISING, _FALLING
     data = np.frombuffer(raw, dtype=np.uint8)
-    inside = ~space[data]
-    edge = np.flatnonzero(np.diff(np.concatenate(([False], inside, [False])).view(np.int8)))
+    inside = np.zeros(len(data) + 2, dtype=bool)
+    body = inside[1:-1]
+    np.not_equal(data, 32, out=body)
+    body &= (data - np.uint8(9)) > np.uint8(4)
+    edge = np.flatnonzero(inside[1:] != inside[:-1])
     starts, ends = edge[::2], edge[1::2]
-    if not len(starts):
-        none = np.zeros(0, dtype=np.int64)
-        return none.astype(np.uint64), none, none
-    letters = data[inside]
-    if lower:
-        letters = LOWER[letters]
-    lengths = ends - starts
-    offsets = np.concatenate(([0], np.cumsum(lengths)[:-1]))
-    place = np.arange(len(letters)) - np.repeat(offsets, lengths)
+    total = np.empty(len(starts), dtype=np.uint64)
+    cuts = np.unique(np.append(np.searchsorted(starts, np.arange(0, len(data), PIECE)), len(starts))).tolist()
     with np.errstate(over="ignore"):
-        total = np.add.reduceat(_BYTE[letters] * powers(int(lengths.max()) + 1)[place], offsets)
+        for i, j in zip(cuts[:-1], cuts[1:], strict=True):
+            low, n = int(starts[i]), int(ends[j - 1] - starts[i])
+            if n > len(_RISING):
+                _RISING, _FALLING = _powers(int(_STEP), 2 * n), _powers(pow(int(_STEP), -1, 1 << 64), 2 * n)
+            sums = np.take(_LETTERS, data[low : low + n], mode="clip")
+            sums *= _RISING[:n]
+            np.cumsum(sums, out=sums)
+            here = sums[ends[i:j] - (low + 1)]
+            total[i:j] = here
+            total[i + 1 : j] -= here[:-1]
+            total[i:j] *= _FALLING[starts[i:j] - low]
     return mix(total, 1), starts, ends
 
 
+def words_of(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+    """(hash, number of its text) of the words of many texts."""
+    raws = [encode(t) for t in texts]
+    hashes, starts, _ = words(b"\n".join(raws))
+    ends = np.cumsum([len(r) + 1 for r in raws]) if raws else np.zeros(0, np.int64)
+    return hashes, np.searchsorted(ends, starts, side="right")
+
+
 def shingles(word_hashes: np.ndarray, size: int) -> np.ndarray:
     """Hash of each run of `size` words, in order; the whole sequence as one if it is shorter."""
     n = len(word_hashes)

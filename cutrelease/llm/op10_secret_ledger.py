@@ -12,13 +12,12 @@ from __future__ import annotations
 
 import hashlib
 import re
-import uuid
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .base import map_texts, read_table, text_or_empty
+from .base import map_texts, read_table, shared_folder, text_or_empty
 
 RULE_VERSION = 1
 
@@ -119,16 +118,6 @@ class BlobLedger:
         return blobs(paths).join(self.seen().dropDuplicates(["blob_id"]).drop("rule_version"), "blob_id", "left")
 
 
-def shared_folder(spark: SparkSession, name: str) -> str:
-    """A new folder below the one that the cluster shares."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
-    if base is None:
-        import tempfile
-
-        base = tempfile.mkdtemp(prefix="shared-")
-    return f"{base}/{name}-{uuid.uuid4().hex}"
-
-
 def op10_secret_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
     ledger = BlobLedger(spark, shared_folder(spark, "ledger"))

@@ -9,10 +9,13 @@ word bounds the symmetric difference from below, which drops most of the rest. W
 full word sets decide, in blocks, as products of 0/1 matrices. No pair is a row: a task gives each class's earliest
 similar line, and links that connect what it has compared.
 
-Order of rarity: the count of a word's bucket among 2^17, then its hash; any fixed order gives the same result, so the
-buckets bound the broadcast without touching exactness. Lines without words stay. Lines of up to three words can only
-be similar when equal. Null texts have no lines and stay null. Rows of null doc_id count as the last documents. Of
-repeated doc_ids, lines at the same place are one line.
+Order of rarity: the rank of a word's bucket among 2^17 by its count, then its hash; any fixed order gives the same
+result, so the buckets bound the broadcast without touching exactness.
+
+A document is what its doc_id and text say: rows of one doc_id but other texts are other documents, in the order of a
+hash of their texts, and a row that repeats both is the same document, whose lines go or stay in each. Rows of null
+doc_id count as the last documents. Lines without words stay. Lines of up to three words can only be similar when
+equal. Null texts have no lines and stay null. The stage drops a document that has lost all its words.
 """
 
 from __future__ import annotations
@@ -23,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import hashing as H
-from .base import MemberFilter, map_groups, map_texts, read_table
+from .base import MemberFilter, checkpointed, join_hot, map_groups, map_texts, read_table, written
 from .graph import components
 from .op6_super_minhash import in_blocks
 
@@ -32,46 +35,39 @@ BUCKETS = 1 << 17
 #: Postings of a word that meet at once; longer lists are cut in blocks that meet in pairs.
 POSTINGS = 512
 SET_BLOCK, SET_BLOCK_WORDS = 384, 1 << 20
-#: Postings that a task compares in one go, unless a longer list asks for more.
-TOGETHER = 60_000
-MOST_WIDTH = 32
-LAST_ID = (1 << 63) - 1
+#: Postings that a task holds in one go, unless the lists of a bucket ask for more, and pairs that it compares; it packs
+#: as many postings before it deals them.
+TOGETHER, PAIRS = 1 << 18, 1 << 19
+MOST_WIDTH, MOST_TASKS = 32, 20_000
 
 
 class Lines:
     """Words of all lines of some texts: one entry for each different word of a line with words."""
 
-    def __init__(self, texts: list[str | None]):
+    def __init__(self, texts: list[str | None], ranks: np.ndarray | None = None):
+        """Words of a line are in the order of their buckets' ranks, then of their hashes; of hashes alone without."""
         raws = [H.encode(t) for t in texts]
         joined = b"\n".join(raws)
-        data = np.frombuffer(joined, dtype=np.uint8)
-        feeds = np.flatnonzero(data == 10)
+        feeds = np.flatnonzero(np.frombuffer(joined, dtype=np.uint8) == 10)
         lines_of = np.array([r.count(b"\n") + 1 for r in raws], dtype=np.int64)
-        first = np.concatenate(([0], np.cumsum(lines_of)[:-1])).astype(np.int64) if len(raws) else np.zeros(0, np.int64)
+        first = np.cumsum(lines_of) - lines_of
         hashes, starts, _ = H.words(joined)
-        line = np.searchsorted(feeds, starts)
-        unique, inverse = np.unique(hashes, return_inverse=True)
-        self.unique, self._line, self._inverse = unique, line, inverse
+        words_of = np.diff(np.concatenate(([0], np.searchsorted(starts, feeds), [len(starts)])))
+        line = np.repeat(np.arange(len(words_of)), words_of)
         self.text_of = np.repeat(np.arange(len(raws)), lines_of)
         self.number_of = np.arange(len(self.text_of)) - np.repeat(first, lines_of)
-        self.null = [t is None for t in texts]
-
-    def ordered(self, rarity: np.ndarray | None = None) -> None:
-        """Words of each line in the order of rarity, then hash; by hash alone without rarity."""
-        if rarity is None:
-            rank = np.arange(len(self.unique), dtype=np.int64)
-        else:
-            order = np.lexsort((self.unique, rarity[bucket(self.unique)]))
-            rank = np.empty(len(order), dtype=np.int64)
-            rank[order] = np.arange(len(order))
-        width = max(1, len(self.unique))
-        key = self._line * width + rank[self._inverse]
-        key.sort()
-        key = key[np.concatenate(([True], key[1:] != key[:-1]))] if len(key) else key
-        at = np.empty(width, dtype=np.int64)
-        at[rank] = np.arange(len(rank))
-        self.words = self.unique[at[key % width]] if len(key) else self.unique
-        line = key // width
+        rank = np.zeros(len(hashes), np.int64) if ranks is None else ranks[bucket(hashes)]
+        key = (line.astype(np.uint64) << np.uint64(41)) | (rank.astype(np.uint64) << np.uint64(24)) | (hashes >> np.uint64(40))
+        order = np.argsort(key)
+        hashes_, key = hashes[order], key[order]
+        tied = key[1:] == key[:-1]
+        same = tied & (hashes_[1:] == hashes_[:-1])
+        if len(words_of) >= 1 << 23 or (tied != same).any():  # what the key cuts off decides
+            order = np.lexsort((hashes, rank, line))
+            hashes_ = hashes[order]
+            same = (hashes_[1:] == hashes_[:-1]) & (line[order[1:]] == line[order[:-1]])
+        keep = np.concatenate(([True], ~same)) if len(order) else np.zeros(0, bool)
+        self.words, line = hashes_[keep], line[order][keep]
         self.starts = np.flatnonzero(np.concatenate(([True], line[1:] != line[:-1]))) if len(line) else np.zeros(0, np.int64)
         self.lines = line[self.starts]
         self.sizes = np.diff(np.concatenate((self.starts, [len(line)])))
@@ -97,8 +93,12 @@ def sketch_width(sizes: np.ndarray) -> np.ndarray:
     return np.minimum(1 << np.ceil(np.log2(np.maximum(np.asarray(sizes), 64) / 64)).astype(np.int64), MOST_WIDTH)
 
 
-def as_lists(values: np.ndarray, lengths: np.ndarray) -> pa.Array:
-    return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(lengths))).astype(np.int32)), pa.array(values))
+def as_lists(values: np.ndarray, lengths: np.ndarray, some: np.ndarray) -> pa.Array:
+    """Lists of the given lengths where `some` says so, else null."""
+    every = np.zeros(len(some), dtype=np.int64)
+    every[some] = lengths
+    ends = pa.array(np.concatenate(([0], np.cumsum(every))).astype(np.int32))
+    return pa.ListArray.from_arrays(ends, pa.array(values), mask=pa.array(~some))
 
 
 def brief(words: np.ndarray) -> np.ndarray:
@@ -110,8 +110,8 @@ def bucket(hashes: np.ndarray) -> np.ndarray:
     return (H.mix(hashes, 25) & np.uint64(BUCKETS - 1)).astype(np.int64)
 
 
-def bucket_counts(docs: DataFrame) -> np.ndarray:
-    """Occurrences of the words of each bucket, over all documents."""
+def bucket_ranks(docs: DataFrame) -> np.ndarray:
+    """Place of each bucket by the occurrences of its words over all documents, the rarest first."""
 
     def count(batches):
         total = np.zeros(BUCKETS, dtype=np.int64)
@@ -125,7 +125,9 @@ def bucket_counts(docs: DataFrame) -> np.ndarray:
     rows = docs.select("text").mapInArrow(count, "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toArrow()
     counts = np.zeros(BUCKETS, dtype=np.int64)
     counts[rows.column("bucket").to_numpy()] = rows.column("n").to_numpy()
-    return counts
+    ranks = np.empty(BUCKETS, dtype=np.int32)
+    ranks[np.argsort(counts, kind="stable")] = np.arange(BUCKETS, dtype=np.int32)
+    return ranks
 
 
 def needed(size):
@@ -137,28 +139,42 @@ def prefix_length(size):
     return size - -(-NUMERATOR * size // DENOMINATOR) + 1
 
 
-def line_classes(docs: DataFrame, rarity) -> DataFrame:
-    """One row for each class: name, first line, number of words, sketch, prefix words."""
+LINE = "name_a long, name_b long, doc_id long, text_key long, line int, n int, sketch array<long>, prefix array<int>"
+
+
+def keyed(docs: DataFrame) -> DataFrame:
+    return docs.select("doc_id", "text", F.xxhash64("text").alias("text_key"))
+
+
+def place():
+    """What orders lines: their document's doc_id, nulls last, its text and the line's number."""
+    return F.struct(F.col("doc_id").isNull().alias("late"), F.coalesce("doc_id", F.lit(0)).alias("doc_id"), "text_key", "line")
+
+
+def lines_of(docs: DataFrame, ranks) -> DataFrame:
+    """One row for each line with words: name of its set of words, place, and their number; of those of one name in a
+    batch, one has the sketch and the prefix words too."""
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
-            lines = Lines(batch.column("text").to_pylist())
-            lines.ordered(rarity.value)
-            # of the lines of a class in this batch the first is enough
-            ids = batch.column("doc_id").fill_null(LAST_ID).to_numpy(zero_copy_only=False)[lines.text_of[lines.lines]]
-            order = np.lexsort((lines.number_of[lines.lines], ids, lines.name_b, lines.name_a))
+            lines = Lines(batch.column("text").to_pylist(), ranks.value)
+            order = np.lexsort((lines.name_b, lines.name_a))
             a, b = lines.name_a[order], lines.name_b[order]
-            order = order[np.concatenate(([True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])))] if len(order) else order
-            sizes = lines.sizes[order]
+            once = np.zeros(len(order), dtype=bool)
+            once[order[np.concatenate(([True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])))] if len(order) else order] = True
+            some, sizes = np.flatnonzero(once), lines.sizes[once]
             taken = np.where(sizes > 3, prefix_length(sizes), 0)
-            places = np.repeat(lines.starts[order], taken) + (np.arange(taken.sum()) - np.repeat(np.cumsum(taken) - taken, taken))
-            bits, widths = lines.sketches(order)
-            return {"name_a": H.signed(lines.name_a[order]), "name_b": H.signed(lines.name_b[order]), "doc_id": ids[order], "line": lines.number_of[lines.lines][order], "n": sizes, "sketch": as_lists(H.signed(bits), widths), "prefix": as_lists(brief(lines.words[places]), taken)}
+            places = np.repeat(lines.starts[some], taken) + (np.arange(taken.sum()) - np.repeat(np.cumsum(taken) - taken, taken))
+            bits, widths = lines.sketches(some)
+            text = pa.array(lines.text_of[lines.lines])
+            return {
+                "name_a": H.signed(lines.name_a), "name_b": H.signed(lines.name_b), "doc_id": batch.column("doc_id").take(text), "text_key": batch.column("text_key").take(text),
+                "line": lines.number_of[lines.lines], "n": lines.sizes, "sketch": as_lists(H.signed(bits), widths, once), "prefix": as_lists(brief(lines.words[places]), taken, once),
+            }
 
         return work
 
-    rows = map_texts(docs, ["doc_id", "text"], "name_a long, name_b long, doc_id long, line long, n int, sketch array<long>, prefix array<int>", make)
-    return rows.groupBy("name_a", "name_b").agg(F.min(F.struct("doc_id", "line")).alias("first"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.first("prefix").alias("prefix"))
+    return map_texts(keyed(docs), ["doc_id", "text", "text_key"], LINE, make)
 
 
 def spread(pairs_a: np.ndarray, pairs_b: np.ndarray, count: int) -> np.ndarray:
@@ -176,22 +192,25 @@ def spread(pairs_a: np.ndarray, pairs_b: np.ndarray, count: int) -> np.ndarray:
 
 
 class Postings:
-    """Rows of lists: name of a class, its words, the place of the list's word in its prefix, its sketch."""
+    """Rows of lists: name of a class, its number of words, the place of the list's word in its prefix, its sketch."""
 
-    def __init__(self, batch: pa.RecordBatch):
-        self.name = batch.column("name").to_numpy()
-        n_at = batch.column("n_at").to_numpy()
-        self.n, self.at = n_at // 4096, n_at % 4096
+    def __init__(self, name: np.ndarray, n_at: np.ndarray, bits: np.ndarray, width: np.ndarray):
+        self.name, self.n, self.at, self.bits, self.width = name, n_at // 4096, n_at % 4096, bits, width
+        self.first = np.cumsum(width) - width
+
+    @classmethod
+    def of(cls, batch: pa.RecordBatch) -> Postings:
         lists = batch.column("sketch")
-        self.bits = lists.flatten().to_numpy().view(np.uint64)
-        self.first = lists.offsets.to_numpy()[:-1].astype(np.int64) - lists.offsets[0].as_py()
-        self.width = np.diff(lists.offsets.to_numpy()).astype(np.int64)
+        return cls(batch.column("name").to_numpy(), batch.column("n_at").to_numpy(), lists.flatten().to_numpy().view(np.uint64), np.diff(lists.offsets.to_numpy()).astype(np.int64))
+
+    def alike(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """The length bound."""
+        return NUMERATOR * np.maximum(self.n[a], self.n[b]) <= DENOMINATOR * np.minimum(self.n[a], self.n[b])
 
     def able(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        """Length and position bounds."""
+        """The position bound."""
         n_a, n_b, at_a, at_b = self.n[a], self.n[b], self.at[a], self.at[b]
-        fits = NUMERATOR * np.maximum(n_a, n_b) <= DENOMINATOR * np.minimum(n_a, n_b)
-        return fits & (np.minimum(n_a - at_a, n_b - at_b) + np.minimum(at_a, at_b) >= needed(n_a + n_b))
+        return np.minimum(n_a - at_a, n_b - at_b) + np.minimum(at_a, at_b) >= needed(n_a + n_b)
 
     def differ(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """Bits in which the sketches differ, at most the words in which the lines do. The wider of two is folded."""
@@ -207,11 +226,13 @@ class Postings:
                 out[part] = np.bitwise_count(x ^ y).sum(1)
         return out
 
-    def linked(self, a: np.ndarray, b: np.ndarray) -> list[tuple[int, int]]:
-        """Links between names that connect the pairs of rows that the bounds leave."""
+    def close(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """Of pairs of rows, those that the sketches leave."""
         n = self.n[a] + self.n[b]
-        good = self.differ(a, b) <= n - 2 * needed(n)
-        a, b = a[good], b[good]
+        return self.differ(a, b) <= n - 2 * needed(n)
+
+    def linked(self, a: np.ndarray, b: np.ndarray) -> list[tuple[int, int]]:
+        """Links between names that connect the given pairs of rows."""
         if not len(a):
             return []
         label = spread(a, b, len(self.name))
@@ -221,90 +242,159 @@ class Postings:
 
 def meet(batch: pa.RecordBatch) -> list[tuple]:
     """Links among postings of two blocks of one word's list."""
-    rows = Postings(batch)
+    rows = Postings.of(batch)
     lines = np.arange(len(rows.name))
     a, b = (np.repeat(lines, len(lines)), np.tile(lines, len(lines)))
     some = np.flatnonzero(a < b)
-    some = some[rows.able(a[some], b[some])]
+    a, b = a[some], b[some]
+    some = rows.alike(a, b) & rows.able(a, b)
+    a, b = a[some], b[some]
+    some = rows.close(a, b)
     return rows.linked(a[some], b[some])
 
 
-def candidate_links(classes: DataFrame) -> DataFrame:
-    """a, b: links between classes that the bounds leave, as few as connect each list of postings; and, with a = -1,
-    the postings of long lists as they are (b is the class).
+MET = "a long, b long, word int, n_at long, sketch array<long>"
+
 
-    Lists pass as runs of sorted rows; all short lists of an Arrow batch are compared at once, by their distance."""
-    postings = classes.select(F.posexplode("prefix").alias("at", "word"), F.col("name_a").alias("name"), "n", "sketch")
-    dealt = postings.select("word", "name", (F.col("n").cast("long") * 4096 + F.least("at", F.lit(4095))).alias("n_at"), "sketch")
+def dealt(classes: DataFrame, buckets: int) -> DataFrame:
+    """bucket, rows: postings of the classes' prefix words, packed by the hash of the word. Many go in one row."""
 
     def run(batches):
-        held, long_word = None, None
-        for batch in gathered(batches):
-            if held is not None:
-                batch = pa.Table.from_batches([held, batch]).combine_chunks().to_batches()[0]
-                held = None
-            word = batch.column("word").to_numpy()
-            start = int(np.searchsorted(word, long_word, side="right")) if long_word is not None and word[0] == long_word else 0
-            yield passed(batch.slice(0, start))
-            last = int(np.searchsorted(word, word[-1]))
-            if last >= start and len(word) - last > 4 * POSTINGS:  # a long list needs no more company
-                yield passed(batch.slice(last))
-                long_word = word[-1]
-            elif last >= start:
-                held = batch.slice(last)
-            yield from compared(batch.slice(start, max(0, last - start)))
-        if held is not None:
-            yield from compared(held)
-
-    def gathered(batches):
-        some, rows = [], 0
+        held, rows = [], 0
         for batch in batches:
-            some.append(batch)
-            rows += batch.num_rows
+            held.append(batch)
+            rows += len(batch.column("prefix").flatten())
             if rows >= TOGETHER:
-                yield pa.Table.from_batches(some).combine_chunks().to_batches()[0]
-                some, rows = [], 0
-        if rows:
-            yield pa.Table.from_batches(some).combine_chunks().to_batches()[0]
-
-    def passed(rows):
-        return pa.RecordBatch.from_arrays([pa.array(np.full(rows.num_rows, -1)), rows.column("name"), rows.column("word"), rows.column("n_at"), rows.column("sketch")], names=["a", "b", "word", "n_at", "sketch"])
+                yield packed(held)
+                held, rows = [], 0
+        if held:
+            yield packed(held)
+
+    def packed(held):
+        batch = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+        prefix, sketch = batch.column("prefix"), batch.column("sketch")
+        count, width = (np.diff(x.offsets.to_numpy()).astype(np.int64) for x in (prefix, sketch))
+        bits, first = sketch.flatten().to_numpy(), np.cumsum(width) - width
+        word, line = prefix.flatten().to_numpy(), np.repeat(np.arange(len(count)), count)
+        at = np.arange(len(word)) - np.repeat(np.cumsum(count) - count, count)
+        n_at = batch.column("n").to_numpy().astype(np.int64)[line] * 4096 + np.minimum(at, 4095)
+        name, kind = batch.column("name_a").to_numpy()[line], width[line]
+        bucket_of = (H.mix(word.astype(np.int64).view(np.uint64), 27) % np.uint64(buckets)).astype(np.int64)
+        # postings of one bucket and sketch width are one blob of whole 64-bit columns
+        kinds = bucket_of * (MOST_WIDTH + 1) + kind
+        order = np.argsort(kinds, kind="stable")
+        cuts = np.flatnonzero(np.concatenate(([True], np.diff(kinds[order]) != 0))).tolist() if len(order) else []
+        out, at_bucket = [], []
+        for i, j in zip(cuts, [*cuts[1:], len(order)], strict=True):
+            some = order[i:j]
+            w = int(kind[some[0]])
+            out.append(np.column_stack((word[some], name[some], n_at[some], bits[first[line[some]][:, None] + np.arange(w)])).tobytes())
+            at_bucket.append(int(bucket_of[some[0]]) * (MOST_WIDTH + 1) + w)
+        return pa.RecordBatch.from_arrays([pa.array(at_bucket, pa.int64()), pa.array(out, pa.binary())], names=["kind", "rows"])
+
+    blobs = classes.select("name_a", "n", "sketch", "prefix").mapInArrow(run, "kind long, rows binary")
+    return blobs.select(F.floor(F.col("kind") / (MOST_WIDTH + 1)).alias("bucket"), (F.col("kind") % (MOST_WIDTH + 1)).alias("width"), "rows")
+
+
+class Held:
+    """Postings of one bucket, gathered."""
+
+    def __init__(self):
+        self.parts, self.rows = [], 0
+
+    def add(self, width: int, raw: pa.Buffer) -> None:
+        table = np.frombuffer(raw, dtype=np.int64).reshape(-1, 3 + width)
+        self.parts.append(table)
+        self.rows += len(table)
+
+    def joined(self):
+        """(word, name, n_at, bits, width), by word and then by number of words."""
+        head = np.concatenate([p[:, :3] for p in self.parts])
+        width = np.concatenate([np.full(len(p), p.shape[1] - 3) for p in self.parts])
+        bits, first = np.concatenate([p[:, 3:].ravel() for p in self.parts]).view(np.uint64), np.cumsum(width) - width
+        order = np.lexsort((head[:, 2], head[:, 0]))
+        width_ = width[order]
+        places = np.repeat(first[order], width_) + (np.arange(len(bits)) - np.repeat(np.cumsum(width_) - width_, width_))
+        return head[order, 0], head[order, 1], head[order, 2], bits[places], width_
+
+
+def candidate_links(classes: DataFrame, buckets: int) -> DataFrame:
+    """a, b: links between classes that the bounds leave, as few as connect each list of postings; and, with a = -1,
+    the postings of long lists as they are (b is the class)."""
 
-    def compared(batch):
-        if not batch.num_rows:
+    def run(batches):
+        held, now, long = Held(), None, np.zeros(0, np.int64)
+        for batch in batches:
+            for bucket_, width, raw in zip(*(c.to_pylist() for c in batch.columns[:2]), batch.column("rows"), strict=True):
+                if bucket_ != now:
+                    yield from closed(held, long)
+                    held, now, long = Held(), bucket_, np.zeros(0, np.int64)
+                    least = TOGETHER * 4
+                held.add(width, raw.as_buffer())
+                if held.rows > least:  # long lists pass on, so that what is held stays bounded
+                    word, name, n_at, bits, sizes = held.joined()
+                    values, counts = np.unique(word, return_counts=True)
+                    long = np.union1d(long, values[counts > 4 * POSTINGS])
+                    yield passed(word, name, n_at, bits, sizes, gone := np.isin(word, long))
+                    held = Held()
+                    left = ~gone
+                    wide = np.repeat(left, sizes)
+                    restored(held, word[left], name[left], n_at[left], bits[wide], sizes[left])
+                    least = max(least, 2 * held.rows)
+        yield from closed(held, long)
+
+    def restored(held, word, name, n_at, bits, sizes):
+        first = np.cumsum(sizes) - sizes
+        for w in np.unique(sizes).tolist():
+            some = np.flatnonzero(sizes == w)
+            held.parts.append(np.column_stack((word[some], name[some], n_at[some], bits[first[some][:, None] + np.arange(w)].view(np.int64))))
+            held.rows += len(some)
+
+    def passed(word, name, n_at, bits, sizes, some):
+        lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(sizes[some]))).astype(np.int32)), pa.array(bits[np.repeat(some, sizes)].view(np.int64)))
+        return pa.RecordBatch.from_arrays([pa.array(np.full(int(some.sum()), -1)), pa.array(name[some]), pa.array(word[some].astype(np.int32)), pa.array(n_at[some]), lists], names=["a", "b", "word", "n_at", "sketch"])
+
+    def closed(held, long):
+        if not held.rows:
             return
-        word = batch.column("word").to_numpy()
+        word, name, n_at, bits, sizes = held.joined()
         starts = np.flatnonzero(np.concatenate(([True], word[1:] != word[:-1])))
         size = np.diff(np.concatenate((starts, [len(word)])))
-        size = np.repeat(size, size)
-        rows = Postings(batch)
-        left, found_a, found_b, distance = np.flatnonzero((size <= POSTINGS) & (size > 1)), [], [], 1
-        while len(left):
+        often = np.repeat(size, size) > POSTINGS
+        often |= np.isin(word, long)
+        rows = Postings(name, n_at, bits, sizes)
+        # lists are in the order of lengths: once too long, all that follow are
+        left, found, met, pairs, distance = np.flatnonzero(~often), [np.zeros((2, 0), np.int64)], [], 0, 1
+        while len(left) or met:
             left = left[left + distance < len(word)]
             left = left[word[left] == word[left + distance]]
+            left = left[rows.alike(left, left + distance)]
             fits = left[rows.able(left, left + distance)]
-            found_a.append(fits)
-            found_b.append(fits + distance)
-            distance += 1
-        if found_a:
-            links = rows.linked(np.concatenate(found_a), np.concatenate(found_b))
-            n = len(links)
-            a, b = (pa.array([x[k] for x in links], pa.int64()) for k in (0, 1))
-            yield pa.RecordBatch.from_arrays([a, b, pa.nulls(n, pa.int32()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.list_(pa.int64()))], names=["a", "b", "word", "n_at", "sketch"])
-        if (size > POSTINGS).any():
-            yield passed(batch.filter(pa.array(size > POSTINGS)))
-
-    return dealt.repartition("word").sortWithinPartitions("word").mapInArrow(run, "a long, b long, word int, n_at long, sketch array<long>")
+            met.append(np.stack((fits, fits + distance)))
+            pairs, distance = pairs + len(fits), distance + 1
+            if pairs > PAIRS or not len(left):
+                both = np.concatenate(met, axis=1)
+                found.append(both[:, rows.close(*both)])
+                met, pairs = [], 0
+        links = rows.linked(*np.concatenate(found, axis=1))
+        n = len(links)
+        a, b = (pa.array([x[k] for x in links], pa.int64()) for k in (0, 1))
+        yield pa.RecordBatch.from_arrays([a, b, pa.nulls(n, pa.int32()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.list_(pa.int64()))], names=["a", "b", "word", "n_at", "sketch"])
+        if often.any():
+            yield passed(word, name, n_at, bits, sizes, often)
+
+    return dealt(classes, buckets).repartition(min(buckets, MOST_TASKS), "bucket").sortWithinPartitions("bucket").mapInArrow(run, MET)
 
 
 def removals(docs: DataFrame) -> DataFrame:
-    """doc_id, line (from 0) of each line that has an earlier similar one."""
-    from .base import checkpointed
-
+    """late, doc_id, text_key and removed (lines from 0, ascending) of documents with a line that has an earlier similar
+    one."""
     sc = docs.sparkSession.sparkContext
-    rarity = sc.broadcast(bucket_counts(docs))
-    classes = checkpointed(line_classes(docs, rarity))
-    met = checkpointed(candidate_links(classes))
+    lines = written(lines_of(docs, sc.broadcast(bucket_ranks(docs))), "lines")
+    named = lines.groupBy("name_a", "name_b").agg(F.min(place()).alias("first"), F.first("n").alias("n"), F.count(F.lit(1)).alias("lines"), F.first("sketch", True).alias("sketch"), F.first("prefix", True).alias("prefix"))
+    classes = written(named, "line-classes")
+    total = classes.agg(F.coalesce(F.sum(F.size("prefix")), F.lit(0)), F.coalesce(F.sum("lines"), F.lit(0))).first()
+    met = checkpointed(candidate_links(classes, max(1, -(-int(total[0]) // TOGETHER))))
     # words with long lists: their postings meet in blocks
     long = met.where("n_at is not null").select("word", F.col("b").alias("name"), "n_at", "sketch")
     lengths = long.groupBy("word").agg(F.count(F.lit(1)).alias("postings"))
@@ -319,12 +409,13 @@ def removals(docs: DataFrame) -> DataFrame:
     sets = word_sets(docs, members).groupBy("name_a", "name_b").agg(F.first("words").alias("set"))
     blocks = F.greatest(F.ceil(F.col("members") / SET_BLOCK), F.ceil(F.col("words") / SET_BLOCK_WORDS))
     met_sets = in_blocks(members.join(sets, ["name_a", "name_b"]), "group", "name_a", blocks)
-    earliest = map_groups(met_sets.select("part", "name_a", "name_b", "first.doc_id", "first.line", "set"), "part", "name_a long, name_b long, doc_id long, line long", earliest_similar)
-    earliest = earliest.groupBy("name_a", "name_b").agg(F.min(F.struct("doc_id", "line")).alias("other"))
-    decided = classes.select("name_a", "name_b", "first").join(earliest, ["name_a", "name_b"], "left")
-    decided = decided.select("name_a", "name_b", F.least("first", F.coalesce("other", "first")).alias("first"))
-    every = line_names(docs).join(decided, ["name_a", "name_b"])
-    return every.where(F.struct("doc_id", "line") > F.col("first")).select("doc_id", "line").distinct()
+    earliest = map_groups(met_sets.select("part", "name_a", "name_b", "first.*", "set"), "part", "name_a long, name_b long, late boolean, doc_id long, text_key long, line int", earliest_similar)
+    earliest = earliest.groupBy("name_a", "name_b").agg(F.min(F.struct("late", "doc_id", "text_key", "line")).alias("other"))
+    decided = classes.select("name_a", "name_b", "first", "lines").join(earliest, ["name_a", "name_b"], "left").where("lines > 1 or other is not null")
+    decided = decided.select("name_a", "name_b", F.least("first", F.coalesce("other", "first")).alias("first"), "lines")
+    every = join_hot(lines.select("name_a", "name_b", place().alias("place")), checkpointed(decided), ["name_a", "name_b"], F.col("lines"), int(total[1]))
+    gone = every.where(F.col("place") > F.col("first")).select("place.*")
+    return gone.groupBy("late", "doc_id", "text_key").agg(F.array_sort(F.collect_set("line")).alias("removed"))
 
 
 def earliest_similar(batch: pa.RecordBatch) -> list[tuple]:
@@ -332,7 +423,7 @@ def earliest_similar(batch: pa.RecordBatch) -> list[tuple]:
     from .op6_super_minhash import similar
 
     keys = list(zip(batch.column("name_a").to_pylist(), batch.column("name_b").to_pylist(), strict=True))
-    places = list(zip(batch.column("doc_id").to_pylist(), batch.column("line").to_pylist(), strict=True))
+    places = list(zip(*(batch.column(c).to_pylist() for c in ("late", "doc_id", "text_key", "line")), strict=True))
     order = sorted(range(len(keys)), key=lambda i: places[i])
     linked = similar([np.frombuffer(b, dtype=np.uint64) for b in batch.column("set").to_pylist()], NUMERATOR, DENOMINATOR)[order][:, order]
     first = linked.argmax(0)
@@ -344,15 +435,13 @@ def word_sets(docs: DataFrame, members: DataFrame) -> DataFrame:
     """Full word sets of the members' lines, from the documents that hold the first ones; the filters let a few others
     pass."""
     sc = docs.sparkSession.sparkContext
-    holders = sc.broadcast(MemberFilter.of(members.select("first.doc_id")))
+    holders = sc.broadcast(MemberFilter.of(members.select("first.text_key")))
     wanted = sc.broadcast(MemberFilter.of(members.select("name_a")))
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
-            ids = batch.column("doc_id").fill_null(LAST_ID).to_numpy(zero_copy_only=False)
-            batch = batch.filter(pa.array(holders.value.may_hold(ids.view(np.uint64))))
+            batch = batch.filter(pa.array(holders.value.may_hold(batch.column("text_key").to_numpy().view(np.uint64))))
             lines = Lines(batch.column("text").to_pylist())
-            lines.ordered()
             some = np.flatnonzero(wanted.value.may_hold(lines.name_a))
             if len(some):
                 some = some[np.unique(np.stack((lines.name_a[some], lines.name_b[some])), axis=1, return_index=True)[1]]
@@ -361,47 +450,32 @@ def word_sets(docs: DataFrame, members: DataFrame) -> DataFrame:
 
         return work
 
-    return map_texts(docs, ["doc_id", "text"], "name_a long, name_b long, words binary", make)
-
-
-def line_names(docs: DataFrame) -> DataFrame:
-    """Class of every line with words."""
-
-    def make():
-        def work(batch: pa.RecordBatch) -> dict:
-            lines = Lines(batch.column("text").to_pylist())
-            lines.ordered()
-            ids = batch.column("doc_id").fill_null(LAST_ID).to_numpy(zero_copy_only=False)
-            return {"name_a": H.signed(lines.name_a), "name_b": H.signed(lines.name_b), "doc_id": ids[lines.text_of[lines.lines]], "line": lines.number_of[lines.lines]}
-
-        return work
-
-    return map_texts(docs, ["doc_id", "text"], "name_a long, name_b long, doc_id long, line long", make)
+    return map_texts(keyed(docs), ["text", "text_key"], "name_a long, name_b long, words binary", make)
 
 
-def removed_lines(docs: DataFrame) -> DataFrame:
-    """doc_id and its removed lines, ascending, for documents that lose any."""
-    gone = removals(docs).groupBy("doc_id").agg(F.array_sort(F.collect_list("line")).alias("removed"))
-    return gone.withColumn("doc_id", F.when(F.col("doc_id") < LAST_ID, F.col("doc_id")))
+def with_removed(docs: DataFrame) -> DataFrame:
+    """The rows with `__removed`, the lines that go, null where none does."""
+    gone = removals(docs).withColumnsRenamed({"late": "__late", "doc_id": "__id", "text_key": "__key", "removed": "__removed"})
+    same = (F.col("doc_id").isNull() == F.col("__late")) & (F.coalesce("doc_id", F.lit(0)) == F.col("__id")) & (F.xxhash64("text") == F.col("__key"))
+    return docs.join(gone, same, "left").drop("__late", "__id", "__key")
 
 
 def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """doc_id, n_lines, n_removed and the numbers of the lines removed."""
-    docs = read_table(spark, sf_dir, "documents")
+    docs = with_removed(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
     lines = F.coalesce(F.length("text") - F.length(F.replace("text", F.lit("\n"), F.lit(""))) + 1, F.lit(0)).cast("long")
-    gone = removed_lines(docs).withColumnRenamed("doc_id", "__id")
-    joined = docs.select("doc_id", lines.alias("n_lines")).join(gone, F.col("doc_id").eqNullSafe(F.col("__id")), "left")
-    return joined.select("doc_id", "n_lines", F.coalesce(F.size("removed"), F.lit(0)).cast("long").alias("n_removed"), F.coalesce(F.array_join(F.col("removed").cast("array<string>"), ","), F.lit("")).alias("removed"))
+    gone = F.coalesce("__removed", F.array().cast("array<int>"))
+    return docs.select("doc_id", lines.alias("n_lines"), F.size(gone).cast("long").alias("n_removed"), F.array_join(gone.cast("array<string>"), ",").alias("removed"))
 
 
 def stage_line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents without their removed lines; n_chars follows the text."""
-    gone = removed_lines(docs).withColumnsRenamed({"doc_id": "__id", "removed": "__removed"})
-    joined = docs.join(gone, F.col("doc_id").eqNullSafe(F.col("__id")), "left")
+    """All documents without their removed lines, but for those that lose all their words; n_chars follows the text."""
+    joined = with_removed(docs)
     parts = F.split("text", "\n", -1)
-    left = F.array_join(F.filter(F.transform(parts, lambda x, i: F.when(~F.array_contains("__removed", i.cast("long")), x)), lambda x: x.isNotNull()), "\n")
+    left = F.array_join(F.filter(F.transform(parts, lambda x, i: F.when(~F.array_contains("__removed", i.cast("int")), x)), lambda x: x.isNotNull()), "\n")
     text = F.when(F.col("__removed").isNull(), F.col("text")).otherwise(left)
     changed = {"text": text}
     if "n_chars" in docs.columns:
         changed["n_chars"] = F.when(F.col("__removed").isNull(), F.col("n_chars")).otherwise(F.length(left).cast("long"))
-    return joined.withColumns(changed).select(*docs.columns)
+    done = joined.withColumns(changed).where(F.col("__removed").isNull() | F.col("text").rlike(r"[^\x20\x09-\x0D]"))
+    return done.select(*docs.columns)

@@ -99,26 +99,31 @@ def test_components_of_chains_and_stars(spark):
     assert graph.components(spark.createDataFrame([], "a long, b long")).count() == 0
 
 
-def removed(rows):
-    lines = sorted((LAST if i is None else i, k, frozenset(words(x))) for i, t in rows if t is not None for k, x in enumerate(t.split("\n")))
-    lines = sorted({(i, k, tuple(sorted(s))) for i, k, s in lines if s})
-    out = defaultdict(set)
-    for n, (i, k, s) in enumerate(lines):
-        for j, m, t in lines[:n]:
-            both = len(set(s) & set(t))
-            if (j, m) != (i, k) and 5 * both >= 4 * (len(s) + len(t) - both):
-                out[i].add(k)
-                break
-    return {i: sorted(k) for i, k in out.items()}
+def removed(rows, keys):
+    """Lines that go, of each different (doc_id, text); keys order the texts of one doc_id."""
+    docs = sorted({(i is None, i or 0, keys[t], i, t) for i, t in rows if t is not None}, key=lambda d: d[:3])
+    lines = [(i, t, k, frozenset(words(x))) for *_, i, t in docs for k, x in enumerate(t.split("\n"))]
+    lines = [line for line in lines if line[3]]
+    out = defaultdict(list)
+    for n, (i, text, k, s) in enumerate(lines):
+        if any(5 * len(s & t) >= 4 * len(s | t) for *_, t in lines[:n]):
+            out[i, text].append(k)
+    return dict(out)
 
 
-LAST = op8.LAST_ID
+def text_keys(spark, rows):
+    texts = spark.createDataFrame([(t,) for _, t in rows], "text string")
+    return {r["text"]: r["k"] for r in texts.selectExpr("text", "xxhash64(text) k").collect()}
 
 
-@pytest.mark.parametrize("postings", [512, 3])
-def test_lines_removed_with_short_and_long_lists(spark, monkeypatch, postings):
-    monkeypatch.setattr(op8, "POSTINGS", postings)
-    dice = random.Random(4)
+def removed_by(docs):
+    rows = op8.with_removed(docs).collect()
+    return {(r["doc_id"], r["text"]): list(r["__removed"]) for r in rows if r["__removed"] is not None}
+
+
+def some_lines(seed=4):
+    """Documents of lines that are near copies of a few, some of them under repeated and null ids."""
+    dice = random.Random(seed)
     base = [[f"w{dice.randrange(400)}" for _ in range(dice.choice([3, 5, 9, 14, 90, 150]))] for _ in range(12)]
     rows = []
     for i in range(25):
@@ -128,20 +133,42 @@ def test_lines_removed_with_short_and_long_lists(spark, monkeypatch, postings):
             for _ in range(dice.randrange(3)):
                 line[dice.randrange(len(line))] = f"v{dice.randrange(50)}"
             lines.append(" ".join(line))
-        rows.append((i, "\n".join(lines)))
-    got = {r["doc_id"]: list(r["removed"]) for r in op8.removed_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert got == removed(rows)
+        rows.append((dice.choice([i, i, 7, None]), "\n".join(lines)))
+    return rows
+
+
+@pytest.mark.parametrize(("postings", "together"), [(512, 1 << 19), (3, 1 << 19), (3, 16)])
+def test_lines_removed_with_short_and_long_lists(spark, monkeypatch, postings, together):
+    monkeypatch.setattr(op8, "POSTINGS", postings)
+    monkeypatch.setattr(op8, "TOGETHER", together)
+    rows = some_lines()
+    assert removed_by(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)) == removed(rows, text_keys(spark, rows))
+
+
+def test_lines_of_repeated_and_null_ids(spark):
+    """A line goes for an earlier similar one only, whatever ids the rows have."""
+    same, own = "a b c d e f g h i j", "unique unrelated line never seen before ok"
+    rows = [(1, same), (2, same), (2, own), (2, own), ((1 << 63) - 1, "k l m n o p"), (None, "k l m n o p\nq r"), (None, "s t u v w"), (None, "x y z\nq r")]
+    got = removed_by(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert got == removed(rows, text_keys(spark, rows)) and (2, own) not in got and got[None, "k l m n o p\nq r"][0] == 0
+    out = op8.stage_line_dedup(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()
+    left = sorted((r["doc_id"] or -1, r["text"]) for r in out)
+    assert (2, own) in left and (2, same) not in left and (-1, "s t u v w") in left and len(left) == 6
 
 
 def test_lines_of_edge_rows(spark, edge, nothing):
-    got = {r["doc_id"]: list(r["removed"]) for r in op8.removed_lines(edge).collect()}
-    want = removed(ROWS)
-    assert got == {None if i == LAST else i: k for i, k in want.items()}
-    assert op8.removed_lines(nothing).count() == 0
+    assert removed_by(edge) == removed(ROWS, text_keys(spark, ROWS))
+    assert op8.removals(nothing).count() == 0
     out = op8.stage_line_dedup(spark, edge, "")
-    assert out.columns == edge.columns and out.count() == len(ROWS)
     texts = {r["doc_id"]: r["text"] for r in out.collect()}
-    assert texts[1] is None and texts[11] == "a b c d e f g h i j" and texts[7] == "" and texts[8] == "one" and texts[9] == ""
+    # 7 repeats the passage of 5 and 9 the word of 8, so nothing is left of them
+    assert out.columns == edge.columns and 7 not in texts and 9 not in texts and texts[3] is not None
+    assert texts[1] is None and texts[11] == "a b c d e f g h i j" and texts[8] == "one"
+
+
+def test_lines_of_the_small_table_in_any_partitions(small, plain, spark):
+    want = removed(plain, text_keys(spark, plain))
+    assert removed_by(small) == want and removed_by(small.repartition(7)) == want
 
 
 def spans(rows, least):
