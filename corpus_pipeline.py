@@ -10,13 +10,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from cutrelease.llm.base import read_table
+from cutrelease.llm.base import read_table, shared_folder
 from cutrelease.llm.op4_quality_forest import stage_quality
 from cutrelease.llm.op5_decontamination import stage_decontamination
 from cutrelease.llm.op6_super_minhash import stage_near_duplicates
 from cutrelease.llm.op7_piece_codec import stage_encode
 from cutrelease.llm.op8_line_dedup import stage_line_dedup
-from cutrelease.llm.op10_secret_ledger import shared_folder
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
     ("quality", stage_quality),
