@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 _DICE = np.random.default_rng(7_0001)
 _BYTE = _DICE.integers(1, 1 << 63, 256, dtype=np.uint64) | np.uint64(1)
@@ -38,7 +40,7 @@ _RISING = _powers(int(_STEP), 2 * PIECE)
 _FALLING = _powers(pow(int(_STEP), -1, 1 << 64), 2 * PIECE)
 
 
-def words(raw: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def words(raw: bytes | pa.Buffer) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(hash, start, end) of the words of a text's bytes, A-Z lower-cased.
 
     Sums of letters times powers run along a piece of text; a word's own is the difference between its ends."""
@@ -67,12 +69,19 @@ def words(raw: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return mix(total, 1), starts, ends
 
 
-def words_of(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+def joined(texts: pa.Array | list[str | None]) -> tuple[pa.Buffer, np.ndarray]:
+    """Bytes of many texts, each followed by a line feed but the last, and the ends of the texts in them."""
+    texts = pc.fill_null(pa.array(texts, pa.string()) if isinstance(texts, list) else texts, "")
+    raw = pc.binary_join(pa.ListArray.from_arrays(pa.array([0, len(texts)], pa.int32()), texts), "\n")[0].as_buffer()
+    return raw, np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False).astype(np.int64) + 1) - 1
+
+
+def words_of(texts: pa.Array | list[str | None]) -> tuple[np.ndarray, np.ndarray]:
     """(hash, number of its text) of the words of many texts."""
-    raws = [encode(t) for t in texts]
-    hashes, starts, _ = words(b"\n".join(raws))
-    ends = np.cumsum([len(r) + 1 for r in raws]) if raws else np.zeros(0, np.int64)
-    return hashes, np.searchsorted(ends, starts, side="right")
+    raw, ends = joined(texts)
+    hashes, starts, _ = words(raw)
+    counts = np.diff(np.concatenate(([0], np.searchsorted(starts, ends))))
+    return hashes, np.repeat(np.arange(len(ends)), counts)
 
 
 def shingles(word_hashes: np.ndarray, size: int) -> np.ndarray:

@@ -26,8 +26,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import hashing as H
-from .base import MemberFilter, checkpointed, join_hot, map_groups, map_texts, read_table, written
-from .graph import components
+from .base import MemberFilter, bounded, checkpointed, join_hot, map_groups, map_texts, read_table, written
+from .graph import components, spread
 from .op6_super_minhash import in_blocks
 
 NUMERATOR, DENOMINATOR = 4, 5
@@ -44,18 +44,15 @@ MOST_WIDTH, MOST_TASKS = 32, 20_000
 class Lines:
     """Words of all lines of some texts: one entry for each different word of a line with words."""
 
-    def __init__(self, texts: list[str | None], ranks: np.ndarray | None = None):
+    def __init__(self, texts: pa.Array, ranks: np.ndarray | None = None):
         """Words of a line are in the order of their buckets' ranks, then of their hashes; of hashes alone without."""
-        raws = [H.encode(t) for t in texts]
-        joined = b"\n".join(raws)
-        feeds = np.flatnonzero(np.frombuffer(joined, dtype=np.uint8) == 10)
-        lines_of = np.array([r.count(b"\n") + 1 for r in raws], dtype=np.int64)
-        first = np.cumsum(lines_of) - lines_of
-        hashes, starts, _ = H.words(joined)
+        raw, ends = H.joined(texts)
+        feeds = np.flatnonzero(np.frombuffer(raw, dtype=np.uint8) == 10)
+        hashes, starts, _ = H.words(raw)
         words_of = np.diff(np.concatenate(([0], np.searchsorted(starts, feeds), [len(starts)])))
         line = np.repeat(np.arange(len(words_of)), words_of)
-        self.text_of = np.repeat(np.arange(len(raws)), lines_of)
-        self.number_of = np.arange(len(self.text_of)) - np.repeat(first, lines_of)
+        self.text_of = np.searchsorted(ends, np.append(feeds, len(raw)))
+        self.number_of = np.arange(len(self.text_of)) - np.searchsorted(self.text_of, self.text_of)
         rank = np.zeros(len(hashes), np.int64) if ranks is None else ranks[bucket(hashes)]
         key = (line.astype(np.uint64) << np.uint64(41)) | (rank.astype(np.uint64) << np.uint64(24)) | (hashes >> np.uint64(40))
         order = np.argsort(key)
@@ -93,12 +90,13 @@ def sketch_width(sizes: np.ndarray) -> np.ndarray:
     return np.minimum(1 << np.ceil(np.log2(np.maximum(np.asarray(sizes), 64) / 64)).astype(np.int64), MOST_WIDTH)
 
 
-def as_lists(values: np.ndarray, lengths: np.ndarray, some: np.ndarray) -> pa.Array:
-    """Lists of the given lengths where `some` says so, else null."""
-    every = np.zeros(len(some), dtype=np.int64)
-    every[some] = lengths
-    ends = pa.array(np.concatenate(([0], np.cumsum(every))).astype(np.int32))
-    return pa.ListArray.from_arrays(ends, pa.array(values), mask=pa.array(~some))
+def as_binary(halves: np.ndarray, lengths: np.ndarray, some: np.ndarray) -> pa.Array:
+    """Runs of the given numbers of 32-bit values where `some` says so, else null."""
+    every = np.zeros(len(some), dtype=np.int32)
+    every[some] = 4 * lengths
+    ends = np.concatenate(([0], np.cumsum(every))).astype(np.int32)
+    valid = pa.py_buffer(np.packbits(some, bitorder="little").tobytes())
+    return pa.Array.from_buffers(pa.binary(), len(some), [valid, pa.py_buffer(ends), pa.py_buffer(halves)])
 
 
 def brief(words: np.ndarray) -> np.ndarray:
@@ -116,9 +114,8 @@ def bucket_ranks(docs: DataFrame) -> np.ndarray:
     def count(batches):
         total = np.zeros(BUCKETS, dtype=np.int64)
         for batch in batches:
-            texts = batch.column(0).to_pylist()
-            for i in range(0, len(texts), 512):
-                total += np.bincount(bucket(H.words(b"\n".join(map(H.encode, texts[i : i + 512])))[0]), minlength=BUCKETS)
+            for part in bounded(batch, "text"):
+                total += np.bincount(bucket(H.words(H.joined(part.column(0))[0])[0]), minlength=BUCKETS)
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(total[some])], names=["bucket", "n"])
 
@@ -135,11 +132,12 @@ def needed(size):
     return -(-NUMERATOR * size // (NUMERATOR + DENOMINATOR))
 
 
-def prefix_length(size):
-    return size - -(-NUMERATOR * size // DENOMINATOR) + 1
+def prefix_length(size: np.ndarray) -> np.ndarray:
+    """Words that a similar line shares one of; none of lines that can only be similar when equal."""
+    return np.where(size > 3, size - -(-NUMERATOR * size // DENOMINATOR) + 1, 0)
 
 
-LINE = "name_a long, name_b long, doc_id long, text_key long, line int, n int, sketch array<long>, prefix array<int>"
+LINE = "name_a long, name_b long, doc_id long, text_key long, line int, n int, detail binary"
 
 
 def keyed(docs: DataFrame) -> DataFrame:
@@ -153,23 +151,29 @@ def place():
 
 def lines_of(docs: DataFrame, ranks) -> DataFrame:
     """One row for each line with words: name of its set of words, place, and their number; of those of one name in a
-    batch, one has the sketch and the prefix words too."""
+    batch, one has the detail too: the words of its sketch, 64 bits each, and then of its prefix, 32 bits each."""
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
-            lines = Lines(batch.column("text").to_pylist(), ranks.value)
+            lines = Lines(batch.column("text"), ranks.value)
             order = np.lexsort((lines.name_b, lines.name_a))
             a, b = lines.name_a[order], lines.name_b[order]
             once = np.zeros(len(order), dtype=bool)
             once[order[np.concatenate(([True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])))] if len(order) else order] = True
             some, sizes = np.flatnonzero(once), lines.sizes[once]
-            taken = np.where(sizes > 3, prefix_length(sizes), 0)
+            taken = prefix_length(sizes)
             places = np.repeat(lines.starts[some], taken) + (np.arange(taken.sum()) - np.repeat(np.cumsum(taken) - taken, taken))
             bits, widths = lines.sketches(some)
+            # 32-bit halves of the sketches and the prefixes, in turn
+            halves = np.empty(int(2 * widths.sum() + taken.sum()), dtype=np.int32)
+            length = 2 * widths + taken
+            of_bits = np.repeat(np.cumsum(length) - length, 2 * widths) + (np.arange(2 * len(bits)) - np.repeat(2 * (np.cumsum(widths) - widths), 2 * widths))
+            halves[of_bits] = bits.view(np.int32)
+            halves[np.repeat(np.cumsum(length) - taken, taken) + (np.arange(taken.sum()) - np.repeat(np.cumsum(taken) - taken, taken))] = brief(lines.words[places])
             text = pa.array(lines.text_of[lines.lines])
             return {
                 "name_a": H.signed(lines.name_a), "name_b": H.signed(lines.name_b), "doc_id": batch.column("doc_id").take(text), "text_key": batch.column("text_key").take(text),
-                "line": lines.number_of[lines.lines], "n": lines.sizes, "sketch": as_lists(H.signed(bits), widths, once), "prefix": as_lists(brief(lines.words[places]), taken, once),
+                "line": lines.number_of[lines.lines], "n": lines.sizes, "detail": as_binary(halves, length, once),
             }
 
         return work
@@ -177,20 +181,6 @@ def lines_of(docs: DataFrame, ranks) -> DataFrame:
     return map_texts(keyed(docs), ["doc_id", "text", "text_key"], LINE, make)
 
 
-def spread(pairs_a: np.ndarray, pairs_b: np.ndarray, count: int) -> np.ndarray:
-    """Least connected row of each row."""
-    label = np.arange(count)
-    while True:
-        least = np.minimum(label[pairs_a], label[pairs_b])
-        now = label.copy()
-        np.minimum.at(now, pairs_a, least)
-        np.minimum.at(now, pairs_b, least)
-        now = now[now]
-        if np.array_equal(now, label):
-            return label
-        label = now
-
-
 class Postings:
     """Rows of lists: name of a class, its number of words, the place of the list's word in its prefix, its sketch."""
 
@@ -263,7 +253,7 @@ def dealt(classes: DataFrame, buckets: int) -> DataFrame:
         held, rows = [], 0
         for batch in batches:
             held.append(batch)
-            rows += len(batch.column("prefix").flatten())
+            rows += int(prefix_length(batch.column("n").to_numpy()).sum())
             if rows >= TOGETHER:
                 yield packed(held)
                 held, rows = [], 0
@@ -272,12 +262,16 @@ def dealt(classes: DataFrame, buckets: int) -> DataFrame:
 
     def packed(held):
         batch = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
-        prefix, sketch = batch.column("prefix"), batch.column("sketch")
-        count, width = (np.diff(x.offsets.to_numpy()).astype(np.int64) for x in (prefix, sketch))
-        bits, first = sketch.flatten().to_numpy(), np.cumsum(width) - width
-        word, line = prefix.flatten().to_numpy(), np.repeat(np.arange(len(count)), count)
-        at = np.arange(len(word)) - np.repeat(np.cumsum(count) - count, count)
-        n_at = batch.column("n").to_numpy().astype(np.int64)[line] * 4096 + np.minimum(at, 4095)
+        n = batch.column("n").to_numpy().astype(np.int64)
+        count, width = prefix_length(n), sketch_width(n)
+        length = 2 * width + count
+        detail = batch.column("detail")
+        halves = np.frombuffer(detail.buffers()[2], dtype=np.int32)[np.frombuffer(detail.buffers()[1], dtype=np.int32)[detail.offset] // 4 :]
+        line = np.repeat(np.arange(len(count)), count)
+        at = np.arange(len(line)) - np.repeat(np.cumsum(count) - count, count)
+        first = np.cumsum(length) - length
+        word = halves[(first + 2 * width)[line] + at]
+        n_at = n[line] * 4096 + np.minimum(at, 4095)
         name, kind = batch.column("name_a").to_numpy()[line], width[line]
         bucket_of = (H.mix(word.astype(np.int64).view(np.uint64), 27) % np.uint64(buckets)).astype(np.int64)
         # postings of one bucket and sketch width are one blob of whole 64-bit columns
@@ -288,11 +282,12 @@ def dealt(classes: DataFrame, buckets: int) -> DataFrame:
         for i, j in zip(cuts, [*cuts[1:], len(order)], strict=True):
             some = order[i:j]
             w = int(kind[some[0]])
-            out.append(np.column_stack((word[some], name[some], n_at[some], bits[first[line[some]][:, None] + np.arange(w)])).tobytes())
+            bits = halves[first[line[some]][:, None] + np.arange(2 * w)].view(np.int64)
+            out.append(np.column_stack((word[some], name[some], n_at[some], bits)).tobytes())
             at_bucket.append(int(bucket_of[some[0]]) * (MOST_WIDTH + 1) + w)
         return pa.RecordBatch.from_arrays([pa.array(at_bucket, pa.int64()), pa.array(out, pa.binary())], names=["kind", "rows"])
 
-    blobs = classes.select("name_a", "n", "sketch", "prefix").mapInArrow(run, "kind long, rows binary")
+    blobs = classes.select("name_a", "n", "detail").mapInArrow(run, "kind long, rows binary")
     return blobs.select(F.floor(F.col("kind") / (MOST_WIDTH + 1)).alias("bucket"), (F.col("kind") % (MOST_WIDTH + 1)).alias("width"), "rows")
 
 
@@ -391,9 +386,10 @@ def removals(docs: DataFrame) -> DataFrame:
     one."""
     sc = docs.sparkSession.sparkContext
     lines = written(lines_of(docs, sc.broadcast(bucket_ranks(docs))), "lines")
-    named = lines.groupBy("name_a", "name_b").agg(F.min(place()).alias("first"), F.first("n").alias("n"), F.count(F.lit(1)).alias("lines"), F.first("sketch", True).alias("sketch"), F.first("prefix", True).alias("prefix"))
+    named = lines.groupBy("name_a", "name_b").agg(F.min(place()).alias("first"), F.first("n").alias("n"), F.count(F.lit(1)).alias("lines"), F.first("detail", True).alias("detail"))
     classes = written(named, "line-classes")
-    total = classes.agg(F.coalesce(F.sum(F.size("prefix")), F.lit(0)), F.coalesce(F.sum("lines"), F.lit(0))).first()
+    # a fifth of a line's words, and one more at most
+    total = classes.agg(F.coalesce(F.sum(F.floor(F.col("n") / 5) + 1), F.lit(0)), F.coalesce(F.sum("lines"), F.lit(0))).first()
     met = checkpointed(candidate_links(classes, max(1, -(-int(total[0]) // TOGETHER))))
     # words with long lists: their postings meet in blocks
     long = met.where("n_at is not null").select("word", F.col("b").alias("name"), "n_at", "sketch")
@@ -441,7 +437,7 @@ def word_sets(docs: DataFrame, members: DataFrame) -> DataFrame:
     def make():
         def work(batch: pa.RecordBatch) -> dict:
             batch = batch.filter(pa.array(holders.value.may_hold(batch.column("text_key").to_numpy().view(np.uint64))))
-            lines = Lines(batch.column("text").to_pylist())
+            lines = Lines(batch.column("text"))
             some = np.flatnonzero(wanted.value.may_hold(lines.name_a))
             if len(some):
                 some = some[np.unique(np.stack((lines.name_a[some], lines.name_b[some])), axis=1, return_index=True)[1]]
@@ -453,19 +449,22 @@ def word_sets(docs: DataFrame, members: DataFrame) -> DataFrame:
     return map_texts(keyed(docs), ["text", "text_key"], "name_a long, name_b long, words binary", make)
 
 
-def with_removed(docs: DataFrame) -> DataFrame:
-    """The rows with `__removed`, the lines that go, null where none does."""
-    gone = removals(docs).withColumnsRenamed({"late": "__late", "doc_id": "__id", "text_key": "__key", "removed": "__removed"})
-    same = (F.col("doc_id").isNull() == F.col("__late")) & (F.coalesce("doc_id", F.lit(0)) == F.col("__id")) & (F.xxhash64("text") == F.col("__key"))
-    return docs.join(gone, same, "left").drop("__late", "__id", "__key")
+def with_removed(docs: DataFrame, rows: DataFrame | None = None) -> DataFrame:
+    """The rows with `__removed`, the lines that go, null where none does. `rows` may have other columns than the
+    documents, if `__key` is the hash of the text."""
+    gone = removals(docs).withColumnsRenamed({"late": "__late", "doc_id": "__id", "text_key": "__text", "removed": "__removed"})
+    rows = docs.withColumn("__key", F.xxhash64("text")) if rows is None else rows
+    same = (F.col("doc_id").isNull() == F.col("__late")) & (F.coalesce("doc_id", F.lit(0)) == F.col("__id")) & (F.col("__key") == F.col("__text"))
+    return rows.join(gone, same, "left").drop("__late", "__id", "__key", "__text")
 
 
 def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """doc_id, n_lines, n_removed and the numbers of the lines removed."""
-    docs = with_removed(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
     lines = F.coalesce(F.length("text") - F.length(F.replace("text", F.lit("\n"), F.lit(""))) + 1, F.lit(0)).cast("long")
+    rows = with_removed(docs, docs.select("doc_id", lines.alias("n_lines"), F.xxhash64("text").alias("__key")))
     gone = F.coalesce("__removed", F.array().cast("array<int>"))
-    return docs.select("doc_id", lines.alias("n_lines"), F.size(gone).cast("long").alias("n_removed"), F.array_join(gone.cast("array<string>"), ",").alias("removed"))
+    return rows.select("doc_id", "n_lines", F.size(gone).cast("long").alias("n_removed"), F.array_join(gone.cast("array<string>"), ",").alias("removed"))
 
 
 def stage_line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
