@@ -183,7 +183,7 @@ def test_words_outside_the_vocabulary_score_as_themselves(spark, monkeypatch, kn
     common = " ".join(f"c{k}" for k in range(800))
     rows = [(k, f"{common} c1 c2") for k in range(9)] + [(10 + k, often) for k in range(8)] + [(20, once)]
     monkeypatch.setattr(op9, "KNOWN", known)
-    monkeypatch.setattr(op9, "MOST_CLASSES", 32)
+    monkeypatch.setattr(op9, "MOST_WIDTH", 10)
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     vocabulary, network = op9.fit(docs)
     more = spark.createDataFrame([(30, never), (31, f"{often} {often}")], docs.schema)
@@ -191,6 +191,78 @@ def test_words_outside_the_vocabulary_score_as_themselves(spark, monkeypatch, kn
     assert len(got) == 20 and got[10] - got[20] == pytest.approx(np.log(8)) and got[30] == pytest.approx(got[20])
 
 
+def test_scores_do_not_depend_on_partitions(spark, small, monkeypatch):
+    monkeypatch.setattr(op9, "SHARD_TOKENS", 20_000)
+    monkeypatch.setattr(op9, "BATCH", 1024)
+    docs = small.unionByName(small.limit(5)).unionByName(small.limit(3).selectExpr("cast(null as long) doc_id", "text", "lang", "source", "n_chars"))
+    found = []
+    for n in (1, 4, 7):
+        rows = op9.score_documents(docs, *op9.fit(docs.repartition(n))).collect()
+        found.append(sorted((r["doc_id"] or -1, r["n_tokens"], r["log_likelihood"]) for r in rows))
+    assert len(found[0]) == docs.count()
+    for other in found[1:]:
+        assert [r[:2] for r in other] == [r[:2] for r in found[0]]
+        np.testing.assert_allclose([r[2] for r in other], [r[2] for r in found[0]], rtol=1e-6)
+
+
+def test_scores_are_sums_down_the_tree(spark, small, plain):
+    """The score of every token again, one at a time, from the weights and the counts."""
+    docs = small.limit(40)
+    vocabulary, net = op9.fit(docs)
+    n, count = vocabulary.width, {}
+    for _, t in docs.select("doc_id", "text").collect():
+        for w in op9.tokens([t])[0].tolist():
+            count[w] = count.get(w, 0) + 1
+    ids = {w: int(vocabulary.ids(np.array([w], dtype=np.uint64))[0]) for w in count}
+    total = {}
+    for w, k in count.items():
+        total[ids[w]] = total.get(ids[w], 0) + k
+    assert [int(vocabulary.counts[k]) for k in total] == list(total.values())
+
+    def log_softmax(z, k):
+        z = z.astype(np.float64)
+        return z[k] - z.max() - np.log(np.exp(z - z.max()).sum())
+
+    for row in op9.score_documents(docs, vocabulary, net).limit(15).collect():
+        words = op9.tokens([dict(plain)[row["doc_id"]]])[0].tolist()
+        flat = [vocabulary.edge] * op9.SIDE + [ids[w] for w in words] + [vocabulary.edge] * op9.SIDE
+        score = 0.0
+        for i, w in enumerate(words):
+            near = [*flat[i : i + op9.SIDE], *flat[i + op9.SIDE + 1 : i + 2 * op9.SIDE + 1]]
+            state = np.append(np.tanh(sum(net.inner[k][x] for k, x in enumerate(near)) + net.hidden_bias), 1)
+            top, middle, low = ids[w] % n, ids[w] // n % n, ids[w] // n // n
+            score += sum(log_softmax(state @ net.weights[node], k) for node, k in ((0, top), (1 + top, middle), (1 + n + top * n + middle, low)))
+            if ids[w] >= vocabulary.own:
+                score += np.log(count[w] / total[ids[w]])
+        assert row["n_tokens"] == len(words) and row["log_likelihood"] == pytest.approx(score, rel=1e-5)
+
+
+def test_steps_go_up_the_slope():
+    """Weights move by the slope of the log-likelihood, found by differences."""
+    dice = np.random.default_rng(1)
+    net = op9.WindowNetwork(4, dice.integers(1, 50, 64))
+    around, target = [dice.integers(64, size=200) for _ in range(4)], dice.integers(64, size=200)
+    start = net.vector().astype(np.float64)
+    moved = op9.WindowNetwork(4).load(start)
+    moved.step(around, target, 1e-3)
+    change = moved.vector() - start
+
+    def value(vector):
+        other = op9.WindowNetwork(4).load(vector)
+        for name in other.NAMES:
+            setattr(other, name, getattr(other, name).astype(np.float64))
+        return other.step(around, target).sum()
+
+    sizes = [getattr(net, k).size for k in net.NAMES]
+    places = [*range(sizes[0], sizes[0] + sizes[1]), *(sizes[0] + sizes[1] + dice.integers((op9.DIMENSIONS + 1) * 4, size=20))]
+    for k in places:
+        up, down = start.copy(), start.copy()
+        up[k] += 1e-2
+        down[k] -= 1e-2
+        slope = (value(up) - value(down)) / 2e-2
+        assert change[k] == pytest.approx(1e-3 * slope / 200, rel=0.03, abs=2e-7)
+
+
 def test_the_vocabulary_follows_the_counts(spark):
     docs = spark.createDataFrame([(k, " ".join(f"w{j}" for j in range(4000))) for k in range(5)], "doc_id long, text string")
     vocabulary, _ = op9.fit(docs)
