@@ -5,7 +5,9 @@ probabilities, and a document's probability is their mean over its letters (ASCI
 network is trained here, in numpy, by backpropagation through time with Adam, on crops of a bounded sample of rows with
 a language whose crc32(doc_id) mod 5 is not 0. lang, source and doc_id are no inputs of a prediction.
 
-Null texts and texts without a letter give `und` and score 0. Without a row to learn from all texts do.
+Null texts and texts without a letter give `und` and score 0. Without a row to learn from all texts do. Of languages
+with equal probability the first by name is given. Repeated rows come back as in the input, with equal predictions, and
+count once in the sample, from which languages beyond the LANGUAGES most frequent are left out.
 """
 
 from __future__ import annotations
@@ -21,8 +23,8 @@ from pyspark.sql import functions as F
 
 from .base import map_texts, read_table
 
-#: The sample: rows a language at most, crops a row and characters a crop.
-ROWS_A_LANGUAGE, CROPS, CROP_CHARS = 1200, 4, 96
+#: The sample: languages and rows a language at most, crops a row and characters a crop.
+LANGUAGES, ROWS_A_LANGUAGE, CROPS, CROP_CHARS = 256, 1200, 4, 96
 WINDOW, HIDDEN = 64, 12
 STEPS, BATCH, RATE, SEED = 240, 192, 0.02, 5
 LETTER = re.compile(r"[^\W\d_]")
@@ -169,20 +171,21 @@ class LanguageNetwork:
 
 
 def crops(docs: DataFrame) -> DataFrame:
-    """lang and crops of a bounded number of rows a language, those of the smallest hash of their doc_id.
+    """lang and crops of a bounded number of rows of each language, those of the smallest hash of doc_id and text.
 
-    Counts by language come first, so that of a frequent one only a share of a few times the bound is ranked."""
+    Counts by language come first, and those of the LANGUAGES most frequent go to all tasks, so that of a frequent one
+    only a share of a few times the bound leaves the scan, as crops; equal rows are one before they are ranked."""
     learn = F.crc32(F.col("doc_id").cast("string")) % 5 != 0
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & learn)
     span = F.greatest(F.length("text") - CROP_CHARS, F.lit(1))
     pieces = [F.substring("text", (F.pmod(F.xxhash64("doc_id", F.lit(k)), span) + 1).cast("int"), F.lit(CROP_CHARS)) for k in range(CROPS)]
     counts = rows.groupBy(F.col("lang").alias("__lang")).agg(F.count(F.lit(1)).alias("__n"))
-    order = F.xxhash64("doc_id")
+    counts = F.broadcast(counts.orderBy(F.desc("__n"), "__lang").limit(LANGUAGES))
     # the place of the hash in its range, from 0 to 1, is below four times the share that the bound is of the rows
-    early = (order.cast("double") / 2.0**64 + 0.5) * F.col("__n") <= 4.0 * ROWS_A_LANGUAGE
+    early = (F.xxhash64("doc_id", "text").cast("double") / 2.0**64 + 0.5) * F.col("__n") <= 4.0 * ROWS_A_LANGUAGE
     rows = rows.join(counts, F.col("lang") == F.col("__lang")).where(early)
-    rows = rows.select("lang", order.alias("__order"), F.array(*pieces).alias("crops"))
-    place = F.row_number().over(Window.partitionBy("lang").orderBy("__order", "crops"))
+    rows = rows.groupBy("lang", F.xxhash64("doc_id", "text").alias("__order")).agg(F.min(F.array(*pieces)).alias("crops"))
+    place = F.row_number().over(Window.partitionBy("lang").orderBy("__order"))
     return rows.withColumn("__place", place).where(F.col("__place") <= ROWS_A_LANGUAGE).select("lang", "crops")
 
 
