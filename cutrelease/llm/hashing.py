@@ -84,6 +84,12 @@ def words_of(texts: pa.Array | list[str | None]) -> tuple[np.ndarray, np.ndarray
     return hashes, np.repeat(np.arange(len(ends)), counts)
 
 
+def sequences(texts: pa.Array | list[str | None]) -> list[np.ndarray]:
+    """Word hashes of each text."""
+    hashes, owner = words_of(texts)
+    return np.split(hashes, np.cumsum(np.bincount(owner, minlength=len(texts)))[:-1]) if len(texts) else []
+
+
 def shingles(word_hashes: np.ndarray, size: int) -> np.ndarray:
     """Hash of each run of `size` words, in order; the whole sequence as one if it is shorter."""
     n = len(word_hashes)

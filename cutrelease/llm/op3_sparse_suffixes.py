@@ -53,10 +53,6 @@ def retained(words: np.ndarray) -> np.ndarray:
     return chosen[chosen + SURE <= len(words)]
 
 
-def sequences(texts: list[str | None]) -> list[np.ndarray]:
-    return [H.words(H.encode(t))[0] for t in texts]
-
-
 def text_names(sequences_: list[np.ndarray]) -> list[list[int]]:
     """128 bits that name each word sequence."""
     out = [[], []]
@@ -71,7 +67,7 @@ def text_names(sequences_: list[np.ndarray]) -> list[list[int]]:
 def classes_of(docs: DataFrame) -> DataFrame:
     def make():
         def work(batch: pa.RecordBatch) -> dict:
-            words = sequences(batch.column("text").to_pylist())
+            words = H.sequences(batch.column("text"))
             a, b = text_names(words)
             return {"doc_id": batch.column("doc_id"), "n_words": [len(w) for w in words], "name_a": a, "name_b": b}
 
@@ -85,7 +81,7 @@ def beginnings(docs: DataFrame) -> DataFrame:
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
-            words = sequences(batch.column("text").to_pylist())
+            words = H.sequences(batch.column("text"))
             names = text_names(words)[0]
             first, name = [], []
             for w, n in zip(words, names, strict=True):
@@ -150,7 +146,7 @@ def windows(docs: DataFrame, holders, repeated, shared=None, hot=None) -> DataFr
     def make():
         def work(batch: pa.RecordBatch) -> dict:
             batch = batch.filter(pa.array(holders.value.may_hold(batch.column("doc_id").to_numpy(zero_copy_only=False).view(np.uint64))))
-            window, text, start = candidates(sequences(batch.column("text").to_pylist()), repeated.value)
+            window, text, start = candidates(H.sequences(batch.column("text")), repeated.value)
             doc = batch.column("doc_id").to_numpy(zero_copy_only=False)[text]
             if shared is None:
                 if not len(window):

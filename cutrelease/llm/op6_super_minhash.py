@@ -33,9 +33,9 @@ SLACK = 0.25
 SIGNATURE_BLOCK, SET_BLOCK, SET_BLOCK_SHINGLES = 1024, 256, 1 << 20
 
 
-def shingle_set(text: str | None, size: int) -> np.ndarray:
-    """Sorted distinct shingle hashes of a whole text."""
-    return np.unique(H.shingles(H.words(H.encode(text))[0], size))
+def shingle_sets(texts: pa.Array | list[str | None], size: int) -> list[np.ndarray]:
+    """Sorted distinct shingle hashes of each whole text."""
+    return [np.unique(H.shingles(words, size)) for words in H.sequences(texts)]
 
 
 def signatures(sets: list[np.ndarray], registers: int = REGISTERS) -> np.ndarray:
@@ -89,7 +89,7 @@ def profiles(docs: DataFrame, size: int) -> DataFrame:
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
-            sets = [shingle_set(t, size) for t in batch.column("text").to_pylist()]
+            sets = shingle_sets(batch.column("text"), size)
             signature = signatures(sets)
             keys = band_keys(signature)
             short = (H.mix(signature.view(np.uint64), 5) >> np.uint64(56)).astype(np.uint8)
@@ -221,7 +221,7 @@ def full_sets(docs: DataFrame, ids: DataFrame, size: int) -> DataFrame:
     def make():
         def work(batch: pa.RecordBatch) -> dict:
             batch = batch.filter(pa.array(wanted.value.may_hold(batch.column("doc_id").to_numpy(zero_copy_only=False).view(np.uint64))))
-            sets = [shingle_set(t, size) for t in batch.column("text").to_pylist()]
+            sets = shingle_sets(batch.column("text"), size)
             names = set_names(sets)
             return {"doc_id": batch.column("doc_id"), "set_a": names[0], "set_b": names[1], "elements": [s.tobytes() for s in sets]}
 
