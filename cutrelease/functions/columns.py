@@ -6,6 +6,15 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 
+#: Sums and products of counts.
+WIDE = "decimal(38,0)"
+
+
+def wide(number: Column) -> Column:
+    """A 64-bit number whose product with another one fits WIDE."""
+    return number.cast("decimal(19,0)")
+
+
 def by_leaf(values: list, leaf: Column, kind: str) -> Column:
     """The entry of a literal array at a leaf number from 0."""
     return F.element_at(F.array(*(F.lit(v) for v in values)).cast(f"array<{kind}>"), leaf + 1)
@@ -28,7 +37,7 @@ def violates(n_i: Column, n: Column, num: Column, den: Column) -> Column:
 def least_removals(n_i: Column, n: Column, num: Column, den: Column) -> Column:
     """Fewest occurrences of a value to remove while the other values stay."""
     over = n_i * den - num * n
-    return F.when(over > 0, ceil_div(over, F.greatest(den - num, F.lit(1).cast("long")))).otherwise(F.lit(0).cast("long"))
+    return F.when(over > 0, ceil_div(over, F.greatest(den - num, F.lit(1).cast("long"))).cast("long")).otherwise(F.lit(0).cast("long"))
 
 
 def kept_total(hist: Column) -> Column:

@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 from fractions import Fraction
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
@@ -52,9 +53,38 @@ def class_counts_kept(by_class: list[dict[int, int]], dropped: list[int]) -> dic
     return kept
 
 
+def keep_lists(counts: np.ndarray, nums: np.ndarray, dens: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+    """keep_counts of many blocks at once: values of all blocks in a row, `lengths` of them for each.
+
+    Caps fall together until they hold everywhere. A block of slow fall (thresholds near 1 beside few other rows) goes
+    on alone, by the steps of keep_counts."""
+    first = np.cumsum(lengths) - lengths
+    filled = lengths > 0
+    kept = counts.copy()
+    for _ in range(64):
+        sums = np.zeros(len(lengths), dtype=kept.dtype)
+        if filled.any():
+            sums[filled] = np.add.reduceat(kept, first[filled])
+        now = np.minimum(counts, nums * np.repeat(sums, lengths) // dens)
+        if np.array_equal(now, kept):
+            return kept
+        moved, kept = now != kept, now
+    for i in np.unique(np.repeat(np.arange(len(lengths)), lengths)[moved]):
+        some = slice(first[i], first[i] + lengths[i])
+        kept[some] = keep_counts(*(list(map(int, x[some])) for x in (counts, nums, dens)))
+    return kept
+
+
 @F.pandas_udf(T.ArrayType(T.LongType()))
 def keep_counts_udf(n: pd.Series, num: pd.Series, den: pd.Series) -> pd.Series:
-    return pd.Series([keep_counts(list(map(int, a)), list(map(int, b)), list(map(int, c))) for a, b, c in zip(n, num, den, strict=True)])
+    lengths = n.map(len).to_numpy(dtype=np.int64)
+    if not lengths.sum():
+        return pd.Series([[] for _ in range(len(n))])
+    counts, nums, dens = (np.concatenate([np.asarray(x) for x in c]) for c in (n, num, den))
+    if any(x.dtype == object for x in (nums, dens)) or int(counts.sum()).bit_length() + int(dens.max()).bit_length() > 62:
+        counts, nums, dens = (np.array([int(v) for v in x], dtype=object) for x in (counts, nums, dens))
+    kept = keep_lists(counts, nums, dens, lengths).astype(np.int64)
+    return pd.Series(np.split(kept, np.cumsum(lengths)[:-1]))
 
 
 class CutChildren:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.columns import by_leaf, largest_class_kept, least_removals, violates
+from ..functions.columns import WIDE, by_leaf, largest_class_kept, least_removals, violates, wide
 from ..functions.keep import keep_counts_udf
 from ..spec import BLANK_ALL, BLANK_VIOLATORS, DISCERN, DROP_ALL, DROP_MINIMUM, LEGAL, LOSS, NONE, Cut, Thresholds, loss_scale, loss_weights
 from ..taxonomy import Taxonomy
@@ -20,18 +20,26 @@ def keys(trees: tuple[Taxonomy, ...]) -> list[str]:
     return [f"g_{k + 1}" for k in range(len(trees))]
 
 
-def histogram(cells: DataFrame, trees: tuple[Taxonomy, ...], cut: Cut) -> DataFrame:
-    """g_1.., sa, n_i, by_class: counts of each value in each block."""
-    at = keys(trees)
-    by_class = labelled(cells, trees, cut).groupBy(*at, "sa", "cls").agg(F.sum("cnt").alias("n"))
+def histogram_of(rows: DataFrame, at: list[str]) -> DataFrame:
+    """The columns `at`, sa, n_i, by_class: counts of each value in each block, from rows of at, sa, cls, cnt."""
+    by_class = rows.groupBy(*at, "sa", "cls").agg(F.sum("cnt").alias("n"))
     return by_class.groupBy(*at, "sa").agg(F.sum("n").alias("n_i"), F.array_sort(F.collect_list(F.struct("cls", "n"))).alias("by_class"))
 
 
+def histogram(cells: DataFrame, trees: tuple[Taxonomy, ...], cut: Cut) -> DataFrame:
+    """g_1.., sa, n_i, by_class."""
+    return histogram_of(labelled(cells, trees, cut), keys(trees))
+
+
+def blocks_of(rows: DataFrame, at: list[str], thresholds: Thresholds) -> DataFrame:
+    num, den = thresholds.columns(F.col("sa"))
+    rows = histogram_of(rows, at).select(*at, F.struct("sa", F.col("n_i").alias("n"), num.alias("num"), den.alias("den"), "by_class").alias("h"))
+    return rows.groupBy(*at).agg(F.sum("h.n").alias("n"), F.array_sort(F.collect_list("h"), lambda a, b: F.when(a["sa"] < b["sa"], -1).when(a["sa"] > b["sa"], 1).otherwise(0)).alias("hist"))
+
+
 def blocks(cells: DataFrame, trees: tuple[Taxonomy, ...], cut: Cut, thresholds: Thresholds) -> DataFrame:
     """A row for each block: its rows n and, for each value, its count, threshold and classes."""
-    num, den = thresholds.columns(F.col("sa"))
-    rows = histogram(cells, trees, cut).select(*keys(trees), F.struct("sa", F.col("n_i").alias("n"), num.alias("num"), den.alias("den"), "by_class").alias("h"))
-    return rows.groupBy(*keys(trees)).agg(F.sum("h.n").alias("n"), F.array_sort(F.collect_list("h"), lambda a, b: F.when(a["sa"] < b["sa"], -1).when(a["sa"] > b["sa"], 1).otherwise(0)).alias("hist"))
+    return blocks_of(labelled(cells, trees, cut), keys(trees), thresholds)
 
 
 def confidence(cells: DataFrame, trees: tuple[Taxonomy, ...], cut: Cut) -> DataFrame:
@@ -77,30 +85,34 @@ def suppressed(block_rows: DataFrame, scheme: str) -> DataFrame:
     return out.withColumn("left", F.when(F.col("violated"), _kept()).otherwise(counts))
 
 
-def block_costs(cells: DataFrame, trees: tuple[Taxonomy, ...], cut: Cut, thresholds: Thresholds, scheme: str, metric: str, rows: int | None = None) -> DataFrame:
-    """g_1.., n, n_suppressed, violated, gen, supp: cost parts of each block. LOSS is in 1/loss_scale. DISCERN needs the
-    number of all rows and gives decimal(38,0)."""
+def costs_of(block_rows: DataFrame, trees: tuple[Taxonomy, ...], at: list[str], scheme: str, metric: str, rows: int = 0) -> DataFrame:
+    """The columns `at` (g_1.. among them), n, n_suppressed, violated, gen, supp: cost parts of each block, as
+    decimal(38,0) so that no product of counts overflows. LOSS is in 1/loss_scale. DISCERN needs the number of all rows."""
     if scheme not in LEGAL[metric]:
         raise ValueError(f"{metric} is not defined for {scheme}")
-    done = suppressed(blocks(cells, trees, cut, thresholds), scheme)
+    done = suppressed(block_rows, scheme)
     left = F.aggregate("left", _zero(), lambda a, x: a + x)
     done = done.withColumn("stays", left).withColumn("n_suppressed", F.col("n") - F.col("stays"))
     blank = scheme in (BLANK_VIOLATORS, BLANK_ALL)
     if metric == LOSS:
         scale, m = loss_scale(trees), len(trees)
         weight = sum((by_leaf(loss_weights(t, scale), F.col(f"g_{k + 1}"), "long") for k, t in enumerate(trees)), _zero())
-        gen = (F.col("n") if blank else F.col("stays")) * weight
-        supp = F.col("n_suppressed") * (m if blank else 2 * m) * scale
+        gen = wide(F.col("n") if blank else F.col("stays")) * wide(weight)
+        supp = wide(F.col("n_suppressed")) * wide(F.lit((m if blank else 2 * m) * scale))
     elif metric == DISCERN:
-        stays = F.col("stays").cast("decimal(19,0)")
-        gen, supp = stays * stays, F.col("n_suppressed").cast("decimal(19,0)") * F.lit(rows).cast("decimal(19,0)")
+        gen, supp = wide(F.col("stays")) * wide(F.col("stays")), wide(F.col("n_suppressed")) * wide(F.lit(rows))
     else:
         if scheme == DROP_MINIMUM:
             largest = F.when(F.col("n_suppressed") > 0, largest_class_kept(F.col("hist"), F.col("left"))).otherwise(_largest_class())
         else:
             largest = F.when(F.col("stays") == 0, _zero()).otherwise(_largest_class())
         gen, supp = F.col("stays") - largest, F.col("n_suppressed")
-    return done.select(*keys(trees), "n", "n_suppressed", "violated", gen.alias("gen"), supp.alias("supp"))
+    return done.select(*at, "n", "n_suppressed", "violated", gen.cast(WIDE).alias("gen"), supp.cast(WIDE).alias("supp"))
+
+
+def block_costs(cells: DataFrame, trees: tuple[Taxonomy, ...], cut: Cut, thresholds: Thresholds, scheme: str, metric: str, rows: int | None = None) -> DataFrame:
+    """g_1.. and the cost parts of each block of a cut."""
+    return costs_of(blocks(cells, trees, cut, thresholds), trees, keys(trees), scheme, metric, rows or 0)
 
 
 def _largest_class() -> Column:

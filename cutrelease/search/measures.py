@@ -29,8 +29,17 @@ class Task:
     def __post_init__(self):
         if self.scheme not in LEGAL[self.metric]:
             raise ValueError(f"{self.metric} is not defined for {self.scheme}")
-        if self.rows >= 1 << 30 and self.metric == DISCERN:
-            raise OverflowError("squares of block sizes leave 64 bits; use the wave back-end")
+        if self.rows * max(1, self.unit) >= 1 << 60:
+            raise OverflowError("costs leave 64 bits; use the wave back-end")
+        if len(self.den) and self.rows.bit_length() + int(max(self.den)).bit_length() > 62:
+            # counts times such thresholds leave 64 bits
+            for name in ("num", "den"):
+                object.__setattr__(self, name, getattr(self, name).astype(object))
+
+    @staticmethod
+    def fits(rows: int, attributes: int, scale: int, metric: str) -> bool:
+        """Whether costs of so many rows stay in 64 bits."""
+        return rows * max(1, {LOSS: 2 * attributes * scale, DISCERN: rows}.get(metric, 1)) < 1 << 60
 
     @property
     def unit(self) -> int:
@@ -45,7 +54,14 @@ def counts_by(block: np.ndarray, k: int, code: np.ndarray, width: int, cnt: np.n
 
 
 def violating(hist: np.ndarray, task: Task) -> np.ndarray:
-    return hist * task.den > task.num * hist.sum(1, keepdims=True)
+    return (hist * task.den > task.num * hist.sum(1, keepdims=True)).astype(bool)
+
+
+def combined(key: np.ndarray, code: np.ndarray, width: int) -> np.ndarray:
+    """One number for both; numbered anew before it could leave 64 bits."""
+    if len(key) and int(key.max()) + 1 > (1 << 62) // max(1, width):
+        key = np.unique(key, return_inverse=True)[1]
+    return key * width + code
 
 
 def keep(hist: np.ndarray, task: Task) -> np.ndarray:
@@ -54,7 +70,7 @@ def keep(hist: np.ndarray, task: Task) -> np.ndarray:
     while True:
         now = np.minimum(hist, task.num * kept.sum(1, keepdims=True) // task.den)
         if np.array_equal(now, kept):
-            return kept
+            return kept.astype(np.int64)
         kept = now
 
 
@@ -170,7 +186,7 @@ def block_bounds(block: np.ndarray, k: int, sub: np.ndarray, ks: int, sa: np.nda
         return np.where(any_bad, NEVER, gen)
     if scheme in (BLANK_VIOLATORS, BLANK_ALL):
         over = hist * task.den - task.num * n[:, None]
-        each = np.where(over > 0, -(-over // np.maximum(task.den - task.num, 1)), 0)
+        each = np.where(over > 0, -(-over // np.maximum(task.den - task.num, 1)), 0).astype(np.int64)
         out = gen + each.sum(1) * task.unit
     else:
         d = np.zeros(k, dtype=np.int64)

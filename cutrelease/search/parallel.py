@@ -2,40 +2,74 @@
 
 from __future__ import annotations
 
+import heapq
 import time
 
-import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.columns import by_leaf
+from ..operators.blocks import keys
+from ..operators.bounds import bounds_of
 from ..operators.cells import leaf_names, occurrences
-from ..spec import Cut, CutNode, Thresholds, loss_scale, loss_weights, space_size
+from ..spec import Cut, CutNode, Thresholds, loss_scale, space_size
 from ..taxonomy import Taxonomy
 from .local import LocalTable, Search, SearchResult, Stopped, search_local
-from .measures import NEVER, Task, block_bounds, block_costs
+from .measures import Task
 
 #: Cells that may be collected and broadcast.
 LOCAL_CELLS = 400_000
-#: Groups of blocks a node in a wave, so many cells each at most.
-PART_CELLS = 200_000
 #: Space above which subtrees are searched in parallel.
 PARALLEL_SPACE = 2_000_000
 
 
-def search(cells: DataFrame, trees: tuple[Taxonomy, ...], thresholds: Thresholds, scheme: str, metric: str, *, order: str = "desc", refresh: bool = True, top_h: int = 1, time_limit: float | None = None, backend: str = "auto", bound_mode: str = "safe") -> SearchResult:
-    """The cheapest of all cuts. `backend` is local, parallel, wave, or auto: local for cells within LOCAL_CELLS,
-    parallel also for a space above PARALLEL_SPACE, wave for more cells."""
+def search(cells: DataFrame, trees: tuple[Taxonomy, ...], thresholds: Thresholds, scheme: str, metric: str, *, order: str = "desc", refresh: bool = True, top_h: int = 1, time_limit: float | None = None, budget: int | None = None, backend: str = "auto", bound_mode: str = "safe") -> SearchResult:
+    """The cheapest of all cuts, or the top_h cheapest. `backend` is local, parallel, wave, or auto: local for cells within
+    LOCAL_CELLS, parallel also for a space above PARALLEL_SPACE, wave for more cells or for costs beyond 64 bits. A
+    budget is a number of examined cuts; a search that it ends is not finished."""
     if backend == "auto":
         n = cells.limit(LOCAL_CELLS + 1).count()
-        backend = "wave" if n > LOCAL_CELLS else "parallel" if space_size(trees) > PARALLEL_SPACE and top_h == 1 else "local"
+        rows = int(cells.agg(F.sum("cnt")).first()[0] or 0)
+        large = n > LOCAL_CELLS or not Task.fits(rows, len(trees), loss_scale(trees), metric)
+        backend = "wave" if large else "parallel" if space_size(trees) > PARALLEL_SPACE else "local"
     if backend == "wave":
-        return search_waves(cells, trees, thresholds, scheme, metric, order=order, time_limit=time_limit)
-    table = LocalTable.of_cells(cells)
+        if not refresh:
+            raise ValueError("waves measure every bound anew; searches without that are local or parallel")
+        return search_waves(cells, trees, thresholds, scheme, metric, order=order, top_h=top_h, time_limit=time_limit, budget=budget, bound_mode=bound_mode)
+    table = LocalTable.of_cells(cells, LOCAL_CELLS) if backend == "parallel" else LocalTable.of_cells(cells)
     task = table.task(trees, thresholds, scheme, metric, bound_mode)
     if backend == "parallel":
-        return search_parallel(cells.sparkSession, table, trees, task, order=order, refresh=refresh, time_limit=time_limit)
-    return search_local(table, trees, task, order=order, refresh=refresh, top_h=top_h, time_limit=time_limit)
+        return search_parallel(cells.sparkSession, table, trees, task, order=order, refresh=refresh, top_h=top_h, time_limit=time_limit, budget=budget)
+    return search_local(table, trees, task, order=order, refresh=refresh, top_h=top_h, time_limit=time_limit, budget=budget)
+
+
+class Best:
+    """The top_h cheapest cuts met so far."""
+
+    def __init__(self, top_h: int):
+        self.top_h, self.heap, self.examined_at, self.trace, self.met = top_h, [], 0, [], 0
+        self.began = time.monotonic()
+
+    def limit(self) -> int | None:
+        """The cost that a cut must stay below to be among them."""
+        return -self.heap[0][0] if len(self.heap) == self.top_h else None
+
+    def take(self, cost: int | None, cut: Cut | None, examined: int) -> None:
+        if cost is None or (self.limit() is not None and cost >= self.limit()):
+            return
+        if not self.heap or cost < min(-c for c, _, _ in self.heap):
+            self.examined_at = examined
+            self.trace.append((time.monotonic() - self.began, examined, cost))
+        self.met += 1
+        heapq.heappush(self.heap, (-cost, -self.met, cut))
+        if len(self.heap) > self.top_h:
+            heapq.heappop(self.heap)
+
+    def result(self, examined: int, pruned: int, space: int, finished: bool, touched: int, scale: int) -> SearchResult:
+        top = [(-c, cut) for c, _, cut in sorted(self.heap, key=lambda x: (-x[0], -x[1]))]
+        cost, cut = top[0] if top else (None, None)
+        return SearchResult(cost, cut, examined, pruned, space, self.examined_at, time.monotonic() - self.began, finished, self.trace, top, touched, scale)
 
 
 def frontier(trees: tuple[Taxonomy, ...], counts: dict, order: str, tasks: int) -> tuple[list[CutNode], list[Cut]]:
@@ -51,34 +85,26 @@ def frontier(trees: tuple[Taxonomy, ...], counts: dict, order: str, tasks: int)
     return whole, single
 
 
-def search_parallel(spark, table: LocalTable, trees: tuple[Taxonomy, ...], task: Task, *, order: str = "desc", refresh: bool = True, tasks: int | None = None, time_limit: float | None = None) -> SearchResult:
-    """Disjoint subtrees as tasks over broadcast cells, in rounds; each round starts from the best cost so far, which
-    can only weaken pruning when old. The incumbent starts as the better of a short descent and the opened cuts."""
+def search_parallel(spark, table: LocalTable, trees: tuple[Taxonomy, ...], task: Task, *, order: str = "desc", refresh: bool = True, top_h: int = 1, tasks: int | None = None, time_limit: float | None = None, budget: int | None = None) -> SearchResult:
+    """Disjoint subtrees as tasks over broadcast cells, in rounds; each round starts from the best costs so far, which
+    can only weaken pruning when old. The incumbent starts as the best of the opened cuts. A budget ends the search
+    between rounds."""
     from .local import cut_cost
 
-    began = time.monotonic()
+    best = Best(top_h)
     slots = spark.sparkContext.defaultParallelism
     counts = table.occurrences(trees)
     nodes, single = frontier(trees, counts, order, tasks or 8 * slots)
-    best: tuple[int, Cut] | None = None
-    trace = []
-    examined, pruned, touched, at_best = len(single), 0, 0, 0
-
-    def take(cost, cut):
-        nonlocal best, at_best
-        if cost is not None and (best is None or cost < best[0]):
-            best, at_best = (cost, cut), examined
-            trace.append((time.monotonic() - began, examined, cost))
-
+    examined, pruned, touched = len(single), 0, 0
     for cut in single:
-        take(cut_cost(table, trees, cut, task)[0], cut)
+        best.take(cut_cost(table, trees, cut, task)[0], cut, examined)
     shared = spark.sparkContext.broadcast((table, trees, task))
     nodes.sort(key=lambda n: -n.subtree_size())
     finished = True
     while nodes:
         now, nodes = nodes[: 2 * slots], nodes[2 * slots :]
-        limit = best[0] if best else None
-        left = None if time_limit is None else max(0.1, time_limit - (time.monotonic() - began))
+        limit = best.limit()
+        left = None if time_limit is None else max(0.1, time_limit - (time.monotonic() - best.began))
         rows = [(i, [list(v) for v in n.open], [list(v) for v in n.locked]) for i, n in enumerate(now)]
         todo = spark.createDataFrame(rows, "i int, open array<array<int>>, locked array<array<int>>").repartition(len(rows), "i")
 
@@ -87,105 +113,87 @@ def search_parallel(spark, table: LocalTable, trees: tuple[Taxonomy, ...], task:
             for frame in frames:
                 for i, opened, locked in zip(frame["i"], frame["open"], frame["locked"], strict=True):
                     node = CutNode(its_trees, tuple(tuple(map(int, v)) for v in opened), tuple(tuple(map(int, v)) for v in locked))
-                    one = Search(held, its_trees, its_task, order=order, refresh=refresh, incumbent=limit, time_limit=left)
+                    one = Search(held, its_trees, its_task, order=order, refresh=refresh, top_h=top_h, incumbent=limit, time_limit=left)
                     done = True
                     try:
                         one.run(node)
                     except Stopped:
                         done = False
-                    cut = [[int(x) for x in part] for part in one.best_cut] if one.best_cut else None
-                    yield pd.DataFrame([(int(i), one.best_cost, cut, one.examined, str(one.pruned), one.touched, done)], columns=["i", "cost", "cut", "examined", "pruned", "touched", "done"])
-
-        for row in todo.mapInPandas(work, "i int, cost long, cut array<array<int>>, examined long, pruned string, touched long, done boolean").collect():
+                    found = sorted(one.heap, reverse=True)
+                    cuts = [[[int(x) for x in part] for part in cut] for _, _, cut in found]
+                    yield pd.DataFrame([(int(i), [int(-c) for c, _, _ in found], cuts, one.examined, str(one.pruned), one.touched, one.examined_at_best, done)], columns=["i", "costs", "cuts", "examined", "pruned", "touched", "at_best", "done"])
+
+        schema = "i int, costs array<long>, cuts array<array<array<int>>>, examined long, pruned string, touched long, at_best long, done boolean"
+        for row in sorted(todo.mapInPandas(work, schema).collect(), key=lambda r: r["i"]):
+            for cost, cut in zip(row["costs"], row["cuts"], strict=True):
+                best.take(cost, tuple(tuple(p) for p in cut), examined + row["at_best"])
             examined += row["examined"]
             pruned += int(row["pruned"])
             touched += row["touched"]
             finished &= row["done"]
-            take(row["cost"], tuple(tuple(p) for p in row["cut"]) if row["cut"] else None)
-        if time_limit is not None and time.monotonic() - began > time_limit:
-            finished = not nodes and finished
+        late = time_limit is not None and time.monotonic() - best.began > time_limit
+        if nodes and (late or budget is not None and examined >= budget):
+            finished = False
             break
-    top = [best] if best else []
-    return SearchResult(best[0] if best else None, best[1] if best else None, examined, pruned, space_size(trees), at_best, time.monotonic() - began, finished, trace, top, touched, task.scale)
+    return best.result(examined, pruned, space_size(trees), finished, touched, task.scale)
 
 
-def node_values(cells: DataFrame, trees: tuple[Taxonomy, ...], nodes: list[CutNode], thresholds: Thresholds, scheme: str, metric: str, rows: int, classes: list, parts: int = 8) -> list[tuple[int, int]]:
-    """(cost, bound) of enumeration nodes in one job, NEVER where not allowed.
+def node_values(cells: DataFrame, trees: tuple[Taxonomy, ...], nodes: list[CutNode], thresholds: Thresholds, scheme: str, metric: str, rows: int, bound_mode: str = "safe") -> list[tuple[int | None, int | None, int]]:
+    """(cost, bound, parts) of enumeration nodes in one job, cost and bound None where nothing is allowed.
 
-    Each cell meets each node once, as a number; counts by block, part and value are made before the shuffle. Blocks go
-    to tasks by their hash, in `parts` groups a node, and a task gives sums for each node, so nothing holds a node's blocks together."""
+    Cells are first rolled up to what the finest cuts of all nodes need. Each such cell then meets each node once, as a
+    number, and counts by node, block, part and value are aggregations with partial sums before each shuffle: no task
+    holds the cells of a block together, be it the only block of the root."""
     names = leaf_names(cells)
-    numbers = cells.withColumn("node", F.explode(F.array(*(F.lit(i) for i in range(len(nodes))))))
-
-    def label(k: int, cuts: list[Cut]):
-        table = [trees[k].leaf_labels(c[k]) for c in cuts]
-        flat = F.array(*(F.lit(x) for row in table for x in row))
-        return F.element_at(flat, F.col("node") * trees[k].n_leaves + F.col(names[k]) + 1)
-
-    at = {f"g_{k + 1}": label(k, [n.cut() for n in nodes]) for k in range(len(trees))}
-    fine = {f"f_{k + 1}": label(k, [n.finest() for n in nodes]) for k in range(len(trees))}
-    grouped = numbers.select("node", *(c.alias(n) for n, c in {**at, **fine}.items()), "sa", "cls", "cnt").groupBy("node", *at, *fine, "sa", "cls").agg(F.sum("cnt").alias("cnt"))
-    grouped = grouped.withColumn("part", F.pmod(F.xxhash64(*at), F.lit(parts)))
-    scale, m = loss_scale(trees), len(trees)
-    weights = [np.array(loss_weights(t, scale), dtype=np.int64) for t in trees]
-    class_code = {c: i for i, c in enumerate(classes)}
-
-    def measure(pdf: pd.DataFrame) -> pd.DataFrame:
-        values, sa = np.unique(pdf["sa"].to_numpy(), return_inverse=True)
-        pq = [thresholds.of(v.item() if hasattr(v, "item") else v) for v in values]
-        task = Task(np.array([p for p, _ in pq]), np.array([q for _, q in pq]), scheme, metric, rows, m, scale, max(1, len(classes)))
-        g = np.stack([pdf[f"g_{k + 1}"].to_numpy() for k in range(m)])
-        f = np.stack([pdf[f"f_{k + 1}"].to_numpy() for k in range(m)])
-        blocks, block = np.unique(g, axis=1, return_inverse=True)
-        subs, sub = np.unique(np.concatenate((g, f)), axis=1, return_inverse=True)
-        weight, fine_weight = (sum(w[x[k]] for k, w in enumerate(weights)) for x in (g, f))
-        cls = np.array([class_code[None if pd.isna(c) else int(c)] for c in pdf["cls"]], dtype=np.int64)
-        cnt = pdf["cnt"].to_numpy().astype(np.int64)
-        costs, _ = block_costs(block.ravel(), blocks.shape[1], sa, cls, cnt, weight, task)
-        bounds = block_bounds(block.ravel(), blocks.shape[1], sub.ravel(), subs.shape[1], sa, cls, cnt, fine_weight, task)
-        bad = (costs >= NEVER).any()
-        return pd.DataFrame({"node": [int(pdf["node"].iloc[0])], "cost": [0 if bad else int(costs.sum())], "bound": [0 if (bounds >= NEVER).any() else int(bounds.sum())], "never": [bool(bad)], "bound_never": [bool((bounds >= NEVER).any())]})
-
-    sums = grouped.groupBy("node", "part").applyInPandas(measure, "node int, cost long, bound long, never boolean, bound_never boolean")
-    got = {r["node"]: r for r in sums.groupBy("node").agg(F.sum("cost").alias("cost"), F.sum("bound").alias("bound"), F.max("never").alias("never"), F.max("bound_never").alias("bound_never")).collect()}
+    finest, cuts = [n.finest() for n in nodes], [n.cut() for n in nodes]
+    first = []
+    for k, tree in enumerate(trees):
+        labels = [tree.leaf_labels(f[k]) for f in finest]
+        first.append([tree.leaf_lo[min((x[leaf] for x in labels), key=tree.leaves_under)] for leaf in range(tree.n_leaves)])
+    rolled = cells.select(*(by_leaf(x, F.col(n), "int").alias(n) for x, n in zip(first, names, strict=True)), "sa", "cls", "cnt").groupBy(*names, "sa", "cls").agg(F.sum("cnt").alias("cnt"))
+    numbers = rolled.withColumn("node", F.explode(F.array(*(F.lit(i) for i in range(len(nodes))))))
+
+    def label(k: int, made: list[Cut]):
+        flat = [x for c in made for x in trees[k].leaf_labels(c[k])]
+        return by_leaf(flat, F.col("node") * trees[k].n_leaves + F.col(names[k]), "int")
+
+    at = keys(trees)
+    both = numbers.select("node", *(label(k, cuts).alias(n) for k, n in enumerate(at)), *(label(k, finest).alias(f"f_{k + 1}") for k in range(len(trees))), "sa", "cls", "cnt")
+    values = bounds_of(both, trees, ["node", *at], thresholds, scheme, metric, rows, bound_mode)
+    never = lambda c: F.max(F.col(c).isNull()).alias(f"no_{c}")
+    got = {r["node"]: r for r in values.groupBy("node").agg(F.sum("cost").alias("cost"), F.sum("bound").alias("bound"), never("cost"), never("bound"), F.sum("n_parts").alias("parts")).collect()}
     out = []
     for i in range(len(nodes)):
         r = got.get(i)
-        out.append((0, 0) if r is None else (int(NEVER) if r["never"] else r["cost"], int(NEVER) if r["bound_never"] else r["bound"]))
+        out.append((0, 0, 0) if r is None else (None if r["no_cost"] else int(r["cost"]), None if r["no_bound"] else int(r["bound"]), int(r["parts"])))
     return out
 
 
-def search_waves(cells: DataFrame, trees: tuple[Taxonomy, ...], thresholds: Thresholds, scheme: str, metric: str, *, order: str = "desc", width: int = 24, time_limit: float | None = None) -> SearchResult:
+def search_waves(cells: DataFrame, trees: tuple[Taxonomy, ...], thresholds: Thresholds, scheme: str, metric: str, *, order: str = "desc", top_h: int = 1, width: int = 24, time_limit: float | None = None, budget: int | None = None, bound_mode: str = "safe") -> SearchResult:
     """Depth-first batches: the deepest, leftmost open nodes are measured together, so good cuts are met as early as one
-    by one. Only costs, bounds and cuts come to the driver."""
-    began = time.monotonic()
+    by one. Only costs, bounds and cuts come to the driver, as whole numbers of any size."""
+    cells = cells.persist()
     counts = occurrences(cells, trees)
     rows = int(cells.agg(F.sum("cnt")).first()[0] or 0)
-    classes = sorted((r[0] for r in cells.select("cls").distinct().collect()), key=lambda v: (v is None, v))
-    parts = max(8, -(-cells.count() // PART_CELLS))
+    best = Best(top_h)
     stack = [CutNode.root(trees)]
-    best: tuple[int, Cut] | None = None
-    examined = pruned = at_best = 0
-    trace, finished = [], True
+    examined = pruned = touched = 0
+    finished = True
     while stack:
-        if time_limit is not None and time.monotonic() - began > time_limit:
+        if time_limit is not None and time.monotonic() - best.began > time_limit or budget is not None and examined >= budget:
             finished = False
             break
         wave = [stack.pop() for _ in range(min(width, len(stack)))]
-        values = node_values(cells, trees, wave, thresholds, scheme, metric, rows, classes, parts)
         more = []
-        for node, (cost, bound) in zip(wave, values, strict=True):
-            examined += 1
-            if bound >= NEVER or best is not None and bound >= best[0]:
+        for node, (cost, bound, parts) in zip(wave, node_values(cells, trees, wave, thresholds, scheme, metric, rows, bound_mode), strict=True):
+            examined, touched = examined + 1, touched + parts
+            if bound is None or best.limit() is not None and bound >= best.limit():
                 pruned += node.subtree_size() - 1
                 continue
-            if cost < NEVER and (best is None or cost < best[0]):
-                best, at_best = (cost, node.cut()), examined
-                trace.append((time.monotonic() - began, examined, cost))
+            best.take(cost, node.cut(), examined)
             more.append(list(node.ordered(counts, order).children()))
         # the first node's children are on top
         for children in reversed(more):
             stack += children[::-1]
-    return SearchResult(best[0] if best else None, best[1] if best else None, examined, pruned, space_size(trees), at_best, time.monotonic() - began, finished, trace, [best] if best else [], 0, loss_scale(trees))
-
-
+    cells.unpersist()
+    return best.result(examined, pruned, space_size(trees), finished, touched, loss_scale(trees))

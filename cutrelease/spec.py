@@ -91,13 +91,15 @@ class Thresholds:
         return sum((Fraction(*self.of(v)) for v in values), Fraction(0)) / len(values)
 
     def columns(self, sa: Column) -> tuple[Column, Column]:
-        """(numerator, denominator) as expressions of the sensitive column."""
-        p, q = F.lit(self.other[0]).cast("long"), F.lit(self.other[1]).cast("long")
+        """(numerator, denominator) as expressions of the sensitive column. Large ones, as of thresholds by frequency,
+        are decimals, so that their products with counts don't overflow."""
+        kind = "long" if max(q for _, q in [*((p, q) for _, p, q in self.shares), self.other]) < 1 << 20 else "decimal(19,0)"
+        p, q = F.lit(self.other[0]).cast(kind), F.lit(self.other[1]).cast(kind)
         if not self.shares:
             return p, q
         keys = [F.lit(v) for v, _, _ in self.shares]
-        nums = F.map_from_arrays(F.array(*keys), F.array(*(F.lit(n).cast("long") for _, n, _ in self.shares)))
-        dens = F.map_from_arrays(F.array(*keys), F.array(*(F.lit(d).cast("long") for _, _, d in self.shares)))
+        nums = F.map_from_arrays(F.array(*keys), F.array(*(F.lit(n).cast(kind) for _, n, _ in self.shares)))
+        dens = F.map_from_arrays(F.array(*keys), F.array(*(F.lit(d).cast(kind) for _, _, d in self.shares)))
         return F.coalesce(F.try_element_at(nums, sa), p), F.coalesce(F.try_element_at(dens, sa), q)
 
     def to_df(self, spark: SparkSession, values) -> DataFrame:

@@ -5,6 +5,7 @@ from fractions import Fraction
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from cutrelease.baselines.brute import brute_force, cut_costs
 from cutrelease.baselines.others import anneal, full_domain_search, greedy_descend
@@ -12,6 +13,7 @@ from cutrelease.functions.keep import class_counts_kept, keep_counts
 from cutrelease.plans import workloads as W
 from cutrelease.search.local import LocalTable, Search, cut_cost, search_local
 from cutrelease.search.measures import NEVER, levelled, safe_drop_bound
+from cutrelease.search import parallel
 from cutrelease.search.parallel import node_values, search_parallel, search_waves
 from cutrelease.spec import BLANK_ALL, BLANK_VIOLATORS, CLASSIFY, DISCERN, DROP_ALL, DROP_MINIMUM, LEGAL, LOSS, METRICS, NONE, CutNode, Thresholds
 
@@ -125,13 +127,50 @@ def test_wave_measures_equal_local_ones(cust):
     work, cells, table = cust
     node = CutNode.root(work.trees)
     nodes = [node, *node.children(), *next(iter(node.children())).children()][:5]
-    for scheme, metric in ((DROP_MINIMUM, DISCERN), (BLANK_VIOLATORS, LOSS)):
-        task = table.task(work.trees, Thresholds.uniform(3), scheme, metric)
-        got = node_values(cells, work.trees, nodes, Thresholds.uniform(3), scheme, metric, 1500, table.classes)
-        for n, (cost, bound) in zip(nodes, got, strict=True):
-            one = Search(table, work.trees, task)
-            one.start(n)
-            assert one.total_cost() == cost and one.total_bound() == bound
+    for metric in METRICS:
+        for scheme in LEGAL[metric]:
+            task = table.task(work.trees, Thresholds.uniform(3), scheme, metric)
+            got = node_values(cells, work.trees, nodes, Thresholds.uniform(3), scheme, metric, 1500)
+            for n, (cost, bound, parts) in zip(nodes, got, strict=True):
+                one = Search(table, work.trees, task)
+                one.start(n)
+                assert (one.total_cost(), one.total_bound()) == (NEVER if cost is None else cost, NEVER if bound is None else bound), (metric, scheme)
+                assert parts > 0
+
+
+@pytest.mark.parametrize(("metric", "scheme"), [(LOSS, DROP_MINIMUM), (DISCERN, DROP_ALL), (CLASSIFY, NONE)])
+def test_all_back_ends_give_the_cheapest_five(cust, monkeypatch, metric, scheme):
+    work, cells, table = cust
+    thresholds = Thresholds.uniform(2)
+    want = [c for c, _ in brute_force(table, work.trees, table.task(work.trees, thresholds, scheme, metric))[:5]]
+    for backend in ("local", "parallel"):
+        got = parallel.search(cells, work.trees, thresholds, scheme, metric, top_h=5, backend=backend)
+        assert [c for c, _ in got.top] == want and got.cost == want[0], backend
+        assert got.examined + got.pruned == got.space and got.cells_touched > 0
+    if metric == DISCERN:  # chosen by size
+        monkeypatch.setattr(parallel, "LOCAL_CELLS", 10)
+        got = parallel.search(cells, work.trees, thresholds, scheme, metric, top_h=5)
+        assert [c for c, _ in got.top] == want and got.examined + got.pruned == got.space and got.cells_touched > 0
+        with pytest.raises(ValueError, match="anew"):
+            parallel.search(cells, work.trees, thresholds, scheme, metric, refresh=False)
+
+
+def test_costs_beyond_64_bits(cust):
+    """Every row 2^24 times: squares leave 64 bits, and costs of DISCERN under NONE are 2^48 times as high."""
+    work, cells, _ = cust
+    many = cells.withColumn("cnt", F.col("cnt") * (1 << 24))
+    with pytest.raises(OverflowError):
+        LocalTable.of_cells(many).task(work.trees, Thresholds.uniform(4), NONE, DISCERN)
+    assert parallel.search(many, work.trees, Thresholds.uniform(4), NONE, DISCERN).cost == 243286 << 48
+
+
+def test_thresholds_beyond_64_bits(cust):
+    work, cells, table = cust
+    big = 10**15 + 1
+    for scheme, metric in ((DROP_MINIMUM, LOSS), (DROP_ALL, DISCERN)):
+        near = Thresholds.custom({}, (big // 3, big))
+        task = table.task(work.trees, near, scheme, metric)
+        assert search_local(table, work.trees, task).cost == node_values(cells, work.trees, [CutNode(work.trees, (), tuple((k, n) for k, part in enumerate(search_local(table, work.trees, task).cut) for n in part))], near, scheme, metric, 1500)[0][0]
 
 
 @pytest.mark.parametrize("seed", range(8))
