@@ -6,6 +6,7 @@ from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions.columns import by_leaf, major_class, violates
 from ..spec import BLANK_ALL, BLANK_VIOLATORS, DROP_ALL, NONE, Cut, ReleaseSpec, Thresholds
@@ -29,7 +30,7 @@ def release(df: DataFrame, spec: ReleaseSpec, cut: Cut, cells: DataFrame, thresh
 
     The decision table has a row for each value of each violating block and joins by the planner's choice: broadcast
     when its measured size allows, else by shuffle. For DROP_MINIMUM only values that lose rows are ranked: minority
-    classes go first, then smaller ids; ranks are counted in salted parts, so a large block is not one task."""
+    classes go first, then smaller ids, of any type; ranks are counted in parts, so a large block is not one task."""
     trees = spec.trees
     rows = labelled(encode(df, spec), trees, cut)
     names = {t.attr: by_leaf([t.label[n] for n in t.leaf_labels(c)], F.col(f"leaf_{k + 1}"), "string") for k, (t, c) in enumerate(zip(trees, cut, strict=True))}
@@ -52,26 +53,49 @@ def release(df: DataFrame, spec: ReleaseSpec, cut: Cut, cells: DataFrame, thresh
     return both.select("id", *labels, "sa", F.lit(False).alias("sa_blanked"), "cls")
 
 
+def place_of(rows: DataFrame, by: list[str], column: str) -> tuple[DataFrame, Column]:
+    """(rows with what the expression needs, expression): a number that never falls as the column rises within a group.
+    Texts give that of their first bytes behind what all texts of the group begin with."""
+    kind = rows.schema[column].dataType
+    if isinstance(kind, T.NumericType):
+        return rows, F.col(column)
+    if isinstance(kind, (T.DateType, T.TimestampType, T.TimestampNTZType)):
+        return rows, F.col(column).cast("timestamp").cast("double")
+    text = F.col(column).cast("string")
+    ends = rows.groupBy(*by).agg(F.min(text).alias("__lo"), F.max(text).alias("__hi"))
+    shortest = F.least(F.length("__lo"), F.length("__hi"))
+    same = F.filter(F.sequence(F.lit(0), shortest), lambda i: F.substring("__lo", F.lit(1), i) == F.substring("__hi", F.lit(1), i))
+    ends = ends.withColumn("__same", F.coalesce(F.array_max(same), F.lit(0))).drop("__lo", "__hi")
+    digits = F.rpad(F.hex(F.encode(F.substring(text, F.col("__same") + 1, F.lit(7)), "UTF-8")), 14, "0")
+    return equal_join(rows, ends, by), F.conv(F.substring(digits, 1, 14), 16, 10).cast("long")
+
+
+def equal_join(rows: DataFrame, groups: DataFrame, by: list[str]) -> DataFrame:
+    """Rows with the columns of their group's only row; null keys are equal."""
+    named = groups.withColumnsRenamed({c: f"__by_{c}" for c in by})
+    condition = reduce(lambda a, b: a & b, (F.col(c).eqNullSafe(F.col(f"__by_{c}")) for c in by))
+    return rows.join(named, condition).drop(*(f"__by_{c}" for c in by))
+
+
 def first_by_order(rows: DataFrame, by: list[str], order: list[Column], quota: Column, salts: int) -> DataFrame:
     """The rows of each group that a descending order puts last are dropped: `quota` of them stay.
 
     Order: majority class first, then greater class label, then greater id, so what goes are minority rows and smaller
-    ids. Salted parts are ranked alone and only their first `quota` rows can be among the group's; part sizes below a
-    row then give its rank, through counts by class and by range of ids, never through one task a group."""
+    ids. Ids of any type that has an order are dealt to parts by approximate quantiles of their group, which keep the
+    order whatever gaps ids have; part sizes below a row and its place in its part give its rank, so that no group is
+    one task."""
     o1, o2, o3 = order
     dealt = rows.withColumns({"__o1": o1, "__o2": o2, "__o3": o3})
-    # a range of ids a salt, by hash of nothing but the order itself: group the ordering key in equal steps
-    spans = dealt.groupBy(*by).agg(F.min("__o3").alias("__lo"), F.max("__o3").alias("__hi"))
-    dealt = dealt.join(spans, by)
-    step = F.greatest(F.ceil((F.col("__hi") - F.col("__lo") + 1) / salts), F.lit(1)).cast("long")
-    dealt = dealt.withColumn("__part", F.floor((F.col("__o3") - F.col("__lo")) / step))
+    dealt, number = place_of(dealt, by, "__o3")
+    dealt = dealt.withColumn("__number", number)
+    shares = F.array(*(F.lit(k / salts) for k in range(1, salts)))
+    dealt = equal_join(dealt, dealt.groupBy(*by).agg(F.percentile_approx("__number", shares, F.lit(1000)).alias("__bounds")), by)
+    dealt = dealt.withColumn("__part", F.size(F.filter("__bounds", lambda x: x < F.col("__number"))))
     part = ["__o1", "__o2", "__part"]
     sizes = dealt.groupBy(*by, *part).agg(F.count(F.lit(1)).alias("__size"))
     before = Window.partitionBy(*by).orderBy(F.col("__o1"), F.col("__o2").desc_nulls_last(), F.col("__part").desc()).rowsBetween(Window.unboundedPreceding, -1)
     sizes = sizes.withColumn("__before", F.coalesce(F.sum("__size").over(before), F.lit(0)))
-    sizes = sizes.select(*(F.col(c).alias(f"__s_{c}") for c in [*by, *part]), "__before")
-    condition = reduce(lambda a, b: a & b, (F.col(c).eqNullSafe(F.col(f"__s_{c}")) for c in [*by, *part]))
-    ranked = dealt.join(sizes, condition)
+    ranked = equal_join(dealt, sizes.drop("__size"), [*by, *part])
     inside = F.row_number().over(Window.partitionBy(*by, *part).orderBy(F.col("__o3").desc()))
     return ranked.withColumn("__rank", F.col("__before") + inside).where(F.col("__rank") <= quota).select(*rows.columns)
 

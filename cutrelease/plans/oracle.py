@@ -45,13 +45,15 @@ def published(scheme: str) -> str:
 # --- costs, over any set of blocks ---------------------------------------------------------------------------------
 
 
-def costs(metric: str, scheme: str, parts: int, key: str, source: str, rows: str, attributes: int, scale: int) -> str:
-    """CTEs up to `cost`: key.., n, gone, gen, supp, bad. `source` has key.., w (LOSS of a row), sa, cls, n."""
+def costs(metric: str, scheme: str, parts: int, key: str, source: str, rows: str, attributes: int, scale: int, above: str = "") -> str:
+    """CTEs up to `cost`: key.., n, gone, gen, supp, bad. `source` has key.., w (LOSS of a row), sa, cls, n. `above` says
+    when a value is above its threshold, if that is not 1/parts."""
+    above = above or f"{parts} * n_i > nn"
     keep = scheme == "drop_minimum"
     blank = scheme.startswith("blank")
     out = f"""
 hh as (select {key}, any_value(w) w, sa, sum(n) n_i, sum(case when cls = 0 then n else 0 end) n0 from {source} group by {key}, sa),
-tt as (select {key}, any_value(w) w, sum(n_i) n, sum(n0) n0, bool_or({parts} * n_i > nn) bad, sum(case when {parts} * n_i > nn then n_i else 0 end) over_rows
+tt as (select {key}, any_value(w) w, sum(n_i) n, sum(n0) n0, bool_or({above}) bad, sum(case when {above} then n_i else 0 end) over_rows
   from (select *, sum(n_i) over (partition by {key}) nn from hh) group by {key}),"""
     gone = {"none": "0", "blank_violators": "over_rows", "blank_all": "case when bad then n else 0 end", "drop_all": "case when bad then n else 0 end", "drop_minimum": "gone0"}[scheme]
     source_t = "tt"
@@ -124,6 +126,69 @@ def top(metric: str, scheme: str, n: int, place: bool) -> str:
     return body + f"\nselect cost from totals order by cost limit {n}"
 
 
+def ranged(name: str, number: int, n: int, width: int, scale: int) -> str:
+    """A CTE name(c, leaf, g, w): all cuts c of a tree with n leaves in ranges of `width` below its root. In each, leaf
+    has the label g and loses w / scale: the root, or its range unless the cut's bit for the range splits it."""
+    rows, bit = [], 0
+    for lo in range(0, n, width):
+        hi = min(n, lo + width) - 1
+        rows += [f"({leaf}, {1000 + lo}, {bit if hi > lo else -1}, {(hi - lo) * scale // (n - 1)})" for leaf in range(lo, hi + 1)]
+        bit += hi > lo
+    split = "bit < 0 or (m >> greatest(bit, 0)) & 1 = 1"
+    return f"""{name}0(leaf, r, bit, wr) as (values {", ".join(rows)}),
+{name}(c{number}, leaf{number}, g{number}, w{number}) as (select 0, leaf, -1, {scale} from {name}0 union all
+  select 1 + m, leaf, case when {split} then leaf else r end, case when {split} then 0 else wr end from {name}0, (select unnest(range(0, {1 << bit})) m))"""
+
+
+def over_cuts(base: str, trees: list[tuple[str, int, int]], scale: int, metric: str, scheme: str, parts: int, above: str = "", also: str = "") -> str:
+    """CTEs up to `totals`: the cost of each allowed cut. `base` ends in a CTE `cells` of leaf1.., sa, cls, n, and the
+    column `also`, by which tables are apart."""
+    numbers = range(1, len(trees) + 1)
+    extra = f"{also}, " if also else ""
+    key = extra + ", ".join(f"c{k}" for k in numbers) + ", " + ", ".join(f"g{k}" for k in numbers)
+    joins = " ".join(f"join {name} using (leaf{k})" for k, (name, _, _) in enumerate(trees, 1))
+    body = costs(metric, scheme, parts, key, "src", "(select sum(n) from cells)", len(trees), scale, above)
+    cut = extra + ", ".join(f"c{k}" for k in numbers)
+    having = "having not bool_or(bad)" if scheme == "none" else ""
+    return f"""{base}, {", ".join(ranged(name, k, n, width, scale) for k, (name, n, width) in enumerate(trees, 1))},
+src as (select {key}, any_value({" + ".join(f"w{k}" for k in numbers)}) w, sa, cls, sum(n) n from cells {joins} group by {key}, sa, cls),{body},
+totals as (select {cut}, cast(sum(gen + supp) as bigint) cost from cost group by {cut} {having})"""
+
+
+EVT_TREES, EVT_SCALE = [("hours", 24, 6), ("days", 7, 4), ("ks", 100, 20)], 4554
+EVT_ROWS = "select hour(ts) leaf1, dayofweek(ts) leaf2, cast(json_extract(props, '$.k') as int) leaf3, event_type sa, case when value > 250 then 1 else 0 end cls, strftime(time_bucket(interval 7 days, ts, timestamp '1970-01-01'), '%Y-%m-%d') \"day\" from (select distinct on (event_id) * from events)"
+
+
+def optimum_evt(metric: str) -> str:
+    base = f"with cells as (select leaf1, leaf2, leaf3, sa, cls, count(*) n from ({EVT_ROWS}) group by all)"
+    return over_cuts(base, EVT_TREES, EVT_SCALE, metric, "none", 3) + " select min(cost) cost from totals having min(cost) is not null"
+
+
+def releases_evt() -> str:
+    base = f"with cells as (select \"day\", leaf1, leaf2, leaf3, sa, cls, count(*) n from ({EVT_ROWS}) group by all)"
+    return over_cuts(base, EVT_TREES, EVT_SCALE, "loss", "none", 3, "", '"day"') + """
+select "day", case when cost is null then 'BLOCKED' else 'RELEASED' end status, cast(n_rows as bigint) n_rows, cost
+from (select "day", sum(n) n_rows from cells group by 1) left join (select "day", min(cost) cost from totals group by 1) using ("day")"""
+
+
+def optimum_doc(metric: str) -> str:
+    base = """with cells as (select case lang when 'de' then 0 when 'en' then 1 when 'es' then 2 else 3 end leaf1, cast(substr(source, 4) as int) leaf2,
+  length(bin(greatest(n_chars, 1))) - 1 leaf3, toxic sa, quality cls, count(*) n from documents join labels using (doc_id) group by all)"""
+    return over_cuts(base, [("langs", 4, 2), ("sources", 20, 5), ("lengths", 17, 4)], 912, metric, "drop_all", 1, "sa = 1 and 5 * n_i > nn") + " select min(cost) cost from totals having min(cost) is not null"
+
+
+def attributes_line7() -> str:
+    """DISCERN with thresholds of a quarter, for the supplier's nation alone and with the quantity."""
+    nations = "(select n_nationkey, cast(dense_rank() over (order by r_name, n_name) - 1 as int) leaf1 from nation join region on n_regionkey = r_regionkey)"
+    out = []
+    for m, trees in ((1, [("nations", 25, 5)]), (2, [("nations", 25, 5), ("quantities", 50, 10)])):
+        more = ", cast(l_quantity as int) - 1 leaf2" if m == 2 else ""
+        base = f"with cells as (select leaf1{more}, p_brand sa, 0 cls, count(*) n from lineitem join part on l_partkey = p_partkey join supplier on s_suppkey = l_suppkey join {nations} on s_nationkey = n_nationkey group by all)"
+        for scheme in ("none", "drop_all"):
+            out.append(f"select cast({m} as bigint) m, '{scheme.upper()}' scheme, (select min(cost) from ({over_cuts(base, trees, 24 * 49, 'discern', scheme, 4)} select cost from totals)) cost")
+    return "\nunion all\n".join(out)
+
+
 LEVELS = """lv as (select l1, l2, nk, b, case l1 when 0 then -1 when 1 then 100 + rk else nk end g1,
     case l2 when 0 then 0 when 1 then (b + 1) // 4 when 2 then 100 + (b + 1) // 2 else 200 + b end g2,
     case l1 when 0 then 120 when 1 then 20 else 0 end + case l2 when 0 then 120 when 1 then case when b >= 7 then 24 else 36 end when 2 then case when b = 9 then 0 else 12 end else 0 end w, sa, cls
@@ -142,6 +207,23 @@ FULL_DOMAIN = f"with {CUST}, {LEVELS}, {', '.join(lattice(p) for p in (2, 3, 4))
 )
 
 
+def gap_full_domain() -> str:
+    rows = [f"select cast({p} as bigint) parts, '{m.upper()}' metric, (select min(cost) from ({all_cuts(m, 'none', p)} select cost from totals)) ours, (select cast(min({m}) as bigint) from a where parts = {p}) lattice" for p in (2, 3, 4) for m in ("loss", "discern", "classify")]
+    return FULL_DOMAIN[: FULL_DOMAIN.index("\nselect")] + ", gaps as (" + "\nunion all\n".join(rows) + ") select parts, metric, ours, lattice, case when ours > 0 then (lattice - ours) * 1000 // ours end gap from gaps"
+
+
+def cost_table() -> str:
+    """The optimum of CUST by parts, metric and scheme."""
+    return "\nunion all\n".join(f"select cast({p} as bigint) parts, '{m.upper()}' metric, '{x.upper()}' scheme, (select min(cost) from ({all_cuts(m, x, p)} select cost from totals)) cost" for p in (2, 3, 4) for m, xs in (("loss", tuple(LEFT)), ("discern", ("none", "drop_all", "drop_minimum"))) for x in xs)
+
+
+SAFE = """q2 as (select nation, balance, any_value(n) n, cast(sum(case when any_bad then n_i - kept else 0 end) as bigint) d from v group by nation, balance),
+f as (select nation, balance, b, count(*) s from c group by all), tops as (select nation, balance, unnest(range(0, most + 1)) t from (select nation, balance, cast(max(s) as bigint) most from f group by nation, balance)),
+lev as (select nation, balance, t, cast(sum(least(s, t)) as bigint) kept_t, cast(sum(least(s, t) * least(s, t)) as bigint) sq, cast(sum(case when s > t then 1 else 0 end) as bigint) above from tops join f using (nation, balance) group by all),
+ends as (select nation, balance, (n - x) * (select count(*) from cust) + sq + (x - kept_t) * (2 * t + 1) cost from (select *, unnest([kept_t, least(kept_t + above, n - d)]) x from lev join q2 using (nation, balance) where kept_t <= n - d))
+select nation, balance, cast(min(cost) as bigint) bound from ends group by nation, balance"""
+
+
 def ord_base(sa: str) -> str:
     items = ", i as (select l_orderkey, count(*) items from lineitem group by 1)"
     join = "left join i on l_orderkey = o_orderkey"
@@ -223,6 +305,11 @@ union all select {TWO}, 2, b from cust union all select cast(b as varchar), 3, b
         out[f"cost_classify_{scheme}_ord"] = PRIORITY + f", src as (select region nation, y yr, p // 10 price, 0 w, sa, cls, count(*) n from o group by all),{body} select {total} total, cast(sum(gen) as bigint) gen, cast(sum(supp) as bigint) supp, count(*) n_blocks, cast(sum(gone) as bigint) n_suppressed from cost"
     for kind in ("generic", "blank", "drop_sorted", "none"):
         out[f"bound_{kind}_cust"] = bound(kind)
+    out["bound_safe_discern_cust"] = FIXED + SAFE
+    for metric in ("loss", "discern"):
+        out[f"optimum_evt_{metric}"] = optimum_evt(metric)
+        out[f"optimum_doc_{metric}_custom"] = optimum_doc(metric)
+    out |= {"gap_full_domain_cust": gap_full_domain(), "cost_table_cust": cost_table(), "attributes_costs_line7": attributes_line7(), "stream_release_evt": releases_evt()}
     for scheme in ("none", "drop_minimum"):
         out[f"top_h_{scheme}_cust"] = top("loss", scheme, 5, True)
     return out

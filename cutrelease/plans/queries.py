@@ -16,10 +16,11 @@ from ..operators import bounds as L
 from ..operators import cells as C
 from ..operators import publish as P
 from ..operators.defences import amplify, perturb
-from ..search.local import LocalTable, cut_cost, search_local
-from ..search.parallel import search_parallel, search_waves
+from ..search.local import LocalTable, search_local
+from ..search.parallel import search, search_parallel, search_waves
+from ..sources.tables import event_stream, work_folder
 from ..spec import CLASSIFY, DISCERN, DROP_ALL, DROP_MINIMUM, LEGAL, LOSS, METRICS, NONE, SCHEMES, Cut, Thresholds, cuts_df, leaf_cut, space_size
-from ..streaming.windows import stream_cells, window_cells
+from ..streaming.windows import WindowReleases, window_cells
 from . import evaluate as V
 from . import workloads as W
 
@@ -222,19 +223,43 @@ def bound_cust(kind: str, spark, sf_dir):
         out = L.bound_blank(cells, trees, cut, finest, QUARTER)
     elif kind == "none":
         out = L.bound_none(cells, trees, cut, finest, QUARTER, DISCERN)
+    elif kind == "safe_discern":
+        out = L.bound_safe(cells, trees, cut, finest, QUARTER, int(cells.agg(F.sum("cnt")).first()[0] or 0))
     else:
         out = L.bound_drop_sorted(cells, trees, cut, finest, QUARTER, DROP_MINIMUM, LOSS)
-    return named(out, work)
+    return as_long(named(out, work))
 
 
 def optimum(make: Callable, thresholds: Thresholds, metric: str, scheme: str, spark, sf_dir):
-    """Cost of the best cut; LOSS in whole numbers of 1/scale. No row if no cut is allowed."""
+    """Cost of the best cut, by the back-end that the number of cells asks for; LOSS in whole numbers of 1/scale. No row
+    if no cut is allowed."""
     work = make(spark, sf_dir)
-    table = LocalTable.of_cells(work.cells())
-    result = search_local(table, work.trees, table.task(work.trees, thresholds, scheme, metric))
+    result = search(work.cells().cache(), work.trees, thresholds, scheme, metric)
     return spark.createDataFrame([] if result.cost is None else [(result.cost,)], "cost long")
 
 
+def cost_table_cust(spark, sf_dir):
+    """The optimum by parts, metric and scheme."""
+    work = W.cust(spark, sf_dir)
+    table, rows = LocalTable.of_cells(work.cells()), []
+    for parts in (2, 3, 4):
+        for metric in (LOSS, DISCERN):
+            for scheme in LEGAL[metric]:
+                rows.append((parts, metric, scheme, search_local(table, work.trees, table.task(work.trees, Thresholds.uniform(parts), scheme, metric)).cost))
+    return spark.createDataFrame(rows, "parts long, metric string, scheme string, cost long")
+
+
+def attributes_costs_line7(spark, sf_dir):
+    """DISCERN for one and two attributes."""
+    work, rows = W.line7(spark, sf_dir), []
+    for m in (1, 2):
+        part = work.prefix(m)
+        cells = part.cells().cache()
+        rows += [(m, scheme, search(cells, part.trees, QUARTER, scheme, DISCERN).cost) for scheme in (NONE, DROP_ALL)]
+        cells.unpersist()
+    return spark.createDataFrame(rows, "m long, scheme string, cost long")
+
+
 def brute_cust(metric: str, scheme: str, spark, sf_dir):
     """The ten cheapest costs of all cuts, from the plan that tries them all."""
     work = W.cust(spark, sf_dir)
@@ -344,17 +369,17 @@ def stream_cells_evt(spark, sf_dir):
 
 
 def stream_release_evt(spark, sf_dir):
-    """Cells of weekly windows through a real stream."""
-    return stream_cells(spark, sf_dir, "cutrelease_cells", length="7 days", late="30 days")
+    """A real stream, released week by week as the watermark closes the weeks, and at its end."""
+    folder = work_folder(spark, "releases")
+    done = WindowReleases(spark, folder, THIRD, NONE, LOSS, "7 days", "30 days").run(event_stream(spark, sf_dir), close=True)
+    return done.select(F.date_format("window_start", "yyyy-MM-dd").alias("day"), "status", "n_rows", F.col("cost").cast("long").alias("cost"))
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """CUST released under the cut of least loss, no segment above a third of a block."""
     work = W.cust(spark, sf_dir)
     cells = work.cells()
-    table = LocalTable.of_cells(cells)
-    result = search_local(table, work.trees, table.task(work.trees, THIRD, DROP_MINIMUM, LOSS))
-    assert cut_cost(table, work.trees, result.cut, table.task(work.trees, THIRD, DROP_MINIMUM, LOSS))[0] == result.cost
+    result = search(cells, work.trees, THIRD, DROP_MINIMUM, LOSS)
     return P.release(work.rows, work.spec, result.cut, cells, THIRD, DROP_MINIMUM)
 
 
@@ -368,7 +393,7 @@ def _queries() -> dict[str, Callable]:
         "min_removals_cust": partial(min_removals_cust, False), "min_removals_recursive_cust": partial(min_removals_cust, True), "kept_closed_form_cust": kept_closed_form_cust,
         "release_check_cust": release_check_cust, "residual_risk_cust": residual_risk_cust, "exclusive_labels_cust": exclusive_labels_cust, "overlapping_boxes_cust": overlapping_boxes_cust,
         "deleted_rows_except_cust": deleted_rows_except_cust, "quota_window_ord": quota_window_ord, "backends_cust": backends_cust, "full_domain_cust": full_domain_cust,
-        "gap_full_domain_cust": gap_full_domain_cust, "search_accounting_cust": search_accounting_cust, "amplify_counts_line5": amplify_counts_line5, "anneal_line5": anneal_line5,
+        "gap_full_domain_cust": gap_full_domain_cust, "cost_table_cust": cost_table_cust, "attributes_costs_line7": attributes_costs_line7, "search_accounting_cust": search_accounting_cust, "amplify_counts_line5": amplify_counts_line5, "anneal_line5": anneal_line5,
         "anneal_mean_line5": anneal_mean_line5, "trace_line5": trace_line5, "perturbed_cust": perturbed_cust, "fpgrowth_cust": fpgrowth_cust, "stream_cells_evt": stream_cells_evt, "stream_release_evt": stream_release_evt,
     }
     for scheme in SCHEMES:
@@ -383,7 +408,7 @@ def _queries() -> dict[str, Callable]:
                 out[f"optimum_{metric.lower()}_{scheme.lower()}_cust_l{parts}"] = partial(optimum, W.cust, Thresholds.uniform(parts), metric, scheme)
     for scheme in LEGAL[CLASSIFY]:
         out[f"cost_classify_{scheme.lower()}_ord"] = partial(cost_classify_ord, scheme)
-    for kind in ("generic", "blank", "drop_sorted", "none"):
+    for kind in ("generic", "blank", "drop_sorted", "none", "safe_discern"):
         out[f"bound_{kind}_cust"] = partial(bound_cust, kind)
     for scheme in (NONE, DROP_MINIMUM):
         out[f"top_h_{scheme.lower()}_cust"] = partial(top_h_cust, scheme)

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -40,3 +43,15 @@ def event_stream(spark: SparkSession, folder: str, files: str = "events*.parquet
     schema = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
     rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).option("pathGlobFilter", files).parquet(folder)
     return rows.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def work_folder(spark: SparkSession, name: str) -> str:
+    """A new folder below the one that the cluster's machines share (spark.checkpoint.dir); only a local session without
+    one gets a folder of its own."""
+    sc = spark.sparkContext
+    base = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
+    if base is None:
+        if not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
+        base = tempfile.mkdtemp(prefix="work-")
+    return f"{base}/{name}-{uuid.uuid4().hex}"

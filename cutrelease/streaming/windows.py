@@ -5,12 +5,14 @@ comparing them, so sliding and session windows serve counts only."""
 
 from __future__ import annotations
 
+from decimal import Decimal
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.publish import release
 from ..plans.workloads import Workload, evt
-from ..search.local import LocalTable, search_local
+from ..search.parallel import search
 from ..sources.tables import event_stream
 from ..spec import Thresholds
 
@@ -27,46 +29,85 @@ def window_cells(events: DataFrame, length: str = "7 days", late: str = "2 days"
     return coded.groupBy(window.alias("w"), *keys).agg(F.count(F.lit(1)).alias("cnt")).select(F.col("w.start").alias("window_start"), *keys, "cnt")
 
 
-def stream_cells(spark: SparkSession, folder: str, name: str, **options) -> DataFrame:
-    """Runs a folder of event files through the stream to its end: a table of the cells of all windows."""
-    query = window_cells(event_stream(spark, folder), **options).writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
-    try:
-        query.awaitTermination()
-    finally:
-        query.stop()
-    return spark.table(name)
-
-
-def release_batches(spark: SparkSession, folder: str, sink: str, thresholds: Thresholds, scheme: str, metric: str, checkpoint: str) -> list[tuple[int, int]]:
-    """Each micro-batch of new events is one disjoint release under its own best cut, written to the sink under its
-    epoch, which overwrites itself when an epoch is repeated. The last cut starts the next search. Returns (epoch,
-    cost) pairs."""
-    done: list[tuple[int, int]] = []
-    last: dict = {}
-
-    def one(batch: DataFrame, epoch: int) -> None:
-        work: Workload = evt(spark, "", batch)
-        cells = work.cells()
-        table = LocalTable.of_cells(cells)
-        if not len(table.cnt):
-            return
-        from ..search.local import cut_cost
-
-        task = table.task(work.trees, thresholds, scheme, metric)
-        limit = cut_cost(table, work.trees, last["cut"], task)[0] if "cut" in last else None
-        # one more than the old cut's cost, so that an equal cut is still found
-        result = search_local(table, work.trees, task, incumbent=None if limit is None else limit + 1)
-        if result.cut is None:
-            return
-        last["cut"] = result.cut
-        release(batch, work.spec, result.cut, cells, thresholds, scheme).write.mode("overwrite").parquet(f"{sink}/epoch={epoch}")
-        done.append((epoch, result.cost))
-
-    query = event_stream(spark, folder).writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+def stream_cells(spark: SparkSession, folder: str, sink: str, checkpoint: str, **options) -> DataFrame:
+    """Runs a folder of event files through the stream to its end. Cells of a window are appended to the sink, a Parquet
+    folder, once the watermark has closed it; the state holds open windows only."""
+    query = window_cells(event_stream(spark, folder), **options).writeStream.outputMode("append").format("parquet").option("path", sink).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     try:
         query.awaitTermination()
     finally:
         query.stop()
-    return done
+    return spark.read.parquet(sink)
+
+
+#: What has become of a window: RELEASED, or BLOCKED where no cut is allowed.
+LOG = "window_start timestamp, status string, n_rows long, cost decimal(38,0), cut string, epoch long"
+
+
+class WindowReleases:
+    """Releases of a stream, one for each tumbling window of event time, under folders that all machines share.
+
+    Events count once by their id. They wait in `waiting`, by window, until the watermark (the greatest event time less
+    `late`) has passed the window's end; the window is then released under its own best cut into `released`, and a row
+    goes to `log`, also where no cut is allowed. A window is released once: events that come later for it are set aside
+    in `late`, as a second release of their window could be compared with the first. All writes of a batch replace
+    themselves when it is repeated."""
+
+    def __init__(self, spark: SparkSession, folder: str, thresholds: Thresholds, scheme: str, metric: str, length: str = "7 days", late: str = "2 days"):
+        self.spark, self.folder, self.thresholds, self.scheme, self.metric = spark, folder, thresholds, scheme, metric
+        self.length, self.late = length, late
+
+    def _read(self, name: str, schema) -> DataFrame:
+        from pyspark.errors import AnalysisException
+
+        try:
+            return self.spark.read.schema(schema).parquet(f"{self.folder}/{name}")
+        except AnalysisException:  # nothing is written yet
+            return self.spark.createDataFrame([], schema)
+
+    def log(self) -> DataFrame:
+        return self._read("log", LOG).select(*(c.split()[0] for c in LOG.split(", ")))
+
+    def batch(self, rows: DataFrame, epoch: int) -> None:
+        dealt = rows.withColumn("window_start", F.window("ts", self.length)["start"])
+        # a batch that is repeated finds the windows open that it has released itself
+        done = F.broadcast(self.log().where(F.col("epoch") < epoch).select("window_start"))
+        for name, some in (("waiting", dealt.join(done, "window_start", "left_anti")), ("late", dealt.join(done, "window_start", "left_semi"))):
+            some.withColumn("of_window", F.date_format("window_start", "yyyyMMdd'T'HHmmss")).write.mode("overwrite").partitionBy("of_window").parquet(f"{self.folder}/{name}/epoch={epoch}")
+        self.release_closed(dealt.schema, epoch)
+
+    def release_closed(self, schema, epoch: int, every: bool = False) -> None:
+        """Releases the windows behind the watermark, or every one at the end of a stream."""
+        waiting = self._read("waiting", schema)
+        # the log has a row for each window ever released: a table of the size of a calendar
+        open_ = waiting.join(F.broadcast(self.log().select("window_start")), "window_start", "left_anti")
+        mark = waiting.agg((F.max("ts") - F.expr(f"interval {self.late}")).alias("mark")).first()[0]
+        closes = F.col("window_start") + F.expr(f"interval {self.length}") <= F.lit(mark)
+        ready = open_ if every else open_.where(closes)
+        for row in ready.groupBy("window_start").agg(F.date_format("window_start", "yyyyMMdd'T'HHmmss").alias("name")).orderBy("window_start").toLocalIterator():
+            # folders of other windows are not read
+            self.release_one(waiting.where(F.col("of_window") == row["name"]).select(*schema.names).drop("window_start"), row["window_start"], row["name"], epoch)
 
+    def release_one(self, rows: DataFrame, start, name: str, epoch: int) -> None:
+        work: Workload = evt(self.spark, "", rows)
+        cells = work.cells().persist()
+        n = int(cells.agg(F.sum("cnt")).first()[0] or 0)
+        result = search(cells, work.trees, self.thresholds, self.scheme, self.metric)
+        if result.cut is not None:
+            out = release(rows, work.spec, result.cut, cells, self.thresholds, self.scheme)
+            out.write.mode("overwrite").parquet(f"{self.folder}/released/of_window={name}")
+        cells.unpersist()
+        entry = (start, "BLOCKED" if result.cut is None else "RELEASED", n, None if result.cost is None else Decimal(result.cost), None if result.cut is None else str(result.cut), epoch)
+        self.spark.createDataFrame([entry], LOG).coalesce(1).write.mode("overwrite").parquet(f"{self.folder}/log/of_window={name}")
 
+    def run(self, events: DataFrame, close: bool = False) -> DataFrame:
+        """Takes what has come; with `close` the stream is over, and open windows are released too. Gives the log."""
+        once = events.withWatermark("ts", self.late).dropDuplicatesWithinWatermark(["event_id"])
+        query = once.writeStream.foreachBatch(self.batch).option("checkpointLocation", f"{self.folder}/checkpoint").trigger(availableNow=True).start()
+        try:
+            query.awaitTermination()
+        finally:
+            query.stop()
+        if close:
+            self.release_closed(events.withColumn("window_start", F.window("ts", self.length)["start"]).schema, 1 << 62, True)
+        return self.log()
