@@ -2,123 +2,164 @@
 
 from __future__ import annotations
 
-import time
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..baselines.others import anneal, full_domain_search, greedy_descend, relative_gap
+from ..baselines.others import anneal_many, full_domain_search, greedy_descend, mean_trace, relative_gap
 from ..operators import cells as C
 from ..operators.defences import amplify
 from ..operators.publish import release
-from ..search.local import LocalTable, search_local
-from ..search.parallel import search_parallel
-from ..spec import CLASSIFY, DISCERN, DROP_ALL, DROP_MINIMUM, LEGAL, LOSS, METRICS, NONE, SCHEMES, Thresholds
+from ..search import parallel
+from ..search.local import LocalTable, SearchResult, search_local
+from ..spec import CLASSIFY, DISCERN, DROP_ALL, DROP_MINIMUM, LEGAL, LOSS, METRICS, NONE, SCHEMES, Thresholds, space_size
 from . import workloads as W
 
-RESULT = "experiment string, workload string, metric string, scheme string, setting string, cost double, examined long, space string, share double, seconds double, note string"
+RESULT = "experiment string, workload string, metric string, scheme string, setting string, cost double, examined long, before_best long, cells_touched long, space string, share double, seconds double, note string"
+#: Spaces from here on are searched by several tasks.
+SHARED_SPACE = 5000
+
+
+class Solver:
+    """Searches over the cells of one workload, which are collected once if they are few enough."""
+
+    def __init__(self, cells: DataFrame, trees):
+        self.cells, self.trees, self.spark = cells.persist(), trees, cells.sparkSession
+        few = self.cells.limit(parallel.LOCAL_CELLS + 1).count() <= parallel.LOCAL_CELLS
+        self.table = LocalTable.of_cells(self.cells, parallel.LOCAL_CELLS) if few else None
 
+    def best(self, thresholds: Thresholds, scheme: str, metric: str, **options) -> SearchResult:
+        if self.table is None:
+            return parallel.search_waves(self.cells, self.trees, thresholds, scheme, metric, **options)
+        task = self.task(thresholds, scheme, metric)
+        if space_size(self.trees) > SHARED_SPACE:
+            return parallel.search_parallel(self.spark, self.table, self.trees, task, **options)
+        return search_local(self.table, self.trees, task, **options)
 
-def _row(experiment, workload, task, setting, result, note=""):
-    cost = None if result.cost is None else result.cost / (task.scale if task.metric == LOSS else 1)
-    return (experiment, workload, task.metric, task.scheme, str(setting), cost, result.examined, str(result.space), result.examined / result.space, result.elapsed, note if result.finished else note + " stopped")
+    def task(self, thresholds: Thresholds, scheme: str, metric: str):
+        return self.table.task(self.trees, thresholds, scheme, metric)
+
+    def done(self) -> None:
+        self.cells.unpersist()
+
+
+def _row(experiment, workload, metric, scheme, setting, result, note=""):
+    cost = None if result.cost is None else result.cost / (result.scale if metric == LOSS else 1)
+    return (experiment, workload, metric, scheme, str(setting), cost, result.examined, result.examined_at_best, result.cells_touched, str(result.space), result.examined / result.space, result.elapsed, note if result.finished else note + " stopped")
 
 
 def _table(spark: SparkSession, rows: list[tuple]) -> DataFrame:
     return spark.createDataFrame(rows, RESULT)
 
 
-def cost_by_parts(spark: SparkSession, work: W.Workload, name: str, parts=(2, 3, 4), time_limit: float = 60) -> DataFrame:
-    """Costs of all metrics and legal schemes as thresholds tighten, and the full-domain optimum beside NONE."""
-    table, rows = LocalTable.of_cells(work.cells()), []
+def cost_by_parts(spark: SparkSession, work: W.Workload, name: str, parts=(2, 3, 4)) -> DataFrame:
+    """Costs of all metrics and legal schemes as thresholds tighten, and the full-domain optimum beside NONE. Where no
+    cut is allowed the cost is null and the note says so."""
+    solver, rows = Solver(work.cells(), work.trees), []
     for n in parts:
         for metric in METRICS:
             for scheme in LEGAL[metric]:
-                task = table.task(work.trees, Thresholds.uniform(n), scheme, metric)
-                result = search_local(table, work.trees, task, time_limit=time_limit)
-                note = ""
-                if scheme == NONE:
-                    lattice = full_domain_search(table, work.trees, task)
-                    note = f"full-domain {lattice['cost']} gap {relative_gap(lattice['cost'], result.cost)}"
-                rows.append(_row("cost_by_parts", name, task, n, result, note))
+                result = solver.best(Thresholds.uniform(n), scheme, metric)
+                note = "infeasible" if result.cost is None else ""
+                if scheme == NONE and solver.table is not None:
+                    lattice = full_domain_search(solver.table, work.trees, solver.task(Thresholds.uniform(n), scheme, metric))
+                    cost = None if lattice["cost"] is None else lattice["cost"] / (result.scale if metric == LOSS else 1)
+                    note += f" full-domain {cost} gap {relative_gap(lattice['cost'], result.cost)}"
+                rows.append(_row("cost_by_parts", name, metric, scheme, n, result, note.strip()))
+    solver.done()
     return _table(spark, rows)
 
 
-def cost_by_frequency(spark: SparkSession, work: W.Workload, name: str, parts=(2, 3, 4), time_limit: float = 60) -> DataFrame:
+def cost_by_frequency(spark: SparkSession, work: W.Workload, name: str, parts=(2, 3, 4), schemes=(NONE,)) -> DataFrame:
     """The same under thresholds that rise with a value's frequency, with the average in parts."""
-    cells = work.cells()
-    table, rows = LocalTable.of_cells(cells), []
+    solver, rows = Solver(work.cells(), work.trees), []
     for n in parts:
-        scaled = Thresholds.by_frequency(cells, (1, n))
-        average = float(1 / scaled.mean([v.item() if hasattr(v, "item") else v for v in table.values]))
+        scaled = Thresholds.by_frequency(solver.cells, (1, n))
+        average = float(1 / scaled.mean([v.item() if hasattr(v, "item") else v for v in solver.table.values]))
         for metric in METRICS:
-            one = table.task(work.trees, Thresholds.uniform(n), NONE, metric)
-            two = table.task(work.trees, scaled, NONE, metric)
-            a = search_local(table, work.trees, one, time_limit=time_limit)
-            b = search_local(table, work.trees, two, time_limit=time_limit)
-            rows.append(_row("cost_by_frequency", name, two, n, b, f"average parts {average:.2f} uniform cost {a.cost}"))
+            for scheme in schemes:
+                a, b = solver.best(Thresholds.uniform(n), scheme, metric), solver.best(scaled, scheme, metric)
+                saved = None if not a.cost or b.cost is None else (a.cost - b.cost) / a.cost
+                rows.append(_row("cost_by_frequency", name, metric, scheme, n, b, f"average parts {average:.2f} uniform cost {a.cost if metric != LOSS or a.cost is None else a.cost / a.scale} saved {saved}"))
+    solver.done()
     return _table(spark, rows)
 
 
-def ablation(spark: SparkSession, work: W.Workload, name: str, parts: int = 4, time_limit: float = 60) -> DataFrame:
-    """DISCERN with DROP_ALL: all techniques, ascending order, no refresh of bounds."""
-    table = LocalTable.of_cells(work.cells())
-    task = table.task(work.trees, Thresholds.uniform(parts), DROP_ALL, DISCERN)
+def ablation(spark: SparkSession, work: W.Workload, name: str, parts: int = 4) -> DataFrame:
+    """DISCERN: all techniques, ascending order, no refresh of bounds; one task, so that effort compares."""
+    solver, rows = Solver(work.cells(), work.trees), []
     ways = {"full": {}, "ascending": {"order": "asc"}, "no refresh": {"refresh": False}}
-    return _table(spark, [_row("ablation", name, task, way, search_local(table, work.trees, task, time_limit=time_limit, **o)) for way, o in ways.items()])
+    for scheme in LEGAL[DISCERN]:
+        for way, options in ways.items():
+            rows.append(_row("ablation", name, DISCERN, scheme, way, search_local(solver.table, work.trees, solver.task(Thresholds.uniform(parts), scheme, DISCERN), **options)))
+    solver.done()
+    return _table(spark, rows)
 
 
-def granularities(spark: SparkSession, sf_dir: str, time_limit: float = 60) -> DataFrame:
+def granularities(spark: SparkSession, sf_dir: str, schemes=LEGAL[DISCERN]) -> DataFrame:
     """Three sets of ranges of one attribute."""
     rows = []
     for widths in ((10,), (25, 5), (20, 10, 5)):
         work = W.line5(spark, sf_dir, widths)
-        table = LocalTable.of_cells(work.cells())
-        for scheme in LEGAL[DISCERN]:
-            task = table.task(work.trees, Thresholds.uniform(4), scheme, DISCERN)
-            rows.append(_row("granularities", "line5", task, widths, search_local(table, work.trees, task, time_limit=time_limit)))
+        solver = Solver(work.cells(), work.trees)
+        rows += [_row("granularities", "line5", DISCERN, scheme, widths, solver.best(Thresholds.uniform(4), scheme, DISCERN)) for scheme in schemes]
+        solver.done()
     return _table(spark, rows)
 
 
-def by_attributes(spark: SparkSession, work: W.Workload, name: str, most: int, time_limit: float = 60) -> DataFrame:
+def by_attributes(spark: SparkSession, work: W.Workload, name: str, most: int, schemes=LEGAL[DISCERN]) -> DataFrame:
     """Growing prefixes of the attribute list."""
     rows = []
     for m in range(1, most + 1):
         part = work.prefix(m)
-        table = LocalTable.of_cells(part.cells())
-        for scheme in LEGAL[DISCERN]:
-            task = table.task(part.trees, Thresholds.uniform(4), scheme, DISCERN)
-            rows.append(_row("by_attributes", name, task, m, search_local(table, part.trees, task, time_limit=time_limit)))
+        solver = Solver(part.cells(), part.trees)
+        rows += [_row("by_attributes", name, DISCERN, scheme, m, solver.best(Thresholds.uniform(4), scheme, DISCERN)) for scheme in schemes]
+        solver.done()
     return _table(spark, rows)
 
 
-def by_rows(spark: SparkSession, work: W.Workload, name: str, alphas=(1, 2, 4, 8), time_limit: float = 60) -> DataFrame:
+def by_rows(spark: SparkSession, work: W.Workload, name: str, alphas=(1, 2, 4, 8), schemes=LEGAL[DISCERN]) -> DataFrame:
     """Amplified data: variants of each row."""
     rows = []
     sizes = [t.n_leaves for t in work.trees]
     coded = C.encode(work.rows, work.spec)
     for alpha in alphas:
         more = amplify(coded, work.spec.names, sizes, alpha).groupBy(*work.spec.names, "sa", "cls").agg(F.count(F.lit(1)).alias("cnt"))
-        table = LocalTable.of_cells(more)
-        for scheme in LEGAL[DISCERN]:
-            task = table.task(work.trees, Thresholds.uniform(4), scheme, DISCERN)
-            rows.append(_row("by_rows", name, task, alpha, search_local(table, work.trees, task, time_limit=time_limit)))
+        solver = Solver(more, work.trees)
+        rows += [_row("by_rows", name, DISCERN, scheme, alpha, solver.best(Thresholds.uniform(4), scheme, DISCERN)) for scheme in schemes]
+        solver.done()
     return _table(spark, rows)
 
 
-def against_annealing(spark: SparkSession, work: W.Workload, name: str, parts: int = 5, seeds: int = 6, steps: int = 200, time_limit: float = 60) -> DataFrame:
-    """Best costs and the time to them, LOSS under all schemes; annealing is the mean of its seeds."""
-    table, rows = LocalTable.of_cells(work.cells()), []
+def against_annealing(spark: SparkSession, work: W.Workload, name: str, parts: int = 5, seeds: int = 6, steps: int = 200) -> DataFrame:
+    """Best costs and the time to them, LOSS under all schemes. Annealing's are means over its seeds; all costs are in
+    units of the measure."""
+    solver, rows = Solver(work.cells(), work.trees), []
     for scheme in SCHEMES:
-        task = table.task(work.trees, Thresholds.uniform(parts), scheme, LOSS)
-        exact = search_local(table, work.trees, task, time_limit=time_limit)
-        runs = [anneal(table, work.trees, task, seed, steps) for seed in range(seeds)]
-        costs = [r.cost for r in runs if r.cost is not None]
-        note = f"annealing mean best {sum(costs) / len(costs) / task.scale:.1f} in {sum(r.elapsed for r in runs) / seeds:.2f} s; greedy {greedy_descend(table, work.trees, task)[0]}" if costs else "infeasible"
-        rows.append(_row("against_annealing", name, task, parts, exact, note))
+        task = solver.task(Thresholds.uniform(parts), scheme, LOSS)
+        exact = search_local(solver.table, work.trees, task)
+        runs = anneal_many(spark, solver.table, work.trees, task, seeds, steps).groupBy("seed").agg(F.min("best_cost").alias("cost"), F.max("elapsed_s").alias("sec")).collect()
+        costs = [r["cost"] for r in runs if r["cost"] is not None]
+        greedy = greedy_descend(solver.table, work.trees, task)[0]
+        note = "infeasible" if exact.cost is None else f"greedy {None if greedy is None else greedy / task.scale:.1f}"
+        if costs:
+            note += f"; annealing mean best {sum(costs) / len(costs) / task.scale:.1f}, {len(costs)} seeds, last gain after {sum(r['sec'] for r in runs) / len(runs):.2f} s, reached the optimum in {sum(c == exact.cost for c in costs)}"
+        rows.append(_row("against_annealing", name, LOSS, scheme, parts, exact, note))
+    solver.done()
     return _table(spark, rows)
 
 
+def traces(spark: SparkSession, work: W.Workload, parts: int = 5, seeds: int = 6, steps: int = 200, step: float = 0.25, until: float = 5.0) -> DataFrame:
+    """scheme, method, elapsed_s, mean_best (null before the first): our search beside the mean of annealing's seeds."""
+    solver, out = Solver(work.cells(), work.trees), None
+    for scheme in SCHEMES:
+        task = solver.task(Thresholds.uniform(parts), scheme, LOSS)
+        ours = spark.createDataFrame([(0, t, n, c) for t, n, c in search_local(solver.table, work.trees, task).trace], "seed long, elapsed_s double, examined long, best_cost long")
+        for method, trace in (("exact", ours), ("annealing", anneal_many(spark, solver.table, work.trees, task, seeds, steps))):
+            part = mean_trace(trace, step, until).select(F.lit(scheme).alias("scheme"), F.lit(method).alias("method"), "elapsed_s", (F.col("mean_best") / task.scale).alias("mean_best"))
+            out = part if out is None else out.unionByName(part)
+    return out
+
+
 def classification_error(train: DataFrame, test: DataFrame, labels: list[str], depth: int = 6) -> float:
     """Error of an entropy decision tree on categories. It stands in for a gain-ratio tree with pruning, from which it
     differs in both."""
@@ -141,31 +182,31 @@ def two_thirds(ids: DataFrame) -> int:
     return after[0][0] if after else 0
 
 
-def classification(spark: SparkSession, work: W.Workload, split_at: int | None = None, parts=(2, 3, 4), time_limit: float = 60) -> DataFrame:
-    """setting, error: of raw data, and of releases under the best CLASSIFY cut with DROP_MINIMUM. Trees learn from rows
-    of ids below `split_at` (the first two thirds of the rows if not given) and are tested on the others."""
+def classification(spark: SparkSession, work: W.Workload, split_at: int | None = None, parts=(2, 3, 4)) -> DataFrame:
+    """setting, method, error, cost: of raw data, and of releases under the best CLASSIFY cut with DROP_MINIMUM, with NONE,
+    and under the full-domain optimum. Trees learn from rows of ids below `split_at` (the first two thirds of the rows
+    if not given) and are tested on the others."""
     names = [t.attr for t in work.trees]
-    raw = C.generalize(work.rows, work.spec, tuple(tuple(sorted(t.leaf_nodes)) for t in work.trees))
+    raw = C.generalize(work.rows, work.spec, tuple(tuple(sorted(t.leaf_nodes)) for t in work.trees)).persist()
     split_at = two_thirds(raw.select("id")) if split_at is None else split_at
-    rows = [("raw", classification_error(raw.where(F.col("id") < split_at), raw.where(F.col("id") >= split_at), names))]
-    cells = work.cells()
-    table = LocalTable.of_cells(cells)
+    rows = [("raw", "raw", classification_error(raw.where(F.col("id") < split_at), raw.where(F.col("id") >= split_at), names), None)]
+    solver = Solver(work.cells(), work.trees)
     for n in parts:
         thresholds = Thresholds.uniform(n)
-        result = search_local(table, work.trees, table.task(work.trees, thresholds, DROP_MINIMUM, CLASSIFY), time_limit=time_limit)
-        out = release(work.rows, work.spec, result.cut, cells, thresholds, DROP_MINIMUM)
-        # a test row keeps its published labels; dropped ones are tested by their labels under the same cut
-        test = C.generalize(work.rows, work.spec, result.cut).where(F.col("id") >= split_at)
-        rows.append((f"1/{n}", classification_error(out.where(F.col("id") < split_at), test, names)))
-    return spark.createDataFrame(rows, "setting string, error double")
-
-
-def timed(run) -> tuple[object, float]:
-    began = time.monotonic()
-    return run(), time.monotonic() - began
-
-
-def parallel_check(spark: SparkSession, work: W.Workload, name: str, parts: int, scheme: str, metric: str, time_limit: float = 120) -> DataFrame:
-    table = LocalTable.of_cells(work.cells())
-    task = table.task(work.trees, Thresholds.uniform(parts), scheme, metric)
-    return _table(spark, [_row("parallel", name, task, parts, search_parallel(spark, table, work.trees, task, time_limit=time_limit))])
+        for method, scheme in (("best", DROP_MINIMUM), ("no suppression", NONE), ("full-domain", NONE)):
+            if method == "full-domain":
+                found = full_domain_search(solver.table, work.trees, solver.task(thresholds, NONE, CLASSIFY))
+                cost, cut = found["cost"], None if found["levels"] is None else tuple(t.level_cut(x) for t, x in zip(work.trees, found["levels"], strict=True))
+            else:
+                result = solver.best(thresholds, scheme, CLASSIFY)
+                cost, cut = result.cost, result.cut
+            if cut is None:
+                rows.append((f"1/{n}", method, None, None))
+                continue
+            out = release(work.rows, work.spec, cut, solver.cells, thresholds, scheme)
+            # a test row keeps its published labels; dropped ones are tested by their labels under the same cut
+            test = C.generalize(work.rows, work.spec, cut).where(F.col("id") >= split_at)
+            rows.append((f"1/{n}", method, classification_error(out.where(F.col("id") < split_at), test, names), cost))
+    solver.done()
+    raw.unpersist()
+    return spark.createDataFrame(rows, "setting string, method string, error double, cost long")

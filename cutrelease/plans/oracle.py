@@ -281,6 +281,7 @@ union all select {TWO}, 2, b from cust union all select cast(b as varchar), 3, b
         "residual_risk_cust": fixed("select nation, balance, any_value(n) n, cast(sum(case when not bad then 1 else 0 end) as bigint) n_seen, cast(sum(case when bad then n_i else 0 end) as bigint) n_blanked, (select count(distinct sa) from c) n_domain, sum(case when not bad then 1 else 0 end) = (select count(distinct sa) from c) - 1 guessable from v group by nation, balance having sum(case when bad then n_i else 0 end) > 0"),
         "exclusive_labels_cust": "select * from (values ('nation', cast(0 as bigint)), ('balance', cast(0 as bigint))) t(attr, n_overlaps)",
         "deleted_rows_except_cust": RANKED + " select id from r where place > kept_n",
+        "common_blocks_cust": RANKED + " select distinct nation, balance from r where place <= kept_n intersect select distinct nation, balance from r where not any_bad",
         "quota_window_ord": PRIORITY + ", b as (select id, cast(((y - 1995) * 4 + q - 1) // 4 as bigint) \"year\", sa, cast(cls as bigint) cls from o) select id, \"year\", sa, cls from b qualify row_number() over (partition by \"year\", sa order by cls desc, id desc) <= 3",
         "full_domain_cust": FULL_DOMAIN,
         "search_accounting_cust": "select * from (values " + ", ".join(f"('{m}', '{s}', cast(2508 as bigint))" for m, ss in (("LOSS", ("NONE", "BLANK_VIOLATORS", "BLANK_ALL", "DROP_MINIMUM", "DROP_ALL")), ("DISCERN", ("NONE", "DROP_ALL", "DROP_MINIMUM")), ("CLASSIFY", ("NONE", "DROP_ALL", "DROP_MINIMUM"))) for s in ss) + ") t(metric, scheme, n_cuts)",

@@ -15,7 +15,7 @@ from ..operators import blocks as B
 from ..operators import bounds as L
 from ..operators import cells as C
 from ..operators import publish as P
-from ..operators.defences import amplify, perturb
+from ..operators.defences import amplify, perturb, pick_random
 from ..search.local import LocalTable, search_local
 from ..search.parallel import search, search_parallel, search_waves
 from ..sources.tables import event_stream, work_folder
@@ -189,6 +189,26 @@ def deleted_rows_except_cust(spark, sf_dir):
     return P.dropped_rows(work.rows, work.spec, published_cust(DROP_MINIMUM, spark, sf_dir))
 
 
+def common_blocks_cust(spark, sf_dir):
+    """Labels that two releases have in common."""
+    one, two = (published_cust(scheme, spark, sf_dir).select("nation", "balance") for scheme in (DROP_MINIMUM, DROP_ALL))
+    return one.intersect(two)
+
+
+def random_pick_cust(spark, sf_dir):
+    """Releases under a random one of the five cheapest cuts, by seed: place of the cut, its cost, violations left."""
+    work = W.cust(spark, sf_dir)
+    cells = work.cells().cache()
+    top = search(cells, work.trees, THIRD, DROP_MINIMUM, LOSS, top_h=5).top
+    out = None
+    for seed in range(4):
+        cost, cut = pick_random(top, seed)
+        left = P.check_release(P.release(work.rows, work.spec, cut, cells, THIRD, DROP_MINIMUM), [t.attr for t in work.trees], THIRD)
+        row = left.agg(F.count(F.lit(1)).alias("n_violations")).select(F.lit(seed).alias("seed"), F.lit(top.index((cost, cut)) + 1).alias("place"), F.lit(cost).alias("cost"), "n_violations")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 def quota_window_ord(spark, sf_dir):
     """Three rows of each priority and year, greatest class and id first: salted ranking against a plain window."""
     work = W.ord_(spark, sf_dir, "priority")
@@ -334,7 +354,7 @@ def amplify_counts_line5(spark, sf_dir):
 def anneal_line5(spark, sf_dir):
     work = W.line5(spark, sf_dir)
     table = LocalTable.of_cells(work.cells())
-    return anneal_many(spark, table, work.trees, table.task(work.trees, Thresholds.uniform(5), DROP_MINIMUM, LOSS), steps=60)
+    return anneal_many(spark, table, work.trees, table.task(work.trees, Thresholds.uniform(5), DROP_MINIMUM, LOSS), steps=200)
 
 
 def anneal_mean_line5(spark, sf_dir):
@@ -344,7 +364,7 @@ def anneal_mean_line5(spark, sf_dir):
 def trace_line5(spark, sf_dir):
     work = W.line5(spark, sf_dir)
     table = LocalTable.of_cells(work.cells())
-    return search_local(table, work.trees, table.task(work.trees, Thresholds.uniform(5), DROP_MINIMUM, LOSS), time_limit=20).trace_df(spark, "line5")
+    return search_local(table, work.trees, table.task(work.trees, Thresholds.uniform(5), DROP_MINIMUM, LOSS)).trace_df(spark, "line5")
 
 
 def perturbed_cust(spark, sf_dir):
@@ -392,7 +412,7 @@ def _queries() -> dict[str, Callable]:
         "violations_uniform_cust": violations_uniform_cust, "thresholds_by_frequency_ord": thresholds_by_frequency_ord, "violations_by_frequency_ord": violations_by_frequency_ord,
         "min_removals_cust": partial(min_removals_cust, False), "min_removals_recursive_cust": partial(min_removals_cust, True), "kept_closed_form_cust": kept_closed_form_cust,
         "release_check_cust": release_check_cust, "residual_risk_cust": residual_risk_cust, "exclusive_labels_cust": exclusive_labels_cust, "overlapping_boxes_cust": overlapping_boxes_cust,
-        "deleted_rows_except_cust": deleted_rows_except_cust, "quota_window_ord": quota_window_ord, "backends_cust": backends_cust, "full_domain_cust": full_domain_cust,
+        "deleted_rows_except_cust": deleted_rows_except_cust, "common_blocks_cust": common_blocks_cust, "random_pick_cust": random_pick_cust, "quota_window_ord": quota_window_ord, "backends_cust": backends_cust, "full_domain_cust": full_domain_cust,
         "gap_full_domain_cust": gap_full_domain_cust, "cost_table_cust": cost_table_cust, "attributes_costs_line7": attributes_costs_line7, "search_accounting_cust": search_accounting_cust, "amplify_counts_line5": amplify_counts_line5, "anneal_line5": anneal_line5,
         "anneal_mean_line5": anneal_mean_line5, "trace_line5": trace_line5, "perturbed_cust": perturbed_cust, "fpgrowth_cust": fpgrowth_cust, "stream_cells_evt": stream_cells_evt, "stream_release_evt": stream_release_evt,
     }
@@ -415,13 +435,18 @@ def _queries() -> dict[str, Callable]:
     for metric in (LOSS, DISCERN):
         out[f"optimum_doc_{metric.lower()}_custom"] = partial(optimum, W.doc, W.DOC_THRESHOLDS, metric, DROP_ALL)
         out[f"optimum_evt_{metric.lower()}"] = partial(optimum, W.evt, THIRD, metric, NONE)
-    out["ablation_ord"] = lambda s, d: V.ablation(s, W.ord_(s, d, "priority", 2), "ord", 4, 20)
-    out["granularities_line5"] = lambda s, d: V.granularities(s, d, 8)
-    out["attributes_line7"] = lambda s, d: V.by_attributes(s, W.line7(s, d), "line7", 4, 8)
+    out["ablation_ord"] = lambda s, d: V.ablation(s, W.ord_(s, d, "priority", 1), "ord")
+    out["granularities_line5"] = lambda s, d: V.granularities(s, d)
+    out["attributes_line7"] = lambda s, d: V.by_attributes(s, W.line7(s, d), "line7", 7, (NONE, DROP_ALL))
     out["rows_cust"] = lambda s, d: V.by_rows(s, W.cust(s, d), "cust")
+    out["rows_line7"] = lambda s, d: V.by_rows(s, W.line7(s, d).prefix(5), "line7, five attributes", (1, 2, 4), (NONE, DROP_ALL))
     out["cost_by_parts_cust"] = lambda s, d: V.cost_by_parts(s, W.cust(s, d), "cust")
-    out["cost_by_frequency_ord"] = lambda s, d: V.cost_by_frequency(s, W.ord_(s, d, "items", 2), "ord", (2, 3), 8)
-    out["against_annealing_line5"] = lambda s, d: V.against_annealing(s, W.line5(s, d), "line5", 5, 2, 40, 10)
+    out["cost_by_parts_ord"] = lambda s, d: V.cost_by_parts(s, W.ord_(s, d, "priority"), "ord")
+    out["cost_by_parts_line5"] = lambda s, d: V.cost_by_parts(s, W.line5(s, d), "line5", (2, 3, 4, 5, 6))
+    out["cost_by_frequency_ord"] = lambda s, d: V.cost_by_frequency(s, W.ord_(s, d, "items"), "ord")
+    out["against_annealing_line5"] = lambda s, d: V.against_annealing(s, W.line5(s, d), "line5")
+    out["traces_line5"] = lambda s, d: V.traces(s, W.line5(s, d))
+    out["classification_ord"] = lambda s, d: V.classification(s, W.ord_(s, d, "priority"))
     out["classification_cust"] = lambda s, d: V.classification(s, W.cust(s, d))
     return out
 

@@ -1,5 +1,7 @@
 """Cells, releases, bounds as aggregations, streams, and registered queries against their SQL."""
 
+from dataclasses import replace
+
 import duckdb
 import pytest
 from pyspark.sql import functions as F
@@ -16,7 +18,7 @@ from cutrelease.plans import workloads as W
 from cutrelease.search.local import LocalTable, Search, cut_cost
 from cutrelease.sources import tables as S
 from cutrelease.spec import BLANK_VIOLATORS, DISCERN, DROP_ALL, DROP_MINIMUM, LOSS, NONE, SCHEMES, CutNode, ReleaseSpec, Thresholds, leaf_cut, root_cut
-from cutrelease.streaming.windows import release_batches, window_cells
+from cutrelease.streaming.windows import WindowReleases, stream_cells, window_cells
 
 HALF = Thresholds.uniform(2)
 
@@ -129,26 +131,72 @@ def test_sources_and_sinks(spark, toy, tmp_path):
     assert spark.read.parquet(str(tmp_path / "cells")).where("top = 1").agg(F.sum("cnt")).first()[0] == 4
 
 
-def test_streams(spark, tmp_path):
+def some_events(spark, folder, parts):
+    """Event files of the small table, by a rule of the event id."""
     events = spark.read.parquet("/root/testdata/sf0.001/events.parquet")
-    for k in range(2):
-        events.where(F.col("event_id") % 2 == k).coalesce(1).write.parquet(str(tmp_path / f"p{k}"))
-        next((tmp_path / f"p{k}").glob("part*")).rename(tmp_path / f"events{k}.parquet")
-    done = release_batches(spark, str(tmp_path), str(tmp_path / "sink"), Thresholds.uniform(3), DROP_MINIMUM, LOSS, str(tmp_path / "check"))
-    assert len(done) == 2
-    out = spark.read.parquet(str(tmp_path / "sink"))
-    for k in range(2):
-        assert P.check_release(out.where(F.col("epoch") == k), ["hour", "weekday", "k"], Thresholds.uniform(3)).count() == 0
-    rows = events.withColumn("ts", F.col("ts").cast("timestamp"))
+    (folder / "in").mkdir()
+    for k, rule in enumerate(parts):
+        events.where(rule).coalesce(1).write.parquet(str(folder / f"p{k}"))
+        next((folder / f"p{k}").glob("part*")).rename(folder / "in" / f"events{k}.parquet")
+    return events.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def test_streams(spark, tmp_path):
+    """Windows are released once each, whatever files their events come in; repeated events count once."""
+    rows = some_events(spark, tmp_path, ["event_id % 2 = 0", "event_id % 2 = 1 or event_id < 50"])
+    run = WindowReleases(spark, str(tmp_path / "out"), Thresholds.uniform(3), DROP_MINIMUM, LOSS, late="60 days")
+    log = run.run(S.event_stream(spark, str(tmp_path / "in")), close=True).collect()
+    want = {r["w"]: r["n"] for r in rows.groupBy(F.window("ts", "7 days")["start"].alias("w")).agg(F.count("event_id").alias("n")).collect()}
+    assert sorted(r["window_start"] for r in log) == sorted(want) and all(r["status"] == "RELEASED" and 0 < r["n_rows"] <= want[r["window_start"]] for r in log)
+    out = spark.read.parquet(str(tmp_path / "out" / "released"))
+    assert out.groupBy("id").count().where("count > 1").count() == 0
+    for name in [r[0] for r in out.select("of_window").distinct().collect()]:
+        assert P.check_release(out.where(F.col("of_window") == name), ["hour", "weekday", "k"], Thresholds.uniform(3)).count() == 0
+    assert run.run(S.event_stream(spark, str(tmp_path / "in")), close=True).count() == len(log)
     assert window_cells(rows).agg(F.sum("cnt")).first()[0] <= 1000
     assert window_cells(rows, slide="1 day").count() >= window_cells(rows).count()
     assert window_cells(rows, session="1 hour").count() > 0
 
 
+def test_windows_without_a_cut_and_late_events(spark, tmp_path):
+    rows = some_events(spark, tmp_path, ["true"])
+    run = WindowReleases(spark, str(tmp_path / "out"), Thresholds.uniform(50), "NONE", LOSS, late="1 day")
+    log = run.run(S.event_stream(spark, str(tmp_path / "in"))).collect()
+    assert log and all(r["status"] == "BLOCKED" and r["cost"] is None for r in log)
+    closed = {r["window_start"] for r in log}
+    assert max(closed) < rows.agg(F.max("ts")).first()[0]  # the last window is open yet
+    run.batch(rows.where(F.window("ts", "7 days")["start"].isin(*closed)).limit(3), 7)
+    assert spark.read.parquet(str(tmp_path / "out" / "late")).count() == 3 and {r["window_start"] for r in run.log().collect()} == closed
+
+
+def test_streamed_cells_of_closed_windows(spark, tmp_path):
+    rows = some_events(spark, tmp_path, ["event_id % 2 = 0", "event_id % 2 = 1"])
+    got = stream_cells(spark, str(tmp_path / "in"), str(tmp_path / "cells"), str(tmp_path / "check"), late="60 days")
+    assert set(got.columns) == set(window_cells(rows).columns) and got.select("window_start").distinct().count() < window_cells(rows).select("window_start").distinct().count() + 1
+
+
+@pytest.mark.parametrize("kind", ["string", "date", "double"])
+def test_dropped_rows_for_ids_of_any_type(spark, kind):
+    """Which rows go follows the order of the ids, with gaps and a common beginning."""
+    work = W.cust(spark, "/root/testdata/sf0.001")
+    long = F.col("c_custkey")
+    made = {"string": F.concat(F.lit("user-0"), F.lpad((long * 7919 % 1000).cast("string"), 3, "0"), F.lit("é")), "date": F.date_add(F.lit("2000-01-01"), (long * 31 % 977).cast("int")), "double": F.pow(F.lit(1.9), long % 150)}[kind]
+    spec = replace(work.spec, id=lambda: made)
+    cut, third = tuple((0,) for _ in work.trees), Thresholds.custom({"BUILDING": (1, 9), "MACHINERY": (1, 12)}, (1, 1))
+    out = P.release(work.rows, spec, cut, work.cells(), third, DROP_MINIMUM, salts=5)
+    kept = {(r["sa"], r["id"]) for r in out.collect()}
+    for value in ("BUILDING", "MACHINERY"):
+        rows = [(r["cls"], r["id"]) for r in C.encode(work.rows, spec).where(F.col("sa") == value).collect()]
+        n, total = sum(s == value for s, _ in kept), len(rows)
+        major = [c for c in (0, 1)][int(C.encode(work.rows, spec).agg(F.avg("cls")).first()[0] > 0.5)]
+        best = sorted(rows, key=lambda r: (r[0] == major, r[0], r[1]), reverse=True)[:n]
+        assert 0 < n < total and {i for s, i in kept if s == value} == {i for _, i in best}
+
+
 CHEAP = [
     "cells_cust", "cells_ord", "cells_doc", "cells_conv", "cells_evt", "occurrences_cust", "cut_list_cust", "roll_up_finest_cust", "grouping_sets_ord", "range_lookup_balance", "confidence_cust", "violations_uniform_cust",
     "thresholds_by_frequency_ord", "min_removals_cust", "min_removals_recursive_cust", "kept_closed_form_cust", "residual_risk_cust", "suppress_drop_minimum_cust", "published_drop_minimum_cust", "published_blank_violators_cust",
-    "cost_loss_drop_minimum_cust", "cost_classify_drop_minimum_cust", "cost_discern_drop_all_cust", "bound_generic_cust", "bound_drop_sorted_cust", "optimum_loss_drop_minimum_cust_l3", "full_domain_cust", "quota_window_ord", "stream_cells_evt",
+    "cost_loss_drop_minimum_cust", "cost_classify_drop_minimum_cust", "cost_discern_drop_all_cust", "bound_generic_cust", "bound_drop_sorted_cust", "optimum_loss_drop_minimum_cust_l3", "full_domain_cust", "quota_window_ord", "stream_cells_evt", "bound_safe_discern_cust", "common_blocks_cust", "optimum_doc_loss_custom", "optimum_doc_discern_custom", "gap_full_domain_cust",
 ]
 
 

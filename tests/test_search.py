@@ -2,6 +2,7 @@
 
 import random
 from fractions import Fraction
+from itertools import product
 
 import numpy as np
 import pytest
@@ -13,7 +14,8 @@ from cutrelease.functions.keep import class_counts_kept, keep_counts
 from cutrelease.plans import workloads as W
 from cutrelease.search.local import LocalTable, Search, cut_cost, search_local
 from cutrelease.search.measures import NEVER, levelled, safe_drop_bound
-from cutrelease.search import parallel
+from cutrelease.operators import bounds
+from cutrelease.search import measures, parallel
 from cutrelease.search.parallel import node_values, search_parallel, search_waves
 from cutrelease.spec import BLANK_ALL, BLANK_VIOLATORS, CLASSIFY, DISCERN, DROP_ALL, DROP_MINIMUM, LEGAL, LOSS, METRICS, NONE, CutNode, Thresholds
 
@@ -173,6 +175,44 @@ def test_thresholds_beyond_64_bits(cust):
         assert search_local(table, work.trees, task).cost == node_values(cells, work.trees, [CutNode(work.trees, (), tuple((k, n) for k, part in enumerate(search_local(table, work.trees, task).cut) for n in part))], near, scheme, metric, 1500)[0][0]
 
 
+@pytest.mark.parametrize("seed", range(30))
+def test_a_split_keeps_a_violation(seed):
+    """However a block with a violation is split, some part has one."""
+    dice = random.Random(seed)
+    task = random_table(dice, (EDU, LAND)).task((EDU, LAND), Thresholds.custom({0: (1, 2), 1: (2, 5), 2: (1, 3)}), NONE, LOSS)
+    for _ in range(50):
+        whole = np.array([[dice.randrange(9) for _ in task.num]])
+        part = np.array([[dice.randint(0, int(x)) for x in whole[0]]])
+        if measures.violating(whole, task).any():
+            assert measures.violating(np.concatenate((part, whole - part)), task).any()
+
+
+def test_suppression_is_not_monotone():
+    """A finer cut may suppress more rows or fewer, so allowed cuts under suppression can't be pruned by generality."""
+    found = set()
+    for seed in range(60):
+        dice = random.Random(seed)
+        table = random_table(dice, (EDU, LAND))
+        task = table.task((EDU, LAND), Thresholds.custom({0: (1, 2), 1: (1, 2), 2: (1, 2)}), DROP_ALL, LOSS)
+        gone = [cut_cost(table, (EDU, LAND), cut, task)[1] for cut in (((0,), (0,)), ((1, 4), (0,)), ((1, 4), (1, 4)))]
+        found |= {np.sign(b - a) for a, b in zip(gone[:-1], gone[1:], strict=True)}
+    assert {1, -1} <= found
+
+
+@pytest.mark.parametrize("seed", range(20))
+def test_the_levelled_bound_is_the_least_over_all_deletions(seed):
+    """Against every number of survivors of every part, for DISCERN: what the drop bound is in general."""
+    dice = random.Random(seed)
+    sizes = [dice.randrange(1, 7) for _ in range(3)]
+    n, rows = sum(sizes), dice.randrange(1, 14)
+    for d in range(n + 1):
+        least = min((n - sum(x)) * rows + sum(v * v for v in x) for x in product(*(range(s + 1) for s in sizes)) if sum(x) <= n - d)
+        assert safe_drop_bound(np.array(sizes), d, max(rows, 1)) == least or 2 * max(sizes) <= rows
+        parts = sorted(((s, sizes.count(s)) for s in set(sizes)))
+        stays = min(sum(min(s, (rows + 1) // 2) * k for s, k in parts), n - d)
+        assert (n - stays) * rows + bounds.lowered(parts, stays) == least
+
+
 @pytest.mark.parametrize("seed", range(8))
 def test_bounds_are_sound_and_optima_exact_on_random_tables(seed):
     dice = random.Random(seed)
@@ -237,7 +277,7 @@ def test_classification_learns_from_two_thirds_at_every_size(spark, monkeypatch)
 
     sizes = []
     monkeypatch.setattr(evaluate, "classification_error", lambda train, test, names: sizes.append((train.count(), test.count())) or 0.0)
-    for n, folder in ((1500, "sf0.01"), (15000, "sf0.1")):
+    for n, folder in ((1500, "sf0.01"), (150, "sf0.001")):
         sizes.clear()
-        assert QUERIES["classification_cust"](spark, f"/root/testdata/{folder}").count() == 4
+        assert QUERIES["classification_cust"](spark, f"/root/testdata/{folder}").count() == 10
         assert sizes[0] == (2 * n // 3, n - 2 * n // 3) and all(test == n - 2 * n // 3 for _, test in sizes)
