@@ -5,9 +5,12 @@ it contains each of its words, so with words ordered by their count over all doc
 rarest, is enough to join on: an inverted index leads from that word to the offsets it has in windows. Length and
 position bounds drop starts outside the document, and an exact lookup of the run of words verifies the rest.
 
-The index is broadcast in blocks of items whose text is at most BLOCK_BYTES together (a longer single item is a block
-of its own); every block meets all documents. Null and empty texts have no words. Rows repeat as in the input. Items
-of null id mark words as hit but are in no list; rows of one item_id count as one item.
+The index is broadcast if the benchmark's texts are INDEX_BYTES together at most. A larger benchmark stays a table:
+documents and items give each of their windows a name, those of documents whose rarest word is none of an item's window
+are left out (by a filter of fixed size), and names are joined, with the words themselves as the last check. Null and empty
+texts have no words. Rows repeat as in the input, ids and texts alike; rows of one doc_id and other texts are apart.
+Items of null id mark words as hit but are in no list; rows of one item_id count as one item. Without documents there are
+no rows, and without items nothing is contaminated.
 """
 
 from __future__ import annotations
@@ -15,14 +18,18 @@ from __future__ import annotations
 import hashlib
 from collections import Counter
 
+import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .base import map_texts, read_table
+from . import hashing as H
+from .base import MemberFilter, bounded, checkpointed, map_texts, read_table
 
 WINDOW = 13
-BLOCK_BYTES = 1 << 20
+INDEX_BYTES = 1 << 20
+#: Words are put in order by the counts of so many buckets of their hashes where items are joined.
+BUCKETS = 1 << 17
 SCHEMA = "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"
 
 #: A-Z become a-z, ASCII other than letters and digits separates words, all else is part of one.
@@ -96,15 +103,6 @@ def word_counts(docs: DataFrame, vocabulary) -> DataFrame:
     return docs.select("text").mapInArrow(count, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
-def item_blocks(benchmark: DataFrame, block_bytes: int = BLOCK_BYTES) -> list[DataFrame]:
-    total = benchmark.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    blocks = -(-int(total) // block_bytes)
-    if blocks <= 1:
-        return [benchmark.select("item_id", "text")]
-    # texts are dealt out by hash, so a block holds its share of the bytes
-    return [benchmark.select("item_id", "text").where(F.pmod(F.xxhash64("text"), F.lit(blocks)) == b) for b in range(blocks)]
-
-
 def window_index(docs: DataFrame, items: DataFrame):
     """Broadcast index of one block of items."""
     sc = docs.sparkSession.sparkContext
@@ -114,12 +112,15 @@ def window_index(docs: DataFrame, items: DataFrame):
     return sc.broadcast(WindowIndex(rows, counts))
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+def is_small(benchmark: DataFrame, index_bytes: int) -> bool:
+    return (benchmark.agg(F.sum(F.octet_length("text"))).first()[0] or 0) <= index_bytes
+
+
+def contamination(docs: DataFrame, benchmark: DataFrame, index_bytes: int | None = None) -> DataFrame:
     """One row for each document: words, hit words, items found and the verdict."""
-    blocks = item_blocks(benchmark, block_bytes)
-    if len(blocks) > 1:
-        return _by_blocks(docs, blocks)
-    index = window_index(docs, blocks[0])
+    if not is_small(benchmark, INDEX_BYTES if index_bytes is None else index_bytes):
+        return _by_join(docs, benchmark).drop("text_key")
+    index = window_index(docs, benchmark.select("item_id", "text"))
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
@@ -137,38 +138,134 @@ def contamination(docs: DataFrame, benchmark: DataFrame, block_bytes: int = BLOC
     return map_texts(docs, ["doc_id", "text"], SCHEMA, make)
 
 
-def _by_blocks(docs: DataFrame, blocks: list[DataFrame]) -> DataFrame:
-    keyed = docs.select("doc_id", "text", F.xxhash64("text").alias("text_key"))
-    found = None
-    for block in blocks:
-        index = window_index(docs, block)
-
-        def search(batches, index=index):
-            for batch in batches:
-                got = []
-                for i, text in enumerate(batch.column("text").to_pylist()):
-                    hit, items = index.value.search(words_of(text))
-                    if hit:
-                        got.append((i, sorted(hit), listed(items)))
-                at = [g[0] for g in got]
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id").take(pa.array(at, pa.int64())), batch.column("text_key").take(pa.array(at, pa.int64())), pa.array([g[1] for g in got], pa.list_(pa.int64())), pa.array([g[2] for g in got], pa.list_(pa.string()))], names=["doc_id", "text_key", "hit", "items"])
-
-        part = keyed.mapInArrow(search, "doc_id long, text_key long, hit array<long>, items array<string>")
-        found = part if found is None else found.unionByName(part)
-    # one row a document and block at most: the lists stay as long as a document
-    merged = found.groupBy(F.col("doc_id").alias("f_id"), F.col("text_key").alias("f_key")).agg(F.array_distinct(F.flatten(F.collect_list("hit"))).alias("hit"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
+class Words:
+    """Words of many texts: their hashes, owners and bytes."""
+
+    def __init__(self, texts: pa.Array):
+        raw, ends = H.joined(texts)
+        self.raw = raw.to_pybytes().translate(TO_WORDS)
+        self.hashes, self.starts, self.ends = H.words(self.raw)
+        counts = np.diff(np.concatenate(([0], np.searchsorted(self.starts, ends))))
+        self.owner, self.first, self.counts = np.repeat(np.arange(len(ends)), counts), np.cumsum(counts) - counts, counts
+
+    def order(self, ranks: np.ndarray) -> np.ndarray:
+        """A number for each word, lower for rarer buckets, that names the word too."""
+        return (ranks[bucket(self.hashes)].astype(np.uint64) << np.uint64(47)) | (self.hashes >> np.uint64(17))
+
+    def runs(self, n: int) -> np.ndarray:
+        """Where runs of n words of one text begin."""
+        at = np.arange(max(0, len(self.hashes) - n + 1))
+        return at[self.owner[at] == self.owner[at + n - 1]] if len(at) else at
+
+    def text(self, at: int, n: int) -> bytes:
+        return b" ".join(self.raw[self.starts[at] : self.ends[at + n - 1]].split())
+
+
+def bucket(hashes: np.ndarray) -> np.ndarray:
+    return (H.mix(hashes, 61) & np.uint64(BUCKETS - 1)).astype(np.int64)
+
+
+def bucket_ranks(docs: DataFrame) -> np.ndarray:
+    """Place of each bucket by the occurrences of its words over all documents, the rarest first."""
+
+    def count(batches):
+        total = np.zeros(BUCKETS, dtype=np.int64)
+        for batch in batches:
+            for part in bounded(batch, "text"):
+                total += np.bincount(bucket(Words(part.column(0)).hashes), minlength=BUCKETS)
+        some = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(total[some])], names=["bucket", "n"])
+
+    rows = docs.select("text").mapInArrow(count, "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toArrow()
+    counts, ranks = np.zeros(BUCKETS, dtype=np.int64), np.empty(BUCKETS, dtype=np.int64)
+    counts[rows.column("bucket").to_numpy()] = rows.column("n").to_numpy()
+    ranks[np.argsort(counts, kind="stable")] = np.arange(BUCKETS)
+    return ranks
+
+
+RUN = "n int, window long, anchor long, run binary"
+
+
+def windows_table(texts: DataFrame, ranks, ids: list[str], schema: str, lengths=None, anchors=None) -> DataFrame:
+    """The columns `ids` and each window of the texts, by its length, name, rarest word and words, with its place. Of items:
+    runs of WINDOW words, or all words of a shorter one. Of documents: runs of the lengths that items have, if a window of
+    an item has the same rarest word."""
 
     def make():
-        return lambda batch: {"doc_id": batch.column("doc_id"), "text_key": batch.column("text_key"), "n_words": [len(words_of(t)) for t in batch.column("text").to_pylist()]}
+        def work(batch: pa.RecordBatch) -> dict:
+            words = Words(batch.column("text"))
+            order = words.order(ranks.value)
+            out = {k: [] for k in ("text", "at", "n", "window", "anchor")}
+            for n in lengths if lengths is not None else range(1, WINDOW + 1):
+                at = words.runs(n)
+                if lengths is None and n < WINDOW:
+                    at = at[words.counts[words.owner[at]] == n]
+                if not len(at):
+                    continue
+                anchor = sliding(order, n, np.minimum)[at]
+                if anchors is not None:
+                    some = anchors.value.may_hold(anchor)
+                    at, anchor = at[some], anchor[some]
+                for key, values in (("text", words.owner[at]), ("at", at), ("n", np.full(len(at), n)), ("window", H.signed(H.sequence(words.hashes, n)[at])), ("anchor", H.signed(anchor))):
+                    out[key].append(values)
+            text, at, n, window, anchor = (np.concatenate(v) if v else np.zeros(0, np.int64) for v in out.values())
+            runs = [words.text(a, k) for a, k in zip(at.tolist(), n.tolist(), strict=True)]
+            owner = pa.array(text)
+            return {c: batch.column(c).take(owner) for c in ids} | {"start": at - words.first[text], "n": n, "window": window, "anchor": anchor, "run": runs}
+
+        return work
+
+    return map_texts(texts, [*ids, "text"], f"{schema}, start int, {RUN}", make)
+
+
+def sliding(values: np.ndarray, width: int, best) -> np.ndarray:
+    out = values[: len(values) - width + 1]
+    for k in range(1, width):
+        out = best(out, values[k : len(values) - width + 1 + k])
+    return out
+
 
+def covered(places) -> Column:
+    """Number of places that sorted (start, n) runs cover."""
+    start = F.struct(F.lit(0).alias("end"), F.lit(0).cast("long").alias("sum"))
+
+    def more(a, x):
+        end = F.greatest(a["end"], x["start"] + x["n"])
+        return F.struct(end.alias("end"), (a["sum"] + end - F.greatest(a["end"], x["start"])).alias("sum"))
+
+    return F.aggregate(places, start, more)["sum"]
+
+
+def joined_hits(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """f_id, f_key (hash of the text), n_hit and items of each document that holds a window."""
+    sc = docs.sparkSession.sparkContext
+    ranks = sc.broadcast(bucket_ranks(docs))
+    names = dict(benchmark.dtypes)
+    items = checkpointed(windows_table(benchmark, ranks, ["item_id"], f"item_id {names['item_id']}").drop("start"))
+    lengths = sorted(r[0] for r in items.select("n").distinct().collect())
+    anchors = sc.broadcast(MemberFilter.of(items.select("anchor")))
+    keyed = docs.select(F.col("doc_id").alias("f_id"), "text", F.xxhash64("text").alias("f_key"))
+    found = windows_table(keyed, ranks, ["f_id", "f_key"], "f_id long, f_key long", lengths, anchors)
+    runs = items.select("n", "window", "run").distinct()
+    hits = checkpointed(found.join(runs, ["n", "window", "run"]))
+    places = hits.groupBy("f_id", "f_key").agg(covered(F.array_sort(F.collect_set(F.struct("start", "n")))).alias("n_hit"))
+    held = hits.select("f_id", "f_key", "n", "window", "run").distinct().join(items.select("n", "window", "run", F.col("item_id").cast("string").alias("item")).where("item_id is not null").distinct(), ["n", "window", "run"])
+    lists = held.groupBy(F.col("f_id").alias("g_id"), F.col("f_key").alias("g_key")).agg(F.array_sort(F.collect_set("item")).alias("items"))
+    return places.join(lists, F.col("f_id").eqNullSafe(F.col("g_id")) & F.col("f_key").eqNullSafe(F.col("g_key")), "left").drop("g_id", "g_key")
+
+
+def _by_join(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+    def make():
+        return lambda batch: {"doc_id": batch.column("doc_id"), "text_key": batch.column("text_key"), "n_words": Words(batch.column("text")).counts}
+
+    keyed = docs.select("doc_id", "text", F.xxhash64("text").alias("text_key"))
     counted = map_texts(keyed, ["doc_id", "text", "text_key"], "doc_id long, text_key long, n_words long", make)
-    joined = counted.join(merged, F.col("doc_id").eqNullSafe(F.col("f_id")) & F.col("text_key").eqNullSafe(F.col("f_key")), "left")
-    n_hit = F.coalesce(F.size("hit"), F.lit(0)).cast("long")
+    joined = counted.join(joined_hits(docs, benchmark), F.col("doc_id").eqNullSafe(F.col("f_id")) & (F.col("text_key") == F.col("f_key")), "left")
+    n_hit = F.coalesce("n_hit", F.lit(0)).cast("long")
     items = F.coalesce("items", F.array().cast("array<string>"))
     return joined.select(
-        "doc_id", "n_words", F.when(F.col("hit").isNull(), 0).otherwise(n_hit).cast("long").alias("n_hit"), F.size(items).cast("long").alias("n_items"),
-        F.sha2(F.array_join(items, ","), 256).alias("items_sha256"),
-        (F.col("hit").isNotNull() & (20 * n_hit >= F.col("n_words"))).alias("contaminated"),
+        "doc_id", "n_words", n_hit.alias("n_hit"), F.size(items).cast("long").alias("n_items"), F.sha2(F.array_join(items, ","), 256).alias("items_sha256"),
+        ((n_hit > 0) & (20 * n_hit >= F.col("n_words"))).alias("contaminated"), "text_key",
     )
 
 
@@ -177,22 +274,19 @@ def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stage_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The documents that are not contaminated; every block of items is one more filter of the same pass.
-
-    A document goes when the words hit by any block's windows together reach the share, so hits of all blocks are
-    gathered before the verdict."""
-    blocks = item_blocks(read_table(spark, sf_dir, "benchmark"))
-    indexes = [window_index(docs, block) for block in blocks]
+    """The documents that are not contaminated, by one pass over them where the index is small, else by the join."""
+    benchmark = read_table(spark, sf_dir, "benchmark")
+    if not is_small(benchmark, INDEX_BYTES):
+        bad = _by_join(docs, benchmark).where("contaminated").select(F.col("doc_id").alias("__id"), F.col("text_key").alias("__key")).distinct()
+        return docs.join(bad, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.xxhash64("text") == F.col("__key")), "left_anti")
+    index = window_index(docs, benchmark.select("item_id", "text"))
 
     def keep(batches):
         for batch in batches:
             kept = []
             for text in batch.column("text").to_pylist():
                 words = words_of(text)
-                hit: set[int] = set()
-                for index in indexes:
-                    hit |= index.value.search(words)[0]
-                kept.append(not verdict(len(words), len(hit)))
+                kept.append(not verdict(len(words), len(index.value.search(words)[0])))
             yield batch.filter(pa.array(kept, pa.bool_()))
 
     return docs.mapInArrow(keep, docs.schema)

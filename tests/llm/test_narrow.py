@@ -104,7 +104,7 @@ def test_forest_keeps_good_rows_and_finds_poor_ones(spark, nothing):
     assert op4.judge_quality(docs, labels.limit(0)).where("not base_failed and not kept").count() == 0
 
 
-def test_contamination_in_blocks_and_by_force(spark, edge, nothing, small, plain):
+def test_contamination_by_index_by_join_and_by_force(spark, edge, nothing, small, plain):
     items = [(1, " ".join(f"word{i}" for i in range(20, 45))), (2, "one"), (3, ""), (4, None), (None, "a b c"), (2, "one"), (5, "missing " * 13)]
     bench = spark.createDataFrame(items, "item_id long, text string")
     runs = {}
@@ -130,6 +130,16 @@ def test_contamination_in_blocks_and_by_force(spark, edge, nothing, small, plain
     assert both[0] == both[1]
 
 
+def test_contaminated_documents_go_on_either_way(spark, edge, nothing, small, sf, monkeypatch):
+    clean = [r["doc_id"] for r in op5.op5_decontamination(spark, sf).where("not contaminated").collect()]
+    for size in (1 << 20, 4000):
+        monkeypatch.setattr(op5, "INDEX_BYTES", size)
+        out = op5.stage_decontamination(spark, small, sf)
+        assert out.columns == small.columns and sorted(r["doc_id"] for r in out.select("doc_id").collect()) == sorted(clean)
+        rows = op5.stage_decontamination(spark, edge, sf)
+        assert rows.columns == edge.columns and rows.count() == edge.count() and op5.stage_decontamination(spark, nothing, sf).count() == 0
+
+
 def test_piece_ids_are_the_librarys_and_come_back(edge, nothing, plain):
     library = sentencepiece.SentencePieceProcessor(model_file=_tokenizer_assets.path("piece_bpe_32k.model"))
     codec = op7.model("piece_bpe_32k.model")
