@@ -4,8 +4,13 @@ Every version of a text is a blob named by the SHA-256 of its bytes. The ledger
 version, findings); a scan reads the texts of those blobs only that the ledger lacks under the present rule version,
 each once, whatever the number of paths that hold it, and findings are joined back to all paths.
 
-Null texts are the empty blob. A null doc_id is a path like any other; rows repeat as in the input. Positions are
-code points, ends exclusive.
+The query keeps the ledger of a table under the shared folder, by the table's path, so that a second scan of it reads
+new blobs only, or all of them for a new rule version.
+
+Null and empty texts are the empty blob, which has no findings; texts of any length are scanned whole. A null doc_id is a
+path like any other; rows repeat as in the input, and of the paths of a blob with the least doc_id any may be read.
+Findings that begin at one place are in the order of their kinds. An empty table gives no rows. Positions are code
+points, ends exclusive.
 """
 
 from __future__ import annotations
@@ -17,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .base import map_texts, read_table, shared_folder, text_or_empty
+from .base import checkpointed, join_hot, map_texts, read_table, shared_base, text_or_empty, written
 
 RULE_VERSION = 1
 
@@ -54,7 +59,7 @@ def find_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(found)
 
 
-def written(spans) -> str:
+def listed(spans) -> str:
     return ",".join(f"{KINDS[k]}:{start}:{end}" for start, k, end in spans)
 
 
@@ -72,8 +77,8 @@ def scan(texts: DataFrame, rule_version: int = RULE_VERSION) -> DataFrame:
             out = {"blob_id": batch.column("blob_id"), "rule_version": [rule_version] * len(all_spans)}
             for k, kind in enumerate(KINDS[:BASE]):
                 out[f"n_{kind}"] = [sum(s[1] == k for s in spans) for spans in all_spans]
-            out["base_sha256"] = [hashlib.sha256(written([s for s in spans if s[1] < BASE]).encode()).hexdigest() for spans in all_spans]
-            out["spans"] = [written(spans) for spans in all_spans]
+            out["base_sha256"] = [hashlib.sha256(listed([s for s in spans if s[1] < BASE]).encode()).hexdigest() for spans in all_spans]
+            out["spans"] = [listed(spans) for spans in all_spans]
             return out
 
         return work
@@ -104,9 +109,10 @@ class BlobLedger:
     def unseen(self, paths: DataFrame) -> DataFrame:
         """(blob_id, text) once for each blob without an entry: its text comes from the path of the least doc_id."""
         held = blobs(paths).groupBy("blob_id").agg(F.min("doc_id").alias("holder"))
-        held = held.join(self.seen().select("blob_id"), "blob_id", "left_anti").withColumnRenamed("blob_id", "held")
+        # a table without a partitioning by blob, so that the join deals both sides by the pair of blob and path
+        held = checkpointed(held.join(self.seen().select("blob_id"), "blob_id", "left_anti").withColumnRenamed("blob_id", "held"))
         texts = paths.select("doc_id", text_or_empty().alias("text"), F.sha2(text_or_empty(), 256).alias("blob_id"))
-        # the pair of blob and holder spreads a blob of many paths, of which one row only finds its partner
+        # of a blob of many paths one row only finds its partner
         return texts.join(held, (F.col("blob_id") == F.col("held")) & F.col("doc_id").eqNullSafe(F.col("holder"))).select("blob_id", "text")
 
     def update(self, paths: DataFrame) -> None:
@@ -114,13 +120,24 @@ class BlobLedger:
         scan(self.unseen(paths), self.rule_version).dropDuplicates(["blob_id"]).write.mode("append").parquet(self.folder)
 
     def findings(self, paths: DataFrame) -> DataFrame:
-        """All columns of a blob's entry for every path."""
-        return blobs(paths).join(self.seen().dropDuplicates(["blob_id"]).drop("rule_version"), "blob_id", "left")
+        """All columns of a blob's entry for every path, null where it is not scanned yet. Entries of blobs with a large
+        share of the paths go to all tasks, so that no task joins all of their paths."""
+        named = written(blobs(paths), "paths")
+        sizes = checkpointed(named.groupBy("blob_id").agg(F.count(F.lit(1)).alias("paths")))
+        total = sizes.agg(F.coalesce(F.sum("paths"), F.lit(0))).first()[0]
+        entries = self.seen().dropDuplicates(["blob_id"]).drop("rule_version")
+        entries = sizes.join(entries, "blob_id", "left")
+        return join_hot(named, entries, ["blob_id"], F.col("paths"), int(total)).drop("paths")
+
+
+def ledger_folder(spark: SparkSession, source: str) -> str:
+    """The place of a source's ledger in the shared folder: later scans of the source find what earlier ones wrote."""
+    return f"{shared_base(spark)}/secret-ledger-{hashlib.sha256(source.encode()).hexdigest()[:16]}"
 
 
 def op10_secret_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
-    ledger = BlobLedger(spark, shared_folder(spark, "ledger"))
+    ledger = BlobLedger(spark, ledger_folder(spark, sf_dir))
     ledger.update(docs)
     return ledger.findings(docs).select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans")
 

@@ -323,3 +323,15 @@ def test_ledger_scans_only_what_it_lacks(spark, edge, nothing, tmp_path):
     digest = hashlib.sha256(",".join(f"{op10.KINDS[k]}:{a}:{b}" for a, k, b in want).encode()).hexdigest()
     assert sorted(g for g in got if g[0] >= 50) == [(50, 1, digest), (51, 1, digest)] and len(got) == 3
     assert ledger.findings(edge).count() == len(ROWS) and ledger.findings(nothing).count() == 0
+
+
+def test_a_second_scan_of_a_table_reads_new_blobs_only(spark, small, tmp_path):
+    """Versions of a file over time: each scan reads the texts that the ledger lacks, findings cover all paths."""
+    folder = str(tmp_path / "tables")
+    versions = [[(1, SECRETS[0]), (2, "plain")], [(1, SECRETS[0] + " more"), (2, "plain"), (3, SECRETS[0])]]
+    for k, (rows, new) in enumerate(zip(versions, (2, 1), strict=True)):
+        spark.createDataFrame(rows, "doc_id long, text string").write.mode("overwrite").parquet(f"{folder}/documents.parquet")
+        ledger = op10.BlobLedger(spark, op10.ledger_folder(spark, folder))
+        assert ledger.unseen(spark.read.parquet(f"{folder}/documents.parquet")).count() == new
+        found = {r["doc_id"]: r["n_assign"] for r in op10.op10_secret_ledger(spark, folder).collect()}
+        assert found == {i: len([s for s in base_spans(t) if s[1] == 0]) if "plain" not in t else 0 for i, t in rows} and ledger.seen().count() == 2 + k
