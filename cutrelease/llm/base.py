@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -35,6 +36,21 @@ def bounded(batch: pa.RecordBatch, text: str) -> Iterator[pa.RecordBatch]:
         yield batch.slice(start)
 
 
+def tidied(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """The function of a task's batches, after which its worker gives free memory back: workers live on, and what they
+    hold counts against their executor."""
+
+    def tidy(batches: Iterator) -> Iterator:
+        yield from run(batches)
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except (AttributeError, OSError):  # not this C library
+            pass
+
+    return tidy
+
+
 def map_texts(df: DataFrame, columns: list[str], schema: str, make: Callable[[], Callable[[pa.RecordBatch], dict]], text: str = "text") -> DataFrame:
     """Narrow map over the given columns only. `make()` runs once a task and returns the function of a bounded batch,
     which gives a dict of output columns in the order of `schema`."""
@@ -50,7 +66,7 @@ def map_texts(df: DataFrame, columns: list[str], schema: str, make: Callable[[],
                 got = work(part)
                 yield pa.RecordBatch.from_arrays([_array(got[f.name], f.type) for f in target], schema=target)
 
-    return df.select(*columns).mapInArrow(run, out_schema)
+    return df.select(*columns).mapInArrow(tidied(run), out_schema)
 
 
 def _array(values, kind: pa.DataType) -> pa.Array:
@@ -147,7 +163,7 @@ def map_groups(df: DataFrame, key: str, schema: str, work: Callable[[pa.RecordBa
         if held:
             yield packed(closed(held))
 
-    return df.select(*columns).repartition(key).sortWithinPartitions(key).mapInArrow(run, out_schema)
+    return df.select(*columns).repartition(key).sortWithinPartitions(key).mapInArrow(tidied(run), out_schema)
 
 
 #: Keys with a greater share of the rows than one in so many are hot: there can't be more of them than that.
@@ -196,7 +212,7 @@ class MemberFilter:
                 np.bitwise_or.at(bits, inverse, bit)
                 yield pa.RecordBatch.from_arrays([pa.array(unique), pa.array(bits.view(np.int64))], names=["word", "bits"])
 
-        rows = names.mapInArrow(places, "word long, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits")).toArrow()
+        rows = names.mapInArrow(tidied(places), "word long, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits")).toArrow()
         spots[rows.column("word").to_numpy()] = rows.column("bits").to_numpy().view(np.uint64)
         return cls(spots)
 

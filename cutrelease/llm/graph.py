@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import checkpointed
+from .base import checkpointed, tidied
 
 MOST_ROUNDS = 60
 #: Links that a task contracts in one go.
@@ -51,7 +51,7 @@ def contracted(links: DataFrame) -> DataFrame:
         moved = np.flatnonzero(label != np.arange(len(nodes)))
         return pa.RecordBatch.from_arrays([pa.array(nodes[label[moved]]), pa.array(nodes[moved])], names=["a", "b"])
 
-    return links.select("a", "b").mapInArrow(run, "a long, b long")
+    return links.select("a", "b").mapInArrow(tidied(run), "a long, b long")
 
 
 def components(links: DataFrame) -> DataFrame:

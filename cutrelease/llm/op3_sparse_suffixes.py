@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import hashing as H
-from .base import MemberFilter, checkpointed, map_groups, map_texts, read_table
+from .base import MemberFilter, checkpointed, map_groups, map_texts, read_table, tidied
 
 MIN_WORDS, GRAM, SPAN = 50, 15, 36
 #: Words that a passage has left at least from its first retained position.
@@ -186,7 +186,7 @@ def shared_windows(partial: DataFrame) -> DataFrame:
         if held is not None:
             yield rows(*held, True)
 
-    return partial.repartition("window").sortWithinPartitions("window").mapInArrow(run, SHARED)
+    return partial.repartition("window").sortWithinPartitions("window").mapInArrow(tidied(run), SHARED)
 
 
 def merged(batch: pa.RecordBatch) -> list[tuple]:

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .base import MemberFilter, checkpointed, map_texts, read_table
+from .base import MemberFilter, checkpointed, map_texts, read_table, tidied
 
 #: At most so many labelled rows grow the forest (its threshold is set on all), those of the smallest hash of their doc_id.
 LABELLED_ROWS = 4000
@@ -151,11 +151,14 @@ class Forest:
         return self
 
 
-def rule_statistics(docs: DataFrame, forest=None) -> DataFrame:
-    """Counts and rates of every whole text; with a broadcast forest also its score."""
+def rule_statistics(docs: DataFrame, forest=None, some=None) -> DataFrame:
+    """Counts and rates of every whole text; with a broadcast forest also its score. With a broadcast filter of doc_ids
+    only its members are judged, and a few others."""
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
+            if some is not None:
+                batch = batch.filter(pa.array(some.value.may_hold(batch.column("doc_id").to_numpy(zero_copy_only=False).view(np.uint64))))
             both = [rule_counts(t) for t in batch.column("text").to_pylist()]
             counts, rates = [c for c, _ in both], np.array([r for _, r in both]).reshape(len(both), len(RATES))
             failed = [base_failed(c) for c in counts]
@@ -163,8 +166,8 @@ def rule_statistics(docs: DataFrame, forest=None) -> DataFrame:
             out |= {name: [c[k] for c in counts] for k, name in enumerate(COUNTS)}
             if forest is not None:
                 grown = forest.value
-                score = grown.score(rates)
-                out |= {"score": score, "kept": ~np.array(failed) & (score < grown.threshold)}
+                score = grown.score(rates) if len(both) else np.zeros(0)
+                out |= {"score": score, "kept": ~np.array(failed, dtype=bool) & (score < grown.threshold)}
             return out
 
         return work
@@ -198,12 +201,8 @@ def calibrated(forest: Forest, docs: DataFrame, labels: DataFrame, spared: float
     known = labels.where("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.min("quality").alias("quality"))
     some = sc.broadcast(MemberFilter.of(known.select("doc_id")))
 
-    def labelled(batches):
-        for batch in batches:
-            yield batch.filter(pa.array(some.value.may_hold(batch.column("doc_id").to_numpy(zero_copy_only=False).view(np.uint64))))
-
     texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    scores = rule_statistics(texts.mapInArrow(labelled, texts.schema), sc.broadcast(forest)).where("not base_failed").select("doc_id", "score")
+    scores = rule_statistics(texts, sc.broadcast(forest), some).where("not base_failed").select("doc_id", "score")
     scores = checkpointed(scores.join(known, "doc_id").select("score", (F.col("quality") > 0).alias("good")))
     fine, poor = scores.where("good"), scores.where("not good")
     n = fine.count()
@@ -243,4 +242,4 @@ def stage_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
                 kept &= grown.score(np.array([r for _, r in both])) < grown.threshold
             yield batch.filter(pa.array(kept))
 
-    return docs.mapInArrow(keep, docs.schema)
+    return docs.mapInArrow(tidied(keep), docs.schema)

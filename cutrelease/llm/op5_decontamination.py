@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import hashing as H
-from .base import MemberFilter, bounded, checkpointed, map_texts, read_table
+from .base import MemberFilter, bounded, checkpointed, map_texts, read_table, tidied
 
 WINDOW = 13
 INDEX_BYTES = 1 << 20
@@ -100,7 +100,7 @@ def word_counts(docs: DataFrame, vocabulary) -> DataFrame:
                     total.update(w for w in words if w in known)
         yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.binary()), pa.array(list(total.values()), pa.int64())], names=["word", "n"])
 
-    return docs.select("text").mapInArrow(count, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    return docs.select("text").mapInArrow(tidied(count), "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
 def window_index(docs: DataFrame, items: DataFrame):
@@ -176,7 +176,7 @@ def bucket_ranks(docs: DataFrame) -> np.ndarray:
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(total[some])], names=["bucket", "n"])
 
-    rows = docs.select("text").mapInArrow(count, "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toArrow()
+    rows = docs.select("text").mapInArrow(tidied(count), "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toArrow()
     counts, ranks = np.zeros(BUCKETS, dtype=np.int64), np.empty(BUCKETS, dtype=np.int64)
     counts[rows.column("bucket").to_numpy()] = rows.column("n").to_numpy()
     ranks[np.argsort(counts, kind="stable")] = np.arange(BUCKETS)
@@ -289,7 +289,7 @@ def stage_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
                 kept.append(not verdict(len(words), len(index.value.search(words)[0])))
             yield batch.filter(pa.array(kept, pa.bool_()))
 
-    return docs.mapInArrow(keep, docs.schema)
+    return docs.mapInArrow(tidied(keep), docs.schema)
 
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"

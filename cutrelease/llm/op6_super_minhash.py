@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import hashing as H
-from .base import MemberFilter, checkpointed, map_groups, map_texts, read_table
+from .base import MemberFilter, checkpointed, join_hot, map_groups, map_texts, read_table
 from .graph import components
 
 REGISTERS, BAND_ROWS = 96, 4
@@ -168,8 +168,9 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80) -> Dat
     """doc_id, n_shingles, component_id, kept for every row."""
     seen = checkpointed(profiles(docs, shingle))
     named = seen.where("doc_id is not null and n_shingles > 0")
-    classes = named.groupBy("set_a", "set_b", "n_shingles").agg(F.min("doc_id").alias("holder"))
-    held = named.join(classes.withColumnRenamed("holder", "doc_id"), ["set_a", "set_b", "n_shingles", "doc_id"], "left_semi").dropDuplicates(["set_a", "set_b", "n_shingles"])
+    # a table without a partitioning by set, so that the join deals both sides by set and doc_id
+    classes = checkpointed(named.groupBy("set_a", "set_b", "n_shingles").agg(F.min("doc_id").alias("holder"), F.count(F.lit(1)).alias("rows")))
+    held = named.join(classes.drop("rows").withColumnRenamed("holder", "doc_id"), ["set_a", "set_b", "n_shingles", "doc_id"], "left_semi").dropDuplicates(["set_a", "set_b", "n_shingles"])
     # a doc_id that holds several sets (repeated ids) stands for each of them
     held = held.withColumn("class_id", F.xxhash64("set_a", "set_b", "n_shingles"))
     keys = held.select("doc_id", "class_id", "n_shingles", F.explode("bands").alias("key"))
@@ -202,8 +203,11 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80) -> Dat
 
     links = map_groups(met.select("part", "doc_id", "elements"), "part", "a long, b long", verified)
     final = components(links)
-    known = seen.select("doc_id", "n_shingles", "set_a", "set_b").join(classes, ["set_a", "set_b", "n_shingles"], "left")
-    known = known.join(final.withColumnRenamed("node", "holder"), "holder", "left")
+    total = classes.agg(F.coalesce(F.sum("rows"), F.lit(0))).first()[0]
+    decided = checkpointed(classes.join(final.withColumnRenamed("node", "holder"), "holder", "left"))
+    known = join_hot(named.select("doc_id", "n_shingles", "set_a", "set_b"), decided, ["set_a", "set_b", "n_shingles"], F.col("rows"), int(total)).select("doc_id", "n_shingles", "holder", "component")
+    others = seen.where("doc_id is null or n_shingles = 0").select("doc_id", "n_shingles", F.lit(None).cast("long").alias("holder"), F.lit(None).cast("long").alias("component"))
+    known = known.unionByName(others)
     component = F.when(F.col("n_shingles") > 0, F.coalesce("component", "holder", "doc_id")).otherwise(F.col("doc_id"))
     return known.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), component).alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 

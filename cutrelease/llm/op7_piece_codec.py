@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .base import map_texts, read_table
+from .base import map_texts, read_table, tidied
 
 MARK = "▁"
 REMEMBERED_UNITS, REMEMBERED_PAIRS, SHORT = 800_000, 1_000_000, 48
@@ -226,7 +226,7 @@ def decode_documents(encoded: DataFrame, vocabulary: str = "piece_bpe_32k.model"
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([None if i is None else codec.decode(i) for i in batch.column("piece_ids").to_pylist()], pa.string())], names=["doc_id", "text"])
 
-    return encoded.select("doc_id", "piece_ids").mapInArrow(decode, "doc_id long, text string")
+    return encoded.select("doc_id", "piece_ids").mapInArrow(tidied(decode), "doc_id long, text string")
 
 
 def codec_digest(docs: DataFrame, vocabulary: str = "piece_bpe_32k.model") -> DataFrame:

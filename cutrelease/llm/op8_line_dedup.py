@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import hashing as H
-from .base import MemberFilter, bounded, checkpointed, join_hot, map_groups, map_texts, read_table, written
+from .base import MemberFilter, bounded, checkpointed, join_hot, map_groups, map_texts, read_table, tidied, written
 from .graph import components, spread
 from .op6_super_minhash import in_blocks
 
@@ -119,7 +119,7 @@ def bucket_ranks(docs: DataFrame) -> np.ndarray:
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(total[some])], names=["bucket", "n"])
 
-    rows = docs.select("text").mapInArrow(count, "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toArrow()
+    rows = docs.select("text").mapInArrow(tidied(count), "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toArrow()
     counts = np.zeros(BUCKETS, dtype=np.int64)
     counts[rows.column("bucket").to_numpy()] = rows.column("n").to_numpy()
     ranks = np.empty(BUCKETS, dtype=np.int32)
@@ -287,7 +287,7 @@ def dealt(classes: DataFrame, buckets: int) -> DataFrame:
             at_bucket.append(int(bucket_of[some[0]]) * (MOST_WIDTH + 1) + w)
         return pa.RecordBatch.from_arrays([pa.array(at_bucket, pa.int64()), pa.array(out, pa.binary())], names=["kind", "rows"])
 
-    blobs = classes.select("name_a", "n", "detail").mapInArrow(run, "kind long, rows binary")
+    blobs = classes.select("name_a", "n", "detail").mapInArrow(tidied(run), "kind long, rows binary")
     return blobs.select(F.floor(F.col("kind") / (MOST_WIDTH + 1)).alias("bucket"), (F.col("kind") % (MOST_WIDTH + 1)).alias("width"), "rows")
 
 
@@ -378,7 +378,7 @@ def candidate_links(classes: DataFrame, buckets: int) -> DataFrame:
         if often.any():
             yield passed(word, name, n_at, bits, sizes, often)
 
-    return dealt(classes, buckets).repartition(min(buckets, MOST_TASKS), "bucket").sortWithinPartitions("bucket").mapInArrow(run, MET)
+    return dealt(classes, buckets).repartition(min(buckets, MOST_TASKS), "bucket").sortWithinPartitions("bucket").mapInArrow(tidied(run), MET)
 
 
 def removals(docs: DataFrame) -> DataFrame:

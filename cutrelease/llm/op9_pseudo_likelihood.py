@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import hashing as H
-from .base import MemberFilter, bounded, checkpointed, map_texts, read_table
+from .base import MemberFilter, bounded, checkpointed, map_texts, read_table, tidied
 
 #: Choices at each of the three levels: from the first to MOST_WIDTH by the count of words of LEAST occurrences.
 WIDTH, MOST_WIDTH, LEAST, SHARED = 10, 32, 5, 256
@@ -48,7 +48,7 @@ def word_counts(docs: DataFrame) -> DataFrame:
                 word, n = np.unique(H.words(H.joined(part.column(0))[0])[0], return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(H.signed(word)), pa.array(n.astype(np.int64))], names=["word", "n"])
 
-    return docs.select("text").mapInArrow(count, "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    return docs.select("text").mapInArrow(tidied(count), "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
 class Vocabulary:
@@ -314,8 +314,8 @@ def train(docs: DataFrame, vocabulary, start, shards: int) -> WindowNetwork:
             yield packed([(now, (total / seen).astype(np.float32))], [0], [seen])
 
     schema = "part int, first int, weights binary, seen long"
-    rows = token_ids(docs, vocabulary, shards).repartition(min(shards, MOST_TASKS), "shard").sortWithinPartitions("shard", "doc_id", "text_key").select("shard", "ids").mapInArrow(local, schema)
-    rows = rows.repartition("part").sortWithinPartitions("part", "first").mapInArrow(averaged, schema).collect()
+    rows = token_ids(docs, vocabulary, shards).repartition(min(shards, MOST_TASKS), "shard").sortWithinPartitions("shard", "doc_id", "text_key").select("shard", "ids").mapInArrow(tidied(local), schema)
+    rows = rows.repartition("part").sortWithinPartitions("part", "first").mapInArrow(tidied(averaged), schema).collect()
     if not rows:
         return WindowNetwork(width).load(start.value)
     return WindowNetwork(width).load(np.concatenate([np.frombuffer(r["weights"], dtype=np.float32) for r in sorted(rows, key=lambda r: r["part"])]))
@@ -342,7 +342,7 @@ def vocabulary_of(counts: DataFrame) -> Vocabulary:
     of_ids = np.zeros(width**3, dtype=np.int64)
     of_ids[: len(n[:own])] = n[:own]
     of_ids[own:-1] = np.bincount(Vocabulary.shared(word[own:].view(np.uint64)), n[own:], SHARED)
-    for r in rare.mapInArrow(sums, "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).collect():
+    for r in rare.mapInArrow(tidied(sums), "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).collect():
         of_ids[own + r["id"]] += r["n"]
     return Vocabulary(word[:own], width, of_ids, (word[own:], n[own:]), rare.where("n > 1"))
 
