@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import hashing as H
-from .base import MemberFilter, checkpointed, map_groups, map_texts, read_table, tidied
+from .base import MemberFilter, checkpointed, join_hot, map_groups, map_texts, read_table, tidied
 
 MIN_WORDS, GRAM, SPAN = 50, 15, 36
 #: Words that a passage has left at least from its first retained position.
@@ -201,7 +201,7 @@ def merged(batch: pa.RecordBatch) -> list[tuple]:
 def repeated_passages(docs: DataFrame) -> DataFrame:
     sc = docs.sparkSession.sparkContext
     named = checkpointed(classes_of(docs))
-    classes = named.groupBy("name_a", "name_b").agg(F.min("doc_id").alias("holder"), F.max("doc_id").alias("last"))
+    classes = named.groupBy("name_a", "name_b").agg(F.min("doc_id").alias("holder"), F.max("doc_id").alias("last"), F.count(F.lit(1)).alias("rows"))
     often = beginnings(docs).groupBy("first").agg(F.min("name").alias("low"), F.max("name").alias("high")).where("low < high")
     holders, repeated = sc.broadcast(MemberFilter.of(classes.select("holder"))), sc.broadcast(MemberFilter.of(often.select("first")))
     shared = checkpointed(shared_windows(windows(docs, holders, repeated)))
@@ -211,7 +211,8 @@ def repeated_passages(docs: DataFrame) -> DataFrame:
     found = places.join(shared.select("window", "low", "second", F.explode(parts).alias("part")), ["window", "part"])
     found = found.select("doc_id", "start", F.when(F.col("doc_id") == F.col("low"), F.col("second")).otherwise(F.col("low")).alias("partner"))
     partial = map_groups(found, "doc_id", "doc_id long, spans string, n_repeated long, partner long", merged, least=1)
-    whole = named.join(classes, ["name_a", "name_b"]).where("holder < last")
+    several = checkpointed(classes.where("holder < last"))
+    whole = join_hot(named, several, ["name_a", "name_b"], F.col("rows"), named.count())
     whole = whole.select("doc_id", "n_words", F.concat(F.lit("0:"), F.col("n_words").cast("string")).alias("spans"), F.col("n_words").alias("n_repeated"), F.when(F.col("doc_id") == F.col("holder"), F.col("last")).otherwise(F.col("holder")).alias("partner"))
     others = partial.join(whole.select("doc_id"), "doc_id", "left_anti").join(named.select("doc_id", "n_words").dropDuplicates(["doc_id"]), "doc_id")
     return whole.dropDuplicates(["doc_id"]).unionByName(others.select("doc_id", "n_words", "spans", "n_repeated", "partner"))
