@@ -145,6 +145,17 @@ def test_lines_removed_with_short_and_long_lists(spark, monkeypatch, postings, t
     assert removed_by(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)) == removed(rows, text_keys(spark, rows))
 
 
+def test_links_of_lists_with_the_same_classes(spark):
+    # ten lists of the same sixty classes, each in an order of its own: one star around the least class
+    dice, names = random.Random(5), list(range(100, 160))
+    orders = [dice.sample(names, len(names)) for _ in range(10)]
+    rows = op8.Postings(np.array([n for o in orders for n in o]), np.full(600, 20 * 4096), np.zeros(600, np.uint64), np.ones(600, np.int64))
+    at = np.arange(600).reshape(10, 60)
+    got = {link for some in at for link in rows.linked(np.repeat(some[0], 59), some[1:])}
+    assert got == {(100, n) for n in names[1:]}
+    assert len(rows.linked(np.repeat(at[:, 0], 59), at[:, 1:].ravel())) == 59
+
+
 def test_lines_of_repeated_and_null_ids(spark):
     """A line goes for an earlier similar one only, whatever ids the rows have."""
     same, own = "a b c d e f g h i j", "unique unrelated line never seen before ok"
