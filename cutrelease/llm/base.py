@@ -51,9 +51,9 @@ def tidied(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator
     return tidy
 
 
-def map_texts(df: DataFrame, columns: list[str], schema: str, make: Callable[[], Callable[[pa.RecordBatch], dict]], text: str = "text") -> DataFrame:
+def map_texts(df: DataFrame, columns: list[str], schema: str, make: Callable[[], Callable[[pa.RecordBatch], dict]], text: str = "text", done: Callable[[], None] | None = None) -> DataFrame:
     """Narrow map over the given columns only. `make()` runs once a task and returns the function of a bounded batch,
-    which gives a dict of output columns in the order of `schema`."""
+    which gives a dict of output columns in the order of `schema`. `done()` runs when a task ends."""
     out_schema = df.sparkSession.createDataFrame([], schema).schema if isinstance(schema, str) else schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -65,6 +65,8 @@ def map_texts(df: DataFrame, columns: list[str], schema: str, make: Callable[[],
             for part in bounded(whole, text):
                 got = work(part)
                 yield pa.RecordBatch.from_arrays([_array(got[f.name], f.type) for f in target], schema=target)
+        if done is not None:
+            done()
 
     return df.select(*columns).mapInArrow(tidied(run), out_schema)
 

@@ -188,6 +188,12 @@ class PieceModel:
             out.append(got)
         return np.frombuffer(b"".join(out), dtype=np.int32)
 
+    def forget(self) -> None:
+        """Gives up what is only remembered: the workers of a session live on."""
+        self.unit_known.clear()
+        self.pairs.clear()
+        self.n_pairs = 0
+
     def decode(self, ids) -> str:
         """The text of ids; bytes that are no UTF-8 become U+FFFD."""
         raw = self.raw
@@ -207,7 +213,8 @@ def model(name: str) -> PieceModel:
 
 
 def encode_documents(docs: DataFrame, vocabulary: str = "piece_bpe_32k.model") -> DataFrame:
-    """All columns of `docs` and `piece_ids`, the ids of the whole text. A column of that name is replaced."""
+    """All columns of `docs` and `piece_ids`, the ids of the whole text. A column of that name is replaced. What a task
+    remembers goes with it: the workers of other stages share its memory."""
     kept = [c for c in docs.columns if c != "piece_ids"]
     schema = T.StructType([*docs.select(*kept).schema.fields, T.StructField("piece_ids", T.ArrayType(T.IntegerType()))])
 
@@ -215,7 +222,7 @@ def encode_documents(docs: DataFrame, vocabulary: str = "piece_bpe_32k.model") -
         codec = model(vocabulary)
         return lambda batch: {c: batch.column(c) for c in kept} | {"piece_ids": [codec.encode(t) for t in batch.column("text").to_pylist()]}
 
-    return map_texts(docs, kept, schema, make)
+    return map_texts(docs, kept, schema, make, done=lambda: model(vocabulary).forget())
 
 
 def decode_documents(encoded: DataFrame, vocabulary: str = "piece_bpe_32k.model") -> DataFrame:

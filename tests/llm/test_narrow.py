@@ -5,6 +5,7 @@ import re
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 from cutrelease import _tokenizer_assets
 import pytest
 import sentencepiece
@@ -335,3 +336,15 @@ def test_a_second_scan_of_a_table_reads_new_blobs_only(spark, small, tmp_path):
         assert ledger.unseen(spark.read.parquet(f"{folder}/documents.parquet")).count() == new
         found = {r["doc_id"]: r["n_assign"] for r in op10.op10_secret_ledger(spark, folder).collect()}
         assert found == {i: len([s for s in base_spans(t) if s[1] == 0]) if "plain" not in t else 0 for i, t in rows} and ledger.seen().count() == 2 + k
+
+
+def test_encoding_leaves_nothing_remembered_in_workers(spark, small):
+    op7.encode_documents(small.coalesce(1)).count()
+    op7.encode_documents(small.coalesce(1)).write.format("noop").mode("overwrite").save()
+
+    def held(batches):
+        for _ in batches:
+            pass
+        yield pa.RecordBatch.from_arrays([pa.array([sum(len(m.unit_known) + m.n_pairs for m in op7._MODELS.values())])], names=["n"])
+
+    assert {r["n"] for r in spark.range(8, numPartitions=8).mapInArrow(held, "n long").collect()} == {0}
