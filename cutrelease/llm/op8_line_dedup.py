@@ -4,7 +4,8 @@ A line is the set of its words (runs of other than \\x20 and \\x09-\\x0D, A-Z lo
 one, by doc_id and then by position, has a Jaccard similarity of 0.8 or more, whether that one goes too or not; so the
 result does not depend on the order of work. Lines of equal sets are one class, held by its first line. For the others
 each class orders its words by rarity, counted over all documents, and classes meet that share a word of their
-prefixes, if lengths and the words that can still follow allow the similarity. A parity sketch of about a bit a
+prefixes, if lengths and the words that can still follow allow the similarity; long lists of a word are split by the next
+word that both can have. A parity sketch of about a bit a
 word bounds the symmetric difference from below, which drops most of the rest. What remains joins classes into coarse groups, in which
 full word sets decide, in blocks, as products of 0/1 matrices. No pair is a row: a task gives each class's earliest
 similar line, and links that connect what it has compared.
@@ -32,8 +33,11 @@ from .op6_super_minhash import in_blocks
 
 NUMERATOR, DENOMINATOR = 4, 5
 BUCKETS = 1 << 17
-#: Postings of a word that meet at once; longer lists are cut in blocks that meet in pairs.
+#: Postings that meet at once. Longer lists of a word are split by the next common word; those that stay longer are cut in
+#: blocks that meet in pairs.
 POSTINGS = 512
+#: Lines of more words are split by their numbers of words instead: they would have too many pairs of words.
+WIDE = 160
 SET_BLOCK, SET_BLOCK_WORDS = 384, 1 << 20
 #: Postings that a task holds in one go, unless the lists of a bucket ask for more, and pairs that it compares; it packs
 #: as many postings before it deals them.
@@ -137,6 +141,11 @@ def prefix_length(size: np.ndarray) -> np.ndarray:
     return np.where(size > 3, size - -(-NUMERATOR * size // DENOMINATOR) + 1, 0)
 
 
+def stored_length(size: np.ndarray) -> np.ndarray:
+    """Words kept of a line: its prefix and one more, where a similar line's second common word lies at the latest."""
+    return np.where(size > 3, prefix_length(size) + 1, 0)
+
+
 LINE = "name_a long, name_b long, doc_id long, text_key long, line int, n int, detail binary"
 
 
@@ -151,7 +160,7 @@ def place():
 
 def lines_of(docs: DataFrame, ranks) -> DataFrame:
     """One row for each line with words: name of its set of words, place, and their number; of those of one name in a
-    batch, one has the detail too: the words of its sketch, 64 bits each, and then of its prefix, 32 bits each."""
+    batch, one has the detail too: the words of its sketch, 64 bits each, and then of its prefix and the word after it, 32 bits each."""
 
     def make():
         def work(batch: pa.RecordBatch) -> dict:
@@ -161,7 +170,7 @@ def lines_of(docs: DataFrame, ranks) -> DataFrame:
             once = np.zeros(len(order), dtype=bool)
             once[order[np.concatenate(([True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])))] if len(order) else order] = True
             some, sizes = np.flatnonzero(once), lines.sizes[once]
-            taken = prefix_length(sizes)
+            taken = stored_length(sizes)
             places = np.repeat(lines.starts[some], taken) + (np.arange(taken.sum()) - np.repeat(np.cumsum(taken) - taken, taken))
             bits, widths = lines.sketches(some)
             # 32-bit halves of the sketches and the prefixes, in turn
@@ -198,9 +207,9 @@ class Postings:
         return NUMERATOR * np.maximum(self.n[a], self.n[b]) <= DENOMINATOR * np.minimum(self.n[a], self.n[b])
 
     def able(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        """The position bound."""
+        """The position bound, for the list of the first word that both have: nothing before it is common."""
         n_a, n_b, at_a, at_b = self.n[a], self.n[b], self.at[a], self.at[b]
-        return np.minimum(n_a - at_a, n_b - at_b) + np.minimum(at_a, at_b) >= needed(n_a + n_b)
+        return np.minimum(n_a - at_a, n_b - at_b) >= needed(n_a + n_b)
 
     def differ(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """Bits in which the sketches differ, at most the words in which the lines do. The wider of two is folded."""
@@ -233,7 +242,7 @@ class Postings:
 
 
 def meet(batch: pa.RecordBatch) -> list[tuple]:
-    """Links among postings of two blocks of one word's list."""
+    """Links among postings of two blocks of one list."""
     rows = Postings.of(batch)
     lines = np.arange(len(rows.name))
     a, b = (np.repeat(lines, len(lines)), np.tile(lines, len(lines)))
@@ -245,20 +254,40 @@ def meet(batch: pa.RecordBatch) -> list[tuple]:
     return rows.linked(a[some], b[some])
 
 
-MET = "a long, b long, word int, n_at long, sketch array<long>"
+MET = "a long, b long, word long, n_at long, sketch array<long>"
+
+
+def split_lists(word: np.ndarray, line: np.ndarray, at: np.ndarray, n: np.ndarray, count: np.ndarray, begins: np.ndarray, halves: np.ndarray):
+    """(key, line, place) for postings of long lists, by the word and the next one that two lines may have in common: if
+    these are the first two, nothing else before the second is. So that counts as if at the place before its own. Two lines
+    of more than WIDE words meet by the word and the power of two of the longer one's words."""
+    near, far = np.flatnonzero(n[line] <= WIDE * DENOMINATOR // NUMERATOR), np.flatnonzero(n[line] > WIDE)
+    times = count[line[near]] - at[near]
+    one = np.repeat(near, times)
+    place = at[one] + np.arange(len(one)) - np.repeat(np.cumsum(times) - times, times)
+    high = word.astype(np.int64) << 32
+    pairs = H.mix((high[one] | halves[begins[line[one]] + place + 1].view(np.uint32).astype(np.int64)).view(np.uint64), 28)
+    power = np.frexp(n[line[far]].astype(np.float64))[1].astype(np.int64)
+    sizes = [H.mix((high[far] | x).view(np.uint64), 29) for x in (power, power + 1)]
+    return np.concatenate((pairs, *sizes)).view(np.int64), np.concatenate((line[one], line[far], line[far])), np.concatenate((place, at[far], at[far]))
 
 
-def dealt(classes: DataFrame, buckets: int) -> DataFrame:
-    """bucket, rows: postings of the classes' prefix words, packed by the hash of the word. Many go in one row."""
+def dealt(classes: DataFrame, buckets: int, long=None) -> DataFrame:
+    """bucket, rows: postings of the classes' prefix words, packed by the hash of the word. Many go in one row. With `long`,
+    a broadcast of words in ascending order, the postings of these words only, in split lists."""
 
     def run(batches):
         held, rows = [], 0
         for batch in batches:
-            held.append(batch)
-            rows += int(prefix_length(batch.column("n").to_numpy()).sum())
-            if rows >= TOGETHER:
-                yield packed(held)
-                held, rows = [], 0
+            count = prefix_length(batch.column("n").to_numpy())
+            made = count if long is None else count * np.minimum(count + 1, prefix_length(np.array([WIDE * DENOMINATOR // NUMERATOR]))[0]) // 2 + count
+            cuts = np.flatnonzero(np.diff(np.cumsum(made) // TOGETHER)) + 1
+            for i, j in zip([0, *cuts.tolist()], [*cuts.tolist(), len(made)], strict=True):
+                held.append(batch.slice(i, j - i))
+                rows += int(made[i:j].sum())
+                if rows >= TOGETHER:
+                    yield packed(held)
+                    held, rows = [], 0
         if held:
             yield packed(held)
 
@@ -266,13 +295,16 @@ def dealt(classes: DataFrame, buckets: int) -> DataFrame:
         batch = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
         n = batch.column("n").to_numpy().astype(np.int64)
         count, width = prefix_length(n), sketch_width(n)
-        length = 2 * width + count
+        length = 2 * width + stored_length(n)
         detail = batch.column("detail")
         halves = np.frombuffer(detail.buffers()[2], dtype=np.int32)[np.frombuffer(detail.buffers()[1], dtype=np.int32)[detail.offset] // 4 :]
         line = np.repeat(np.arange(len(count)), count)
         at = np.arange(len(line)) - np.repeat(np.cumsum(count) - count, count)
         first = np.cumsum(length) - length
         word = halves[(first + 2 * width)[line] + at]
+        if long is not None:
+            some = np.flatnonzero(long.value[np.minimum(np.searchsorted(long.value, word), len(long.value) - 1)] == word)
+            word, line, at = split_lists(word[some], line[some], at[some], n, count, first + 2 * width, halves)
         n_at = n[line] * 4096 + np.minimum(at, 4095)
         name, kind = batch.column("name_a").to_numpy()[line], width[line]
         bucket_of = (H.mix(word.astype(np.int64).view(np.uint64), 27) % np.uint64(buckets)).astype(np.int64)
@@ -315,9 +347,10 @@ class Held:
         return head[order, 0], head[order, 1], head[order, 2], bits[places], width_
 
 
-def candidate_links(classes: DataFrame, buckets: int) -> DataFrame:
-    """a, b: links between classes that the bounds leave, as few as connect each list of postings; and, with a = -1,
-    the postings of long lists as they are (b is the class)."""
+def candidate_links(classes: DataFrame, buckets: int, split=None) -> DataFrame:
+    """a, b: links between classes that the bounds leave, as few as connect each list of postings; and, with a = -1, words
+    of long lists, b the number of postings that they have once split. With `split`, a broadcast of such words, links of
+    their split lists; and, with a = -1, the postings of those that are still long as they are (b is the class)."""
 
     def run(batches):
         held, now, long = Held(), None, np.zeros(0, np.int64)
@@ -348,8 +381,14 @@ def candidate_links(classes: DataFrame, buckets: int) -> DataFrame:
             held.rows += len(some)
 
     def passed(word, name, n_at, bits, sizes, some):
+        if split is None:
+            n, at = n_at[some] // 4096, n_at[some] % 4096
+            words, place = np.unique(word[some], return_inverse=True)
+            made = np.where(n <= WIDE * DENOMINATOR // NUMERATOR, prefix_length(n) - at, 0) + 2 * (n > WIDE)
+            k = len(words)
+            return pa.RecordBatch.from_arrays([pa.array(np.full(k, -1)), pa.array(np.bincount(place, made, k).astype(np.int64)), pa.array(words), pa.array(np.zeros(k, np.int64)), pa.nulls(k, pa.list_(pa.int64()))], names=["a", "b", "word", "n_at", "sketch"])
         lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(sizes[some]))).astype(np.int32)), pa.array(bits[np.repeat(some, sizes)].view(np.int64)))
-        return pa.RecordBatch.from_arrays([pa.array(np.full(int(some.sum()), -1)), pa.array(name[some]), pa.array(word[some].astype(np.int32)), pa.array(n_at[some]), lists], names=["a", "b", "word", "n_at", "sketch"])
+        return pa.RecordBatch.from_arrays([pa.array(np.full(int(some.sum()), -1)), pa.array(name[some]), pa.array(word[some]), pa.array(n_at[some]), lists], names=["a", "b", "word", "n_at", "sketch"])
 
     def closed(held, long):
         if not held.rows:
@@ -376,11 +415,11 @@ def candidate_links(classes: DataFrame, buckets: int) -> DataFrame:
         links = rows.linked(*np.concatenate(found, axis=1))
         n = len(links)
         a, b = (pa.array([x[k] for x in links], pa.int64()) for k in (0, 1))
-        yield pa.RecordBatch.from_arrays([a, b, pa.nulls(n, pa.int32()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.list_(pa.int64()))], names=["a", "b", "word", "n_at", "sketch"])
+        yield pa.RecordBatch.from_arrays([a, b, pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.list_(pa.int64()))], names=["a", "b", "word", "n_at", "sketch"])
         if often.any():
             yield passed(word, name, n_at, bits, sizes, often)
 
-    return dealt(classes, buckets).repartition(min(buckets, MOST_TASKS), "bucket").sortWithinPartitions("bucket").mapInArrow(tidied(run), MET)
+    return dealt(classes, buckets, split).repartition(min(buckets, MOST_TASKS), "bucket").sortWithinPartitions("bucket").mapInArrow(tidied(run), MET)
 
 
 def removals(docs: DataFrame) -> DataFrame:
@@ -393,12 +432,19 @@ def removals(docs: DataFrame) -> DataFrame:
     # a fifth of a line's words, and one more at most
     total = classes.agg(F.coalesce(F.sum(F.floor(F.col("n") / 5) + 1), F.lit(0)), F.coalesce(F.sum("lines"), F.lit(0))).first()
     met = checkpointed(candidate_links(classes, max(1, -(-int(total[0]) // TOGETHER))))
-    # words with long lists: their postings meet in blocks
-    long = met.where("n_at is not null").select("word", F.col("b").alias("name"), "n_at", "sketch")
+    links = met.where("n_at is null").select("a", "b")
+    # words with long lists: their postings meet in lists by another word
+    frequent = met.where("n_at is not null").groupBy("word").agg(F.sum("b").alias("made")).toArrow()
+    if frequent.num_rows:
+        words = sc.broadcast(np.sort(frequent.column("word").to_numpy()).astype(np.int32))
+        met = checkpointed(candidate_links(classes, max(1, -(-int(frequent.column("made").to_numpy().sum()) // TOGETHER)), words))
+        links = links.unionByName(met.where("n_at is null").select("a", "b"))
+    # lists that are still long meet in blocks
+    long = met.where("sketch is not null").select("word", F.col("b").alias("name"), "n_at", "sketch")
     lengths = long.groupBy("word").agg(F.count(F.lit(1)).alias("postings"))
     parts = in_blocks(long.join(lengths, "word"), "word", "name", F.ceil(F.col("postings") / POSTINGS))
     in_long = map_groups(parts.select("part", "name", "n_at", "sketch"), "part", "a long, b long", meet)
-    groups = components(met.where("n_at is null").select("a", "b").unionByName(in_long))
+    groups = components(links.unionByName(in_long))
     roots = groups.select(F.col("component").alias("name_a"), F.col("component").alias("group")).distinct()
     members = groups.select(F.col("node").alias("name_a"), F.col("component").alias("group")).unionByName(roots)
     members = classes.select("name_a", "name_b", "first", "n").join(members, "name_a")

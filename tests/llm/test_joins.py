@@ -260,3 +260,19 @@ def test_pipeline_stages_keep_columns_and_clean_documents(spark, sf, small):
         empty = stage(spark, empty, sf)
     assert empty.count() == 0
     assert [n for n, _ in corpus_pipeline.STAGES] == ["quality", "line_dedup", "near_duplicates", "decontamination", "encode"]
+
+
+def test_long_lists_are_split_by_a_second_word(spark, monkeypatch):
+    """Lines that have only frequent words don't meet each other in blocks; wide ones meet by their sizes."""
+    monkeypatch.setattr(op8, "POSTINGS", 16)
+    monkeypatch.setattr(op8, "WIDE", 40)
+    sent, in_blocks = [], op8.in_blocks
+    monkeypatch.setattr(op8, "in_blocks", lambda rows, *rest: sent.append(rows.count()) or in_blocks(rows, *rest))
+    dice = random.Random(9)
+    lines = [[f"w{dice.randrange(120)}" for _ in range(dice.choice([12, 20, 30]))] for _ in range(160)] + [[f"w{dice.randrange(300)}" for _ in range(n)] for n in range(36, 60)]
+    near = [[w if k else "other" for k, w in enumerate(line)] for line in lines[::7]]
+    rows = [(i, " ".join(line)) for i, line in enumerate([*lines, *near])]
+    want = removed(rows, text_keys(spark, rows))
+    assert removed_by(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)) == want and len(want) >= 20
+    # by their words alone several hundred rows met
+    assert sent[0] <= 60, sent
