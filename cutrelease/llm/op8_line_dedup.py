@@ -313,7 +313,7 @@ def dealt(classes: DataFrame, buckets: int, long=None) -> DataFrame:
         order = np.argsort(kinds, kind="stable")
         cuts = np.flatnonzero(np.concatenate(([True], np.diff(kinds[order]) != 0))).tolist() if len(order) else []
         out, at_bucket = [], []
-        for i, j in zip(cuts, [*cuts[1:], len(order)], strict=True):
+        for i, j in zip(cuts, [*cuts, len(order)][1:], strict=True):
             some = order[i:j]
             w = int(kind[some[0]])
             bits = halves[first[line[some]][:, None] + np.arange(2 * w)].view(np.int64)

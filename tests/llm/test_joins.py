@@ -276,3 +276,10 @@ def test_long_lists_are_split_by_a_second_word(spark, monkeypatch):
     assert removed_by(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)) == want and len(want) >= 20
     # by their words alone several hundred rows met
     assert sent[0] <= 60, sent
+
+
+def test_batches_without_postings(spark):
+    """Lines too short for a prefix, and classes without a word of a long list."""
+    assert removed_by(spark.createDataFrame([(1, "a b"), (2, "c\na b")], "doc_id long, text string")) == {(2, "c\na b"): [1]}
+    lines = op8.lines_of(spark.createDataFrame([(1, "a b c d e f g h i j")], "doc_id long, text string"), spark.sparkContext.broadcast(np.arange(op8.BUCKETS)))
+    assert op8.dealt(lines, 3).count() > 0 and op8.dealt(lines, 3, spark.sparkContext.broadcast(np.array([7], np.int32))).count() == 0
